@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rowmeet.llm import exact_dedup
+from rowmeet.llm import exact_dedup, language_id, media
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -14,6 +14,8 @@ Query = Callable[[SparkSession, str], DataFrame]
 def queries() -> dict[str, Query]:
     return {
         "op3_exact_dedup": exact_dedup.op3_exact_dedup,
+        "op6_media_columns": media.op6_media_columns,
+        "op7_language_id": language_id.op7_language_id,
     }
 
 

@@ -6,18 +6,21 @@ link when the intersection is at least `percent` of the union.
 
 Signatures. Sets are filed in size bands whose bounds grow by 1/similarity, so partners lie in the
 same or in adjacent bands. For the interval that ends with a band, the symmetric difference of
-partners is at most k. The domain of shingle hashes is cut into n1 = ceil((k+1)/2) parts of two
-halves: one part differs in at most one element, so one of its two one-half subsets agrees. A
-signature is the sum of mixed hashes over such a half, tagged with interval, half and size; every
-set gives the signatures of its band's interval and of the next one. No threshold, window or
-cap is involved: partners always share a signature.
+partners is at most k. The domain of shingle hashes is cut into n1 parts of two halves, 2 n1 being
+k + 1 and a slack of 1 + k/16 or more: the at most k differing elements leave more than `slack` halves
+alike. A signature is the sum of mixed hashes over a half, tagged with interval and half; every
+set gives the signatures of its band's interval and of the next one. A half without any of a set's
+elements tells nothing; a set with no more than `slack` such halves leaves them out, since its
+partners then share another one, and only sets with more of them give those signatures too.
+No window or cap is involved: partners always share a signature.
 
 From signatures to components, without emitting the pairs of a group. Documents with equal sets are
 one class from the start. Of the classes that share a signature, the smallest id is the pivot and
 is verified, by exact intersection, against the others: as many candidate pairs as rows. Verified links
-are joined to components. Groups whose classes are all in one component are settled. In the others the pivot
-leaves the group (all its pairs in it are decided) and the next one is taken, against classes of
-other components only. Rounds end when no group is left, so every link between
+are joined to components. The pivot then leaves its group, as all its pairs there are decided. Groups whose classes are all
+in one component are settled. In the others, some classes outside the group's largest component
+become pivots, against classes of other components only; how many follows from a budget of
+pairs a round in proportion to the input. Rounds end when no group is open, so every link between
 different texts is either verified or implied by a path of verified links.
 
 Scale: texts are read once for signatures and once more for the classes that are candidates; sets
@@ -104,12 +107,16 @@ class PartEnum:
         found = []
         for interval in (own, own + 1):
             k = self.distance(interval)
-            halves = 2 * ((k + 2) // 2) if k else 1  # n1 parts of n2 = 2 halves; all of the domain where sets must be equal
+            slack = 1 + k // 16
+            halves = 2 * ((k + 2 + slack) // 2) if k else 1  # n1 parts of n2 = 2 halves; the whole domain where sets must be equal
+            slack = halves - k - 1
             edges = -(-(np.arange(halves + 1, dtype=np.int64) << 32) // halves)
             at = np.searchsorted(high, edges)
             sums = running[at[1:]] - running[at[:-1]]
             tag = np.arange(halves, dtype=_U) + _U((interval << 40) + (halves << 20))
-            found.append(_mix(sums + _mix(tag) * _U(0x9E3779B97F4A7C15)))
+            signed = _mix(sums + _mix(tag) * _U(0x9E3779B97F4A7C15))
+            full = at[1:] > at[:-1]
+            found.append(signed[full] if len(full) - np.count_nonzero(full) <= slack else signed)
         return np.concatenate(found)
 
 
@@ -203,27 +210,33 @@ def linked_classes(docs: DataFrame, base: DataFrame, width: int, percent: int) -
     groups = written(shared.where("pivot < _last").select("sig", "rep", "pivot"), "signature-groups")
     if groups.isEmpty():
         return None
-    sets = written(sets_of(docs, groups.select("rep").distinct(), width), "candidate-sets").dropDuplicates(["rep"])
-    links, label, tested = None, None, None
+    sets = written(sets_of(docs, groups.select("rep").distinct(), width).dropDuplicates(["rep"]), "candidate-sets")
+    pairs = written(groups.where("rep <> pivot").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct(), "candidates")
+    tested, groups = pairs, groups.where("rep <> pivot").select("sig", "rep")
+    links = written(verified(pairs, sets, percent), "links")
+    label = components(links)
+    budget = max(base.count(), 100_000)
     while True:
-        pairs = groups.where("rep <> pivot").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
-        if tested is not None:
-            pairs = pairs.join(tested, ["a", "b"], "left_anti")
-        pairs = written(pairs, "candidates")
+        placed = groups.join(label, groups["rep"] == label["node"], "left").select("sig", "rep", F.coalesce("component", "rep").alias("at"))
+        open_ = placed.groupBy("sig").agg(F.min("at").alias("_low"), F.max("at").alias("_high")).where("_low < _high").select("sig")
+        placed = written(placed.join(open_, "sig", "left_semi"), "open-groups")
+        left = placed.count()
+        if not left:
+            return label
+        # Pivots come from all components of a group but its largest: any undecided pair has one of those.
+        parts = placed.groupBy("sig", "at").agg(F.count(F.lit(1)).alias("_n"))
+        largest = parts.groupBy("sig").agg(F.max(F.struct("_n", "at")).alias("_most")).select("sig", F.col("_most.at").alias("_main"))
+        order = Window.partitionBy("sig").orderBy("rep")
+        minor = placed.join(largest, "sig").where("at <> _main").select("sig", "rep", "at", F.row_number().over(order).alias("_i"))
+        pivots = written(minor.where(F.col("_i") <= max(4, budget // left)).select("sig", F.col("rep").alias("_p"), F.col("at").alias("_pat")), "pivots")
+        pairs = placed.join(pivots, "sig").where("at <> _pat").select(F.least("rep", "_p").alias("a"), F.greatest("rep", "_p").alias("b")).distinct()
+        pairs = written(pairs.join(tested, ["a", "b"], "left_anti"), "candidates")
+        tested = tested.unionByName(pairs)
         found = written(verified(pairs, sets, percent), "links")
-        tested = pairs if tested is None else tested.unionByName(pairs)
-        if links is None or not found.isEmpty():
-            links = found if links is None else links.unionByName(found)
+        if not found.isEmpty():
+            links = links.unionByName(found)
             label = components(links)
-        rest = groups.where("rep <> pivot").select("sig", "rep").join(label, F.col("rep") == F.col("node"), "left").select(
-            "sig", "rep", F.coalesce("component", "rep").alias("_at"))
-        open_ = rest.groupBy("sig").agg(F.min("_at").alias("_low"), F.max("_at").alias("_high"), F.min_by("_at", "rep").alias("_pivot_at"), F.min("rep").alias("pivot")).where("_low < _high")
-        rest = rest.join(open_, "sig").where("_at <> _pivot_at OR rep = pivot").select("sig", "rep", "pivot", "_at")
-        # Classes of the pivot's own component stay for later pivots: kept apart from this round's pairs.
-        waiting = groups.where("rep <> pivot").select("sig", "rep").join(open_.select("sig", F.col("pivot").alias("_p")), "sig").select("sig", "rep", F.col("_p").alias("pivot"))
-        groups = written(waiting, "signature-groups")
-        if groups.isEmpty():
-            return label
+        groups = placed.join(pivots.select("sig", F.col("_p").alias("rep")), ["sig", "rep"], "left_anti").select("sig", "rep")
 
 
 def linked_components(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:

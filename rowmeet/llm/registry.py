@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rowmeet.llm import exact_dedup, language_id, media
+from rowmeet.llm import exact_dedup, language_id, media, ngram_join
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -16,6 +16,7 @@ def queries() -> dict[str, Query]:
         "op3_exact_dedup": exact_dedup.op3_exact_dedup,
         "op6_media_columns": media.op6_media_columns,
         "op7_language_id": language_id.op7_language_id,
+        "op8_ngram_jaccard_join": ngram_join.op8_ngram_jaccard_join,
     }
 
 

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import os
 import tempfile
 import uuid
 
@@ -62,36 +61,37 @@ def bucket_rows(total: int, least: int = 100, most_buckets: int = 1 << 16) -> in
     return max(least, -(-total // most_buckets))
 
 
-def numbered(df: DataFrame, group: list[str], order: list[Column], spread: Column, total: int, name: str = "rank") -> DataFrame:
+#: Groups that numbered() takes: their sizes are broadcast.
+MOST_GROUPS = 100_000
+
+
+def group_sizes(df: DataFrame, group: str) -> dict:
+    """Rows by value of a column with at most MOST_GROUPS values; more raise an error."""
+    found = df.groupBy(group).agg(F.count(F.lit(1)).alias("_n")).limit(MOST_GROUPS + 1).collect()
+    if len(found) > MOST_GROUPS:
+        raise ValueError(f"{group} has more than {MOST_GROUPS} values")
+    return {r[0]: r[1] for r in found}
+
+
+def numbered(df: DataFrame, group: str, sizes: dict, order: list[Column], spread: Column, name: str) -> DataFrame:
     """Number the rows of each group densely from 0 without ever gathering a group in one task.
 
     A group of n rows is cut into ceil(n / bucket_rows) buckets by the leading bits of a hash
     (spread), so a group with a third of all rows becomes many buckets of even size. Rows are
     numbered inside their bucket, buckets get offsets from a running sum over the small table of
     bucket counts. The number follows (bucket, order): any fixed order, the same in every run.
-    df should be a written table: it is read twice. total: its row count.
+    df should be a written table: it is read twice. sizes: group_sizes(df, group). Both broadcast
+    tables are bounded: MOST_GROUPS rows, and 2^16 buckets beside one for each group.
     """
-    per = bucket_rows(total)
-    keys = [F.col(c) for c in group]
-    share = (F.pmod(spread, F.lit(1 << 40)) / F.lit(float(1 << 40))).cast("double")
-    sizes = df.groupBy(*keys).agg(F.count(F.lit(1)).alias("_n")).select(
-        *keys, F.ceil(F.col("_n") / F.lit(per)).cast("int").alias("_buckets"))
-    same = [df[c].eqNullSafe(sizes[c]) for c in group]
-    on = same[0]
-    for c in same[1:]:
-        on = on & c
-    placed = df.join(sizes, on, "left").select(*[df[c] for c in df.columns], F.floor(share * F.col("_buckets")).cast("int").alias("_bucket"))
-    counts = placed.groupBy(*keys, "_bucket").agg(F.count(F.lit(1)).alias("_rows"))
-    before = Window.partitionBy(*keys).orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)
-    starts = counts.withColumn("_start", F.coalesce(F.sum("_rows").over(before), F.lit(0))).drop("_rows")
-    starts = starts.select(*[F.col(c).alias(f"_k{i}") for i, c in enumerate(group)], F.col("_bucket").alias("_kb"), "_start")
-    inside = placed.withColumn("_in", F.row_number().over(Window.partitionBy(*keys, "_bucket").orderBy(*order)) - 1)
-    on = inside["_bucket"] == starts["_kb"]
-    for i, c in enumerate(group):
-        on = on & inside[c].eqNullSafe(starts[f"_k{i}"])
-    return inside.join(starts, on, "left").select(*[F.col(c) for c in df.columns], (F.col("_start") + F.col("_in")).cast("long").alias(name))
-
-
-def clean_path(path: str) -> str:
-    """A local path for a file: URI; other URIs stay."""
-    return os.path.normpath(path[5:]) if path.startswith("file:") else path
+    spark = df.sparkSession
+    per = bucket_rows(sum(sizes.values()))
+    kind = df.schema[group].dataType.simpleString()
+    cut = spark.createDataFrame([(k, max(1, -(-n // per))) for k, n in sizes.items()], f"_key {kind}, _buckets int")
+    share = F.pmod(spread, F.lit(1 << 40)) / F.lit(float(1 << 40))
+    placed = df.join(F.broadcast(cut), df[group].eqNullSafe(F.col("_key"))).select(*df.columns, F.floor(share * F.col("_buckets")).cast("int").alias("_bucket"))
+    counts = placed.groupBy(group, "_bucket").agg(F.count(F.lit(1)).alias("_rows"))
+    before = Window.partitionBy(group).orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)
+    starts = counts.select(F.col(group).alias("_key"), F.col("_bucket").alias("_kb"), F.coalesce(F.sum("_rows").over(before), F.lit(0)).alias("_start"))
+    inside = placed.withColumn("_in", F.row_number().over(Window.partitionBy(group, "_bucket").orderBy(*order)) - 1)
+    found = inside.join(F.broadcast(starts), inside[group].eqNullSafe(F.col("_key")) & (F.col("_bucket") == F.col("_kb")))
+    return found.select(*df.columns, (F.col("_start") + F.col("_in")).cast("long").alias(name))

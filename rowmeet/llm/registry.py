@@ -6,13 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rowmeet.llm import exact_dedup, language_id, media, ngram_join
+from rowmeet.llm import exact_dedup, language_id, media, ngram_join, packing
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
 def queries() -> dict[str, Query]:
     return {
+        "op2_best_fit_packing": packing.op2_best_fit_packing,
         "op3_exact_dedup": exact_dedup.op3_exact_dedup,
         "op6_media_columns": media.op6_media_columns,
         "op7_language_id": language_id.op7_language_id,

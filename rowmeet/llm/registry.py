@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rowmeet.llm import exact_dedup, language_id, media, ngram_join, packing
+from rowmeet.llm import exact_dedup, language_id, media, mixing, ngram_join, packing
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -18,10 +18,12 @@ def queries() -> dict[str, Query]:
         "op6_media_columns": media.op6_media_columns,
         "op7_language_id": language_id.op7_language_id,
         "op8_ngram_jaccard_join": ngram_join.op8_ngram_jaccard_join,
+        "op9_mix_sources": mixing.op9_mix_sources,
     }
 
 
 def oracle_sql() -> dict[str, str]:
     return {
         "op3_exact_dedup": exact_dedup.OP3_SQL,
+        "op9_mix_sources": mixing.OP9_SQL,
     }

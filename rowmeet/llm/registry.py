@@ -6,15 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rowmeet.llm import exact_dedup, language_id, media, mixing, ngram_join, packing
+from rowmeet.llm import exact_dedup, language_id, media, mixing, ngram_join, packing, pseudonyms, tool_calls
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
 def queries() -> dict[str, Query]:
     return {
+        "op1_tool_call_linking": tool_calls.op1_tool_call_linking,
         "op2_best_fit_packing": packing.op2_best_fit_packing,
         "op3_exact_dedup": exact_dedup.op3_exact_dedup,
+        "op5_pii_pseudonyms": pseudonyms.op5_pii_pseudonyms,
         "op6_media_columns": media.op6_media_columns,
         "op7_language_id": language_id.op7_language_id,
         "op8_ngram_jaccard_join": ngram_join.op8_ngram_jaccard_join,
@@ -24,6 +26,7 @@ def queries() -> dict[str, Query]:
 
 def oracle_sql() -> dict[str, str]:
     return {
+        "op1_tool_call_linking": tool_calls.OP1_SQL,
         "op3_exact_dedup": exact_dedup.OP3_SQL,
         "op9_mix_sources": mixing.OP9_SQL,
     }

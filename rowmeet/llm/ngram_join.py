@@ -15,13 +15,11 @@ partners then share another one, and only sets with more of them give those sign
 No window or cap is involved: partners always share a signature.
 
 From signatures to components, without emitting the pairs of a group. Documents with equal sets are
-one class from the start. Of the classes that share a signature, the smallest id is the pivot and
-is verified, by exact intersection, against the others: as many candidate pairs as rows. Verified links
-are joined to components. The pivot then leaves its group, as all its pairs there are decided. Groups whose classes are all
-in one component are settled. In the others, some classes outside the group's largest component
-become pivots, against classes of other components only; how many follows from a budget of
-pairs a round in proportion to the input. Rounds end when no group is open, so every link between
-different texts is either verified or implied by a path of verified links.
+one class from the start. Each class points to the smallest id among those that share a signature with
+it, as many candidate pairs as rows at most, and what hangs together by these is a family: partners
+are in one family. A family of bounded size is compared set by set in one task; others go through
+large_family_links, which describes each set by its difference to the family's consensus. Both are exact: every
+link between different texts is verified or implied by a path of verified links.
 
 Scale: texts are read once for signatures and once more for the classes that are candidates; sets
 are never kept for the others. One shuffle of (signature, class) pairs, about (1-s)/(1+s) * 4 per shingle.
@@ -48,6 +46,9 @@ from pyspark.sql.window import Window
 from rowmeet.llm.common import written
 
 WORDS_KEPT = 400_000
+#: A family with more sets or elements isn't gathered in one task.
+FAMILY_SETS = 64
+FAMILY_ELEMENTS = 4_000_000
 _U = np.uint64
 
 
@@ -152,27 +153,82 @@ def base_table(docs: DataFrame, width: int, percent: int) -> DataFrame:
 
 
 def sets_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
-    """The shingle sets of the documents in wanted (rep), from their texts."""
+    """(rep, family, small, elements): the shingle sets of the documents in wanted (rep, family, small), from their texts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = _WordHashes()
         for batch in batches:
-            found = [shingles(t.as_buffer().to_pybytes(), width, known).view(np.int64) for t in batch.column(1)]
+            found = [shingles(t.as_buffer().to_pybytes(), width, known).view(np.int64) for t in batch.column(3)]
             offsets = np.concatenate([[0], np.cumsum([len(s) for s in found])]).astype(np.int32)
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate([*found, np.zeros(0, np.int64)])))], names=["rep", "elements"])
-
-    picked = docs.where(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("rep"), F.col("text").cast("string")).join(wanted, "rep", "left_semi")
-    return picked.mapInArrow(run, "rep long, elements array<long>")
-
-
-def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Of the candidate pairs (a, b), those that link."""
-    left = sets.select(F.col("rep").alias("a"), F.col("elements").alias("_a"))
-    right = sets.select(F.col("rep").alias("b"), F.col("elements").alias("_b"))
-    both = F.size(F.array_intersect("_a", "_b")).cast("long")
-    whole = F.size("_a").cast("long") + F.size("_b").cast("long") - both
-    return pairs.join(left, "a").join(right, "b").where(100 * both >= percent * whole).select("a", "b")
+            elements = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate([*found, np.zeros(0, np.int64)])))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], elements], names=["rep", "family", "small", "elements"])
+
+    texts = docs.where(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("rep"), F.col("text").cast("string").alias("text"))
+    return texts.join(wanted, "rep").select("rep", "family", "small", "text").mapInArrow(run, "rep long, family long, small boolean, elements array<long>")
+
+
+def within_family(table: pa.Table, percent: int) -> pa.Table:
+    """(node, component) of one family of bounded size, by comparing its sets."""
+    reps = table.column("rep").to_pylist()
+    order = sorted(range(len(reps)), key=lambda i: reps[i])
+    sets = [frozenset(x) for x in table.column("elements").to_pylist()]
+    root = {r: r for r in reps}
+
+    def find(x: int) -> int:
+        while root[x] != x:
+            root[x] = root[root[x]]
+            x = root[x]
+        return x
+
+    for n, i in enumerate(order):
+        for j in order[:n]:
+            a, b = find(reps[j]), find(reps[i])
+            if a == b or 100 * min(len(sets[i]), len(sets[j])) < percent * max(len(sets[i]), len(sets[j])):
+                continue
+            both = len(sets[i] & sets[j])
+            if 100 * both >= percent * (len(sets[i]) + len(sets[j]) - both):
+                root[max(a, b)] = min(a, b)
+    nodes = sorted(root)
+    return pa.table({"node": pa.array(nodes, pa.int64()), "component": pa.array([find(x) for x in nodes], pa.int64())})
+
+
+def large_family_links(sets: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) that connect what is linked inside families of any size, without the pairs of a family.
+
+    Every set is described by its difference to the family's consensus, the elements that more than
+    half of its sets have. With d the size of that difference and n that of the set, two sets link
+    when f(x) + f(y) <= 2 (100 + percent) * (elements common to both differences), where f = (100 + percent) d -
+    (100 - percent) n. So
+    * sets with f(x) + f(y) <= 0 link without a look at their elements, and all of them are joined
+      through the set m of least f;
+    * any other linked pair has a member x with f(x) + f(m) > 0, and shares at least
+      ceil((f(x) + f(m)) / (2 (100 + percent))) elements of the differences, so one of x's rarest
+      ones but for that number less one. A join on those finds all candidates, which are then verified.
+    """
+    up, down = 100 + percent, 100 - percent
+    entries = written(sets.withColumn("uid", F.xxhash64("rep", "elements")).dropDuplicates(["uid"]).select("family", "rep", "uid", "elements"), "large-sets")
+    sizes = entries.groupBy("family").agg(F.count(F.lit(1)).alias("_members"))
+    seen = entries.select("family", F.explode("elements").alias("e")).groupBy("family", "e").agg(F.count(F.lit(1)).alias("_n"))
+    core = seen.join(sizes, "family").where(2 * F.col("_n") > F.col("_members")).groupBy("family").agg(F.collect_list("e").alias("core"))
+    core = written(sizes.select("family").join(core, "family", "left").select("family", F.coalesce("core", F.array().cast("array<long>")).alias("core")), "consensus")
+    apart = F.concat(F.array_except("elements", "core"), F.array_except("core", "elements"))
+    delta = entries.join(core, "family").select("family", "rep", "uid", F.size("elements").cast("long").alias("n"), apart.alias("delta"))
+    delta = written(delta.withColumn("f", up * F.size("delta").cast("long") - down * F.col("n")), "differences")
+    middle = written(delta.groupBy("family").agg(F.min(F.struct("f", "rep", "uid")).alias("m")).select("family", F.col("m.f").alias("mf"), F.col("m.rep").alias("mrep")), "middles")
+    placed = delta.join(middle, "family")
+    direct = placed.where("f + mf <= 0").select(F.col("mrep").alias("a"), F.col("rep").alias("b"))
+
+    single = delta.select("family", F.col("uid").alias("y"), F.explode("delta").alias("e"))
+    counts = single.groupBy("family", "e").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1")
+    far = placed.where("f + mf > 0").select("family", F.col("uid").alias("x"), F.ceil((F.col("f") + F.col("mf")) / (2 * up)).alias("need"), F.size("delta").alias("_d"), F.explode("delta").alias("e"))
+    rated = far.join(counts, ["family", "e"], "left").select("family", "x", "need", "_d", "e", F.coalesce("_n", F.lit(1)).alias("_n"))
+    rank = F.row_number().over(Window.partitionBy("family", "x").orderBy("_n", "e"))
+    probes = rated.withColumn("_r", rank).where("_r <= _d - need + 1 AND _n > 1").select("family", "e", "x")
+    pairs = written(probes.join(single, ["family", "e"]).where("x <> y").select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct(), "large-candidates")
+    left = delta.select(F.col("uid").alias("x"), F.col("rep").alias("a"), F.col("f").alias("_fx"), F.col("delta").alias("_dx"))
+    right = delta.select(F.col("uid").alias("y"), F.col("rep").alias("b"), F.col("f").alias("_fy"), F.col("delta").alias("_dy"))
+    checked = pairs.join(left, "x").join(right, "y").where(F.col("_fx") + F.col("_fy") <= 2 * up * F.size(F.array_intersect("_dx", "_dy")))
+    return written(direct.union(checked.select("a", "b")), "links")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -207,36 +263,21 @@ def linked_classes(docs: DataFrame, base: DataFrame, width: int, percent: int) -
     signed = known.join(first, (known["digest"] == first["digest"]) & (known["rep"] == first["_rep"]), "left_semi").select("rep", F.explode("sigs").alias("sig"))
     here = Window.partitionBy("sig")
     shared = signed.select("sig", "rep", F.min("rep").over(here).alias("pivot"), F.max("rep").over(here).alias("_last"))
-    groups = written(shared.where("pivot < _last").select("sig", "rep", "pivot"), "signature-groups")
-    if groups.isEmpty():
+    star = shared.where("pivot < rep").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
+    star = written(star, "candidates")
+    if star.isEmpty():
         return None
-    sets = written(sets_of(docs, groups.select("rep").distinct(), width).dropDuplicates(["rep"]), "candidate-sets")
-    pairs = written(groups.where("rep <> pivot").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct(), "candidates")
-    tested, groups = pairs, groups.where("rep <> pivot").select("sig", "rep")
-    links = written(verified(pairs, sets, percent), "links")
-    label = components(links)
-    budget = max(base.count(), 100_000)
-    while True:
-        placed = groups.join(label, groups["rep"] == label["node"], "left").select("sig", "rep", F.coalesce("component", "rep").alias("at"))
-        open_ = placed.groupBy("sig").agg(F.min("at").alias("_low"), F.max("at").alias("_high")).where("_low < _high").select("sig")
-        placed = written(placed.join(open_, "sig", "left_semi"), "open-groups")
-        left = placed.count()
-        if not left:
-            return label
-        # Pivots come from all components of a group but its largest: any undecided pair has one of those.
-        parts = placed.groupBy("sig", "at").agg(F.count(F.lit(1)).alias("_n"))
-        largest = parts.groupBy("sig").agg(F.max(F.struct("_n", "at")).alias("_most")).select("sig", F.col("_most.at").alias("_main"))
-        order = Window.partitionBy("sig").orderBy("rep")
-        minor = placed.join(largest, "sig").where("at <> _main").select("sig", "rep", "at", F.row_number().over(order).alias("_i"))
-        pivots = written(minor.where(F.col("_i") <= max(4, budget // left)).select("sig", F.col("rep").alias("_p"), F.col("at").alias("_pat")), "pivots")
-        pairs = placed.join(pivots, "sig").where("at <> _pat").select(F.least("rep", "_p").alias("a"), F.greatest("rep", "_p").alias("b")).distinct()
-        pairs = written(pairs.join(tested, ["a", "b"], "left_anti"), "candidates")
-        tested = tested.unionByName(pairs)
-        found = written(verified(pairs, sets, percent), "links")
-        if not found.isEmpty():
-            links = links.unionByName(found)
-            label = components(links)
-        groups = placed.join(pivots.select("sig", F.col("_p").alias("rep")), ["sig", "rep"], "left_anti").select("sig", "rep")
+    family = components(star)
+    sizes = known.select(F.col("rep").alias("node"), "n_shingles").groupBy("node").agg(F.max("n_shingles").alias("_n"))
+    family = written(family.join(sizes, "node", "left"), "families")
+    small = family.groupBy("component").agg(((F.count(F.lit(1)) <= FAMILY_SETS) & (F.sum("_n") <= FAMILY_ELEMENTS)).alias("small"))
+    wanted = family.join(small, "component").select(F.col("node").alias("rep"), F.col("component").alias("family"), "small")
+    sets = written(sets_of(docs, wanted, width), "candidate-sets", compression="none")
+    near = sets.where("small").groupBy("family").applyInArrow(lambda t: within_family(t, percent), "node long, component long")
+    large = sets.where("NOT small")
+    if large.isEmpty():
+        return near
+    return near.unionByName(components(large_family_links(large, percent)))
 
 
 def linked_components(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:

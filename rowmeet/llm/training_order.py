@@ -8,13 +8,11 @@ the ordinals: slot = F(ordinal). Slot s is record s mod R of shard s div R, at b
 (s mod R) * stride * 2 (or * 4 where the vocabulary needs it). A reader can go through shards in order and resume at any slot,
 with no index.
 
-Scale: ordinals come from the scan itself: a first pass counts the sequences of each input
-partition (one number a task to the driver), a second gives each partition its offset. Both
-passes have the same partitions as they scan the same stored table in one session; the second
-checks its count against the first's and fails otherwise. The ids travel once, from scan to
-shard, as fixed-size records; each task sorts whole shards and streams them out. A shard is written under
-a temporary name and moved into place, so that a repeated or lost task leaves no half shard. It is then
-read back, and the checksums returned are those of what was read.
+Scale: texts are encoded once, into compressed runs of sequences in the shared folder, each with its place in its task's
+output. The driver gets one number a task and turns these into offsets, so that a run knows its
+ordinals. Runs are then cut by shard, compressed again, and travel once. A task assembles whole shards, of a bounded
+size, in memory. A shard is written under a temporary name and moved into place, so that a
+repeated or lost task leaves no half shard. It is then read back, and the checksums returned are those of what was read.
 
 Defined results: null and empty texts are one sequence of the end id; repeated rows are sequences
 of their own; a null doc_id is kept; an empty table writes no shard; other columns aren't read.
@@ -28,6 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -39,6 +38,8 @@ STRIDE = 256
 END_ID = 0
 MOST_RECORDS = 1 << 17
 LEAST_RECORDS = 4096
+RUN = 16_384
+LEVEL = 6
 KEY = "rowmeet-training-order"
 _U = np.uint64
 
@@ -76,97 +77,140 @@ def sequences_of(n_ids: int, stride: int) -> int:
     return -(-n_ids // stride)
 
 
-RECORDS = "shard int, slot long, doc_id long, piece int, n_ids int, body binary"
+ENCODED = "partition int, start long, n long, doc_id array<long>, piece array<int>, n_ids array<int>, body binary"
+RECORDS = "shard int, slot array<long>, doc_id array<long>, piece array<int>, n_ids array<int>, body binary"
 MANIFEST = "doc_id long, piece int, slot long, shard int, byte_offset long, n_ids int, record_crc32 long"
 
 
+def _lists(values: np.ndarray, lengths: np.ndarray, kind: pa.DataType) -> pa.ListArray:
+    offsets = np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(offsets), values if isinstance(values, pa.Array) else pa.array(values, kind))
+
+
+def encoded(docs: DataFrame, stride: int, files: tuple[str, str | None, str | None], kind: str) -> DataFrame:
+    """Sequences in compressed runs of at most RUN, with their place in their task's output; written to the shared folder."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        encode, pack, start = Encoder(*files), zstandard.ZstdCompressor(LEVEL), 0
+        owner: list = []
+        piece: list[int] = []
+        length: list[int] = []
+        ids: list[np.ndarray] = []
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            nonlocal start
+            whole = np.concatenate(ids).reshape(-1, stride)
+            for at in range(0, len(owner), RUN):
+                n = min(RUN, len(owner) - at)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array([TaskContext.get().partitionId()], pa.int32()), pa.array([start + at], pa.int64()), pa.array([n], pa.int64()),
+                     pa.array([owner[at : at + n]], pa.list_(pa.int64())), pa.array([piece[at : at + n]], pa.list_(pa.int32())), pa.array([length[at : at + n]], pa.list_(pa.int32())),
+                     pa.array([pack.compress(whole[at : at + n].tobytes())], pa.binary())],
+                    names=["partition", "start", "n", "doc_id", "piece", "n_ids", "body"])
+            start += len(owner)
+            for x in (owner, piece, length, ids):
+                x.clear()
+
+        for batch in batches:
+            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                found = encode(text)
+                found.append(END_ID)
+                n = sequences_of(len(found), stride)
+                own = np.full(n * stride, END_ID, kind)
+                own[: len(found)] = found
+                ids.append(own)
+                owner += [doc_id] * n
+                piece += range(n)
+                length += [stride] * (n - 1) + [len(found) - (n - 1) * stride]
+                if len(owner) >= RUN:
+                    yield from flush()
+        if owner:
+            yield from flush()
+
+    texts = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
+    return written(texts.mapInArrow(run, ENCODED), "encoded", compression="none")
+
+
 def materialise(docs: DataFrame, path: str, stride: int = STRIDE, key: str = KEY, files: tuple[str, str | None, str | None] | None = None, records: int | None = None) -> DataFrame:
     """Write shards below path (a folder that all executors reach); returns the manifest, one row a sequence.
 
-    docs must scan a stored table: its partitions are read twice. records: a shard's number of records.
+    records: a shard's number of records.
     """
     spark = docs.sparkSession
     files = files or default_files()
-    texts = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, n = Encoder(*files), 0
-        for batch in batches:
-            n += sum(sequences_of(len(encode(t)) + 1, stride) for t in batch.column(1).to_pylist())
-        yield pa.RecordBatch.from_pydict({"partition": pa.array([TaskContext.get().partitionId()], pa.int32()), "n": pa.array([n], pa.int64())})
-
-    counts = {r["partition"]: r["n"] for r in texts.mapInArrow(count, "partition int, n long").collect()}
+    kind = record_kind(files)
+    size = stride * np.dtype(kind).itemsize
+    runs = encoded(docs, stride, files, kind)
+    counts = {r["partition"]: r["n"] for r in runs.groupBy("partition").agg(F.sum("n").alias("n")).collect()}
     offsets, total = {}, 0
     for partition in sorted(counts):
         offsets[partition], total = total, total + counts[partition]
     records = records or min(MOST_RECORDS, max(LEAST_RECORDS, -(-total // (2 * shuffle_width(spark)))))
-    kind = record_kind(files)
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, permute = Encoder(*files), Permutation(max(1, total), key)
-        partition = TaskContext.get().partitionId()
-        at = offsets.get(partition, 0)
+        permute, pack, unpack = Permutation(max(1, total), key), zstandard.ZstdCompressor(LEVEL), zstandard.ZstdDecompressor()
         for batch in batches:
-            ids, owner, piece, length = [], [], [], []
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                found = np.array([*encode(text), END_ID])
-                n = sequences_of(len(found), stride)
-                whole = np.full(n * stride, END_ID, kind)
-                whole[: len(found)] = found
-                ids.append(whole)
-                owner += [doc_id] * n
-                piece += range(n)
-                length += [stride] * (n - 1) + [len(found) - (n - 1) * stride]
-            if not owner:
-                continue
-            slots = permute(np.arange(at, at + len(owner)))
-            at += len(owner)
-            size = stride * np.dtype(kind).itemsize
-            body = pa.Array.from_buffers(pa.binary(size), len(owner), [None, pa.py_buffer(np.concatenate(ids).tobytes())]).cast(pa.binary())
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(slots // records, pa.int32()), pa.array(slots), pa.array(owner, pa.int64()), pa.array(piece, pa.int32()), pa.array(length, pa.int32()), body],
-                names=["shard", "slot", "doc_id", "piece", "n_ids", "body"])
-        if at != offsets.get(partition, 0) + counts.get(partition, 0):
-            raise RuntimeError(f"partition {partition} of the second scan isn't that of the first")
+            for i in range(batch.num_rows):
+                partition, start, n = (batch.column(c)[i].as_py() for c in range(3))
+                at = offsets[partition] + start
+                slots = permute(np.arange(at, at + n))
+                order = np.argsort(slots, kind="stable")
+                slots = slots[order]
+                body = np.frombuffer(unpack.decompress(batch.column(6)[i].as_py()), np.uint8).reshape(n, size)[order]
+                shards, first = np.unique(slots // records, return_index=True)
+                edges = np.append(first, n)
+                lengths = np.diff(edges)
+                taken = pa.array(order)
+                columns = [batch.column(c)[i].values.take(taken) for c in (3, 4, 5)]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(shards, pa.int32()), _lists(slots, lengths, pa.int64()), *[_lists(c, lengths, c.type) for c in columns],
+                     pa.array([pack.compress(body[a:b].tobytes()) for a, b in zip(edges[:-1], edges[1:], strict=True)], pa.binary())],
+                    names=["shard", "slot", "doc_id", "piece", "n_ids", "body"])
 
     def store(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyarrow import fs
 
         system, folder = fs.FileSystem.from_uri(path)
         system.create_dir(folder, recursive=True)
-        size = stride * np.dtype(kind).itemsize
+        unpack = zstandard.ZstdDecompressor()
         attempt = TaskContext.get().taskAttemptId()
-        shard, stream, rows = None, None, []
 
-        def close() -> pa.RecordBatch:
-            stream.close()
+        def close(shard: int, whole: np.ndarray, facts: list[np.ndarray], held: int, nulls: np.ndarray) -> pa.RecordBatch:
+            n = min(records, total - shard * records)
+            if held != n:
+                raise RuntimeError(f"shard {shard} has {held} of {n} records")
+            with system.open_output_stream(f"{folder}/.{shard}-{attempt}") as stream:
+                stream.write(whole[:n].tobytes())
             system.move(f"{folder}/.{shard}-{attempt}", f"{folder}/{shard_name(shard)}")
-            crcs = []
             with system.open_input_stream(f"{folder}/{shard_name(shard)}") as back:
-                while body := back.read(size):
-                    crcs.append(zlib.crc32(body))
-            slots = [shard * records + i for i in range(len(rows))]
-            if [r[0] for r in rows] != slots or len(crcs) != len(rows):
-                raise RuntimeError(f"shard {shard} isn't gapless")
-            return pa.RecordBatch.from_pydict({
-                "doc_id": pa.array([r[1] for r in rows], pa.int64()), "piece": pa.array([r[2] for r in rows], pa.int32()), "slot": pa.array(slots, pa.int64()),
-                "shard": pa.array([shard] * len(rows), pa.int32()), "byte_offset": pa.array([i * size for i in range(len(rows))], pa.int64()),
-                "n_ids": pa.array([r[3] for r in rows], pa.int32()), "record_crc32": pa.array(crcs, pa.int64())})
-
+                crcs = [zlib.crc32(body) for body in iter(lambda: back.read(size), b"")]
+            owner, piece, length = (x[:n] for x in facts)
+            return pa.RecordBatch.from_arrays(
+                [pa.array(owner, pa.int64(), mask=nulls[:n]), pa.array(piece, pa.int32()), pa.array(np.arange(n) + shard * records, pa.int64()), pa.array(np.full(n, shard), pa.int32()),
+                 pa.array(np.arange(n) * size, pa.int64()), pa.array(length, pa.int32()), pa.array(crcs, pa.int64())],
+                names=[x.split(" ")[0] for x in MANIFEST.split(", ")])
+
+        shard = None
         for batch in batches:
-            shards = batch.column(0).to_pylist()
-            for own, slot, doc_id, piece, n, body in zip(shards, *(batch.column(i).to_pylist() for i in range(1, 6)), strict=True):
+            for i in range(batch.num_rows):
+                own = batch.column(0)[i].as_py()
                 if own != shard:
-                    if stream is not None:
-                        yield close()
-                    shard, rows = own, []
-                    stream = system.open_output_stream(f"{folder}/.{shard}-{attempt}")
-                stream.write(body)
-                rows.append((slot, doc_id, piece, n))
-        if stream is not None:
-            yield close()
-
-    placed = texts.mapInArrow(place, RECORDS).repartition(shuffle_width(spark), "shard").sortWithinPartitions("shard", "slot")
+                    if shard is not None:
+                        yield close(shard, whole, facts, held, nulls)
+                    shard, held = own, 0
+                    whole, nulls = np.zeros((records, size), np.uint8), np.zeros(records, bool)
+                    facts = [np.zeros(records, np.int64) for _ in range(3)]
+                at = batch.column(1)[i].values.to_numpy() - shard * records
+                whole[at] = np.frombuffer(unpack.decompress(batch.column(5)[i].as_py()), np.uint8).reshape(-1, size)
+                owners = batch.column(2)[i].values
+                nulls[at] = owners.is_null().to_numpy(zero_copy_only=False)
+                for fact, column in zip(facts, (owners.fill_null(0), batch.column(3)[i].values, batch.column(4)[i].values), strict=True):
+                    fact[at] = column.to_numpy()
+                held += len(at)
+        if shard is not None:
+            yield close(shard, whole, facts, held, nulls)
+
+    placed = runs.mapInArrow(place, RECORDS).repartition(shuffle_width(spark), "shard").sortWithinPartitions("shard")
     return written(placed.mapInArrow(store, MANIFEST), "shard-manifest")
 
 

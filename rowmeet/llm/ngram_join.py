@@ -49,6 +49,11 @@ WORDS_KEPT = 400_000
 #: A family with more sets or elements isn't gathered in one task.
 FAMILY_SETS = 64
 FAMILY_ELEMENTS = 4_000_000
+#: Bits of the map of candidate documents: 8 MB.
+BITMAP_BITS = 1 << 26
+#: Groups of a signature with more classes count as large in sharing_enough.
+LARGE_GROUP = 32
+PEELS = 3
 _U = np.uint64
 
 
@@ -100,28 +105,30 @@ class PartEnum:
         """The largest symmetric difference of partners of which the larger is in band `interval`."""
         return (100 - self.percent) * 2 * self.tops[interval] // (100 + self.percent)
 
-    def __call__(self, elements: np.ndarray) -> np.ndarray:
-        """elements: sorted distinct hashes, not empty."""
+    def __call__(self, elements: np.ndarray) -> tuple[np.ndarray, list[int]]:
+        """Signatures of sorted distinct hashes (at least one), the lowest bit of each telling even from odd intervals;
+        and how many signatures, in even and in odd intervals, the set shares with every partner at least."""
         own = self.band(len(elements))
         running = np.concatenate([np.zeros(1, _U), np.cumsum(_mix(elements ^ _U(0x51ED270B0A1F39C7)), dtype=_U)])
         high = (elements >> _U(32)).astype(np.int64)
-        found = []
+        found, need = [], [1, 1]
         for interval in (own, own + 1):
             k = self.distance(interval)
-            slack = 1 + k // 16
-            halves = 2 * ((k + 2 + slack) // 2) if k else 1  # n1 parts of n2 = 2 halves; the whole domain where sets must be equal
+            halves = 2 * ((k + 3 + k // 8) // 2) if k else 1  # n1 parts of n2 = 2 halves; the whole domain where sets must be equal
             slack = halves - k - 1
             edges = -(-(np.arange(halves + 1, dtype=np.int64) << 32) // halves)
             at = np.searchsorted(high, edges)
             sums = running[at[1:]] - running[at[:-1]]
             tag = np.arange(halves, dtype=_U) + _U((interval << 40) + (halves << 20))
-            signed = _mix(sums + _mix(tag) * _U(0x9E3779B97F4A7C15))
+            signed = (_mix(sums + _mix(tag) * _U(0x9E3779B97F4A7C15)) & ~_U(1)) | _U(interval & 1)
             full = at[1:] > at[:-1]
-            found.append(signed[full] if len(full) - np.count_nonzero(full) <= slack else signed)
-        return np.concatenate(found)
+            empty = halves - int(np.count_nonzero(full))
+            found.append(signed[full] if empty <= slack else signed)
+            need[interval & 1] = max(1, slack + 1 - empty)
+        return np.concatenate(found), need
 
 
-BASE = "digest string, n_shingles long, member array<long>, rep long, sigs array<long>"
+BASE = "digest string, n_shingles long, member array<long>, rep long, need array<int>, sigs array<long>"
 
 
 def base_table(docs: DataFrame, width: int, percent: int) -> DataFrame:
@@ -133,25 +140,40 @@ def base_table(docs: DataFrame, width: int, percent: int) -> DataFrame:
             member: dict[str, list] = {}
             size: dict[str, int] = {}
             sigs: dict[str, np.ndarray] = {}
+            need: dict[str, list[int]] = {}
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 raw = text.as_buffer()
                 found = shingles(b"" if raw is None else raw.to_pybytes(), width, known)
                 digest = xxhash.xxh3_128_hexdigest(found.tobytes()) if len(found) else ""
                 if digest not in member:
                     member[digest], size[digest] = [], len(found)
-                    sigs[digest] = sign(found).view(np.int64) if len(found) else np.zeros(0, np.int64)
+                    signed, need[digest] = sign(found) if len(found) else (np.zeros(0, _U), [1, 1])
+                    sigs[digest] = signed.view(np.int64)
                 member[digest].append(doc_id)
             flat = np.concatenate([*sigs.values(), np.zeros(0, np.int64)])
             offsets = np.concatenate([[0], np.cumsum([len(s) for s in sigs.values()])]).astype(np.int32)
             yield pa.RecordBatch.from_arrays(
                 [pa.array(list(member), pa.string()), pa.array(list(size.values()), pa.int64()), pa.array(list(member.values()), pa.list_(pa.int64())),
-                 pa.array([min((m for m in ids if m is not None), default=None) for ids in member.values()], pa.int64()),
+                 pa.array([min((m for m in ids if m is not None), default=None) for ids in member.values()], pa.int64()), pa.array(list(need.values()), pa.list_(pa.int32())),
                  pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat))],
-                names=["digest", "n_shingles", "member", "rep", "sigs"])
+                names=["digest", "n_shingles", "member", "rep", "need", "sigs"])
 
     return written(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, BASE), "shingle-base", compression="none")
 
 
+def perhaps_in(rows: DataFrame, wanted: DataFrame) -> DataFrame:
+    """rows whose rep may be in wanted: all that are, and few others as long as the bitmap isn't full.
+
+    The bitmap has BITMAP_BITS bits, whatever the data: as a table of at most BITMAP_BITS / 32768 rows of 4 KB it is
+    broadcast, so that texts nobody asked for don't travel.
+    """
+    place = F.pmod(F.xxhash64("rep"), F.lit(BITMAP_BITS)) + 1
+    bits = wanted.select(F.bitmap_bucket_number(place).alias("_bucket"), F.bitmap_bit_position(place).alias("_bit")).groupBy("_bucket").agg(F.bitmap_construct_agg("_bit").alias("_bits"))
+    marked = rows.withColumn("_place", place).withColumn("_own", F.bitmap_bucket_number("_place")).withColumn("_at", F.bitmap_bit_position("_place"))
+    byte = F.conv(F.hex(F.substring(F.col("_bits"), (F.floor(F.col("_at") / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    return marked.join(F.broadcast(bits), marked["_own"] == bits["_bucket"]).where(F.getbit(byte, F.pmod("_at", F.lit(8)).cast("int")) == 1).select(*rows.columns)
+
+
 def sets_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
     """(rep, family, small, elements): the shingle sets of the documents in wanted (rep, family, small), from their texts."""
 
@@ -164,7 +186,7 @@ def sets_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*batch.columns[:3], elements], names=["rep", "family", "small", "elements"])
 
     texts = docs.where(F.col("text").isNotNull()).select(F.col("doc_id").cast("long").alias("rep"), F.col("text").cast("string").alias("text"))
-    return texts.join(wanted, "rep").select("rep", "family", "small", "text").mapInArrow(run, "rep long, family long, small boolean, elements array<long>")
+    return perhaps_in(texts, wanted).join(wanted, "rep").select("rep", "family", "small", "text").mapInArrow(run, "rep long, family long, small boolean, elements array<long>")
 
 
 def within_family(table: pa.Table, percent: int) -> pa.Table:
@@ -196,14 +218,15 @@ def large_family_links(sets: DataFrame, percent: int) -> DataFrame:
     """Links (a, b) that connect what is linked inside families of any size, without the pairs of a family.
 
     Every set is described by its difference to the family's consensus, the elements that more than
-    half of its sets have. With d the size of that difference and n that of the set, two sets link
-    when f(x) + f(y) <= 2 (100 + percent) * (elements common to both differences), where f = (100 + percent) d -
-    (100 - percent) n. So
+    half of its sets have: what it has more, and what it has less. With d the size of that difference and n that of the set,
+    two sets link when f(x) + f(y) <= 2 (100 + percent) * (elements common to both differences), where f =
+    (100 + percent) d - (100 - percent) n. So
     * sets with f(x) + f(y) <= 0 link without a look at their elements, and all of them are joined
       through the set m of least f;
-    * any other linked pair has a member x with f(x) + f(m) > 0, and shares at least
-      ceil((f(x) + f(m)) / (2 (100 + percent))) elements of the differences, so one of x's rarest
-      ones but for that number less one. A join on those finds all candidates, which are then verified.
+    * any other linked pair has a member x with f(x) + f(m) > 0, and shares at least need = ceil((f(x) + f(m)) /
+      (2 (100 + percent))) elements of the differences: an element more, one of x's rarest ones; or only elements less,
+      and then so many that few sets come into question. Joins on those, under the bound that the sizes of both
+      differences give for what they can share, find all candidates, which are then verified.
     """
     up, down = 100 + percent, 100 - percent
     entries = written(sets.withColumn("uid", F.xxhash64("rep", "elements")).dropDuplicates(["uid"]).select("family", "rep", "uid", "elements"), "large-sets")
@@ -211,22 +234,33 @@ def large_family_links(sets: DataFrame, percent: int) -> DataFrame:
     seen = entries.select("family", F.explode("elements").alias("e")).groupBy("family", "e").agg(F.count(F.lit(1)).alias("_n"))
     core = seen.join(sizes, "family").where(2 * F.col("_n") > F.col("_members")).groupBy("family").agg(F.collect_list("e").alias("core"))
     core = written(sizes.select("family").join(core, "family", "left").select("family", F.coalesce("core", F.array().cast("array<long>")).alias("core")), "consensus")
-    apart = F.concat(F.array_except("elements", "core"), F.array_except("core", "elements"))
-    delta = entries.join(core, "family").select("family", "rep", "uid", F.size("elements").cast("long").alias("n"), apart.alias("delta"))
-    delta = written(delta.withColumn("f", up * F.size("delta").cast("long") - down * F.col("n")), "differences")
-    middle = written(delta.groupBy("family").agg(F.min(F.struct("f", "rep", "uid")).alias("m")).select("family", F.col("m.f").alias("mf"), F.col("m.rep").alias("mrep")), "middles")
-    placed = delta.join(middle, "family")
+    parts = entries.join(core, "family").select("family", "rep", "uid", F.size("elements").cast("long").alias("n"), F.array_except("elements", "core").alias("more"), F.array_except("core", "elements").alias("less"))
+    parts = parts.withColumn("nm", F.size("more").cast("long")).withColumn("nl", F.size("less").cast("long"))
+    delta = written(parts.withColumn("f", up * (F.col("nm") + F.col("nl")) - down * F.col("n")), "differences")
+    middle = written(delta.groupBy("family").agg(F.min(F.struct("f", "rep", "uid")).alias("m"), F.max("nl").alias("most_less")).select("family", F.col("m.f").alias("mf"), F.col("m.rep").alias("mrep"), "most_less"), "middles")
+    placed = delta.join(middle, "family").withColumn("need", F.ceil((F.col("f") + F.col("mf")) / (2 * up)))
     direct = placed.where("f + mf <= 0").select(F.col("mrep").alias("a"), F.col("rep").alias("b"))
-
-    single = delta.select("family", F.col("uid").alias("y"), F.explode("delta").alias("e"))
-    counts = single.groupBy("family", "e").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1")
-    far = placed.where("f + mf > 0").select("family", F.col("uid").alias("x"), F.ceil((F.col("f") + F.col("mf")) / (2 * up)).alias("need"), F.size("delta").alias("_d"), F.explode("delta").alias("e"))
-    rated = far.join(counts, ["family", "e"], "left").select("family", "x", "need", "_d", "e", F.coalesce("_n", F.lit(1)).alias("_n"))
-    rank = F.row_number().over(Window.partitionBy("family", "x").orderBy("_n", "e"))
-    probes = rated.withColumn("_r", rank).where("_r <= _d - need + 1 AND _n > 1").select("family", "e", "x")
-    pairs = written(probes.join(single, ["family", "e"]).where("x <> y").select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct(), "large-candidates")
-    left = delta.select(F.col("uid").alias("x"), F.col("rep").alias("a"), F.col("f").alias("_fx"), F.col("delta").alias("_dx"))
-    right = delta.select(F.col("uid").alias("y"), F.col("rep").alias("b"), F.col("f").alias("_fy"), F.col("delta").alias("_dy"))
+    far = placed.where("f + mf > 0")
+
+    def candidates(kind: str, need: F.Column, most: F.Column) -> DataFrame:
+        """Pairs that share an element of `more` or `less`, one of the rarest of x; most: elements that x and y can share at all."""
+        single = delta.select("family", F.col("uid").alias("y"), F.col("f").alias("_fy"), F.col("nm").alias("_my"), F.col("nl").alias("_ly"), F.explode(kind).alias("e"))
+        counts = single.groupBy("family", "e").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1")
+        own = far.select("family", F.col("uid").alias("x"), F.col("f").alias("_fx"), F.col("nm").alias("_mx"), F.col("nl").alias("_lx"), need.alias("_need"), F.size(kind).alias("_d"), F.explode(kind).alias("e"))
+        own = own.where("_need <= _d")
+        rated = own.join(counts, ["family", "e"], "left").withColumn("_n", F.coalesce("_n", F.lit(1)))
+        rank = F.row_number().over(Window.partitionBy("family", "x").orderBy("_n", "e"))
+        probes = rated.withColumn("_r", rank).where("_r <= _d - _need + 1 AND _n > 1").select("family", F.col("e").alias("_e"), "x", "_fx", "_mx", "_lx")
+        single = single.withColumnRenamed("family", "_family")
+        on = (probes["family"] == single["_family"]) & (probes["_e"] == single["e"]) & (probes["x"] != single["y"]) & (F.col("_fx") + F.col("_fy") <= 2 * up * most)
+        return probes.join(single, on).select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
+
+    less = F.least("_lx", "_ly")
+    # Pairs with a common element outside the consensus; and pairs that share only lacks, as many as they need.
+    pairs = candidates("more", F.greatest(F.col("need") - F.col("nl"), F.lit(1)), F.least("_mx", "_my") + less).union(candidates("less", F.col("need"), less))
+    pairs = written(pairs.distinct(), "large-candidates")
+    left = delta.select(F.col("uid").alias("x"), F.col("rep").alias("a"), F.col("f").alias("_fx"), F.concat("more", "less").alias("_dx"))
+    right = delta.select(F.col("uid").alias("y"), F.col("rep").alias("b"), F.col("f").alias("_fy"), F.concat("more", "less").alias("_dy"))
     checked = pairs.join(left, "x").join(right, "y").where(F.col("_fx") + F.col("_fy") <= 2 * up * F.size(F.array_intersect("_dx", "_dy")))
     return written(direct.union(checked.select("a", "b")), "links")
 
@@ -256,14 +290,37 @@ def components(links: DataFrame) -> DataFrame:
             return label.select("node", F.col("label").alias("component"))
 
 
+def sharing_enough(groups: DataFrame, need: DataFrame) -> DataFrame:
+    """Without the rows of groups (rep, sig, _size) that no link depends on.
+
+    Partners share at least `need` signatures in an interval. So a class with fewer shared signatures
+    there has no partner, and a class of which fewer than `need` lie in large groups shares another one
+    with each partner and can leave the large ones. What two texts have in common by a passage that many
+    texts hold rarely gives that many signatures. Every round drops only such rows, so any number of rounds is exact.
+    """
+    # A row of `need` for each class: kept with its rows, so that the rounds need no join.
+    least = need.groupBy("_r").agg(F.min(F.col("need")[0]).alias("_n0"), F.min(F.col("need")[1]).alias("_n1"))
+    rows = groups.join(least, groups["rep"] == least["_r"]).select("rep", "sig", "_size", F.col("sig").bitwiseAND(1).alias("_odd"), "_n0", "_n1")
+    for _ in range(PEELS):
+        own = Window.partitionBy("rep", "_odd")
+        rows = rows.withColumn("_all", F.count(F.lit(1)).over(own)).withColumn("_hot", F.count(F.when(F.col("_size") > LARGE_GROUP, 1)).over(own))
+        least_here = F.when(F.col("_odd") == 1, F.col("_n1")).otherwise(F.col("_n0"))
+        rows = rows.where((F.col("_all") >= least_here) & ((F.col("_size") <= LARGE_GROUP) | (F.col("_hot") >= least_here)))
+        rows = rows.withColumn("_size", F.count(F.lit(1)).over(Window.partitionBy("sig"))).where("_size > 1")
+    return rows.select("rep", "sig")
+
+
 def linked_classes(docs: DataFrame, base: DataFrame, width: int, percent: int) -> DataFrame | None:
     """(node, component) of the classes' representatives that link with another class; None where none does."""
     known = base.where("n_shingles > 0 AND rep IS NOT NULL")
     first = known.groupBy("digest").agg(F.min("rep").alias("_rep"))
-    signed = known.join(first, (known["digest"] == first["digest"]) & (known["rep"] == first["_rep"]), "left_semi").select("rep", F.explode("sigs").alias("sig"))
-    here = Window.partitionBy("sig")
-    shared = signed.select("sig", "rep", F.min("rep").over(here).alias("pivot"), F.max("rep").over(here).alias("_last"))
-    star = shared.where("pivot < rep").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
+    classes = known.join(first, (known["digest"] == first["digest"]) & (known["rep"] == first["_rep"]), "left_semi")
+    signed = classes.select("rep", F.explode("sigs").alias("sig"))
+    size = F.count(F.lit(1)).over(Window.partitionBy("sig"))
+    groups = written(signed.withColumn("_size", size).where("_size > 1"), "signature-groups")
+    groups = sharing_enough(groups, classes.select(F.col("rep").alias("_r"), "need"))
+    pivot = F.min("rep").over(Window.partitionBy("sig"))
+    star = groups.withColumn("pivot", pivot).where("pivot < rep").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
     star = written(star, "candidates")
     if star.isEmpty():
         return None

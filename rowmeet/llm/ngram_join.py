@@ -7,7 +7,7 @@ link when the intersection is at least `percent` of the union.
 Signatures. Sets are filed in size bands whose bounds grow by 1/similarity, so partners lie in the
 same or in adjacent bands. For the interval that ends with a band, the symmetric difference of
 partners is at most k. The domain of shingle hashes is cut into n1 parts of two halves, 2 n1 being
-k + 1 and a slack of 1 + k/16 or more: the at most k differing elements leave more than `slack` halves
+k + 1 and a slack of 1 + k/4 or more: the at most k differing elements leave more than `slack` halves
 alike. A signature is the sum of mixed hashes over a half, tagged with interval and half; every
 set gives the signatures of its band's interval and of the next one. A half without any of a set's
 elements tells nothing; a set with no more than `slack` such halves leaves them out, since its
@@ -114,7 +114,7 @@ class PartEnum:
         found, need = [], [1, 1]
         for interval in (own, own + 1):
             k = self.distance(interval)
-            halves = 2 * ((k + 3 + k // 8) // 2) if k else 1  # n1 parts of n2 = 2 halves; the whole domain where sets must be equal
+            halves = 2 * ((k + 3 + k // 4) // 2) if k else 1  # n1 parts of n2 = 2 halves; the whole domain where sets must be equal
             slack = halves - k - 1
             edges = -(-(np.arange(halves + 1, dtype=np.int64) << 32) // halves)
             at = np.searchsorted(high, edges)
@@ -307,6 +307,10 @@ def sharing_enough(groups: DataFrame, need: DataFrame) -> DataFrame:
         least_here = F.when(F.col("_odd") == 1, F.col("_n1")).otherwise(F.col("_n0"))
         rows = rows.where((F.col("_all") >= least_here) & ((F.col("_size") <= LARGE_GROUP) | (F.col("_hot") >= least_here)))
         rows = rows.withColumn("_size", F.count(F.lit(1)).over(Window.partitionBy("sig"))).where("_size > 1")
+    # Of the groups that two partners share, the smallest (by size, then signature) is among the `need` - 1
+    # largest of neither: else they would share fewer than `need`. So each class leaves those, once.
+    last = F.row_number().over(Window.partitionBy("rep", "_odd").orderBy(F.col("_size").desc(), F.col("sig").desc()))
+    rows = rows.withColumn("_last", last).where(F.col("_last") >= F.when(F.col("_odd") == 1, F.col("_n1")).otherwise(F.col("_n0")))
     return rows.select("rep", "sig")
 
 

@@ -38,8 +38,8 @@ STRIDE = 256
 END_ID = 0
 MOST_RECORDS = 1 << 17
 LEAST_RECORDS = 4096
-RUN = 16_384
-LEVEL = 6
+RUN = 65_536
+LEVEL = 9
 KEY = "rowmeet-training-order"
 _U = np.uint64
 

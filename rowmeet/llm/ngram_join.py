@@ -7,22 +7,21 @@ link when the intersection is at least `percent` of the union.
 Signatures. Sets are filed in size bands whose bounds grow by 1/similarity, so partners lie in the
 same or in adjacent bands. For the interval that ends with a band, the symmetric difference of
 partners is at most k. The domain of shingle hashes is cut into n1 parts of two halves, 2 n1 being
-k + 1 and a slack of 1 + k/4 or more: the at most k differing elements leave more than `slack` halves
+k + 1 and a slack of 1 + k/3 or more: the at most k differing elements leave more than `slack` halves
 alike. A signature is the sum of mixed hashes over a half, tagged with interval and half; every
 set gives the signatures of its band's interval and of the next one. A half without any of a set's
-elements tells nothing; a set with no more than `slack` such halves leaves them out, since its
-partners then share another one, and only sets with more of them give those signatures too.
-No window or cap is involved: partners always share a signature.
+elements tells nothing; a set with at most `slack` such halves leaves them out, and still shares more
+than slack less their number with any partner. No window or cap is involved.
 
-From signatures to components, without emitting the pairs of a group. Documents with equal sets are
-one class from the start. Each class points to the smallest id among those that share a signature with
+From signatures to components, without emitting the pairs of a group. Equal sets of a batch are one class
+from the start; those of several batches share all signatures. Each class points to the smallest id among those that share a signature with
 it, as many candidate pairs as rows at most, and what hangs together by these is a family: partners
 are in one family. A family of bounded size is compared set by set in one task; others go through
 large_family_links, which describes each set by its difference to the family's consensus. Both are exact: every
 link between different texts is verified or implied by a path of verified links.
 
-Scale: texts are read once for signatures and once more for the classes that are candidates; sets
-are never kept for the others. One shuffle of (signature, class) pairs, about (1-s)/(1+s) * 4 per shingle.
+Scale: texts are read for digests, for signatures (straight into their shuffle, kept nowhere), and once more for the
+classes that are candidates, the only ones whose sets are kept. One shuffle of (signature, class) pairs, about (1-s)/(1+s) * 5.5 a shingle.
 Equal sets of a batch collapse before any shuffle; members travel as id lists. Components
 come from min-label rounds with pointer jumping over tables in the shared folder.
 
@@ -51,9 +50,8 @@ FAMILY_SETS = 64
 FAMILY_ELEMENTS = 4_000_000
 #: Bits of the map of candidate documents: 8 MB.
 BITMAP_BITS = 1 << 26
-#: Groups of a signature with more classes count as large in sharing_enough.
-LARGE_GROUP = 32
-PEELS = 3
+#: Rounds of sharing_enough.
+PEELS = 1
 _U = np.uint64
 
 
@@ -105,60 +103,87 @@ class PartEnum:
         """The largest symmetric difference of partners of which the larger is in band `interval`."""
         return (100 - self.percent) * 2 * self.tops[interval] // (100 + self.percent)
 
-    def __call__(self, elements: np.ndarray) -> tuple[np.ndarray, list[int]]:
-        """Signatures of sorted distinct hashes (at least one), the lowest bit of each telling even from odd intervals;
-        and how many signatures, in even and in odd intervals, the set shares with every partner at least."""
+    def cut(self, high: np.ndarray, interval: int) -> tuple[np.ndarray, np.ndarray, int]:
+        """Where the halves of the domain begin in a set (by the high words of its hashes), which of them it fills, and the slack."""
+        k = self.distance(interval)
+        halves = 2 * ((k + 3 + k // 3) // 2) if k else 1  # n1 parts of n2 = 2 halves; one part, the whole domain, where sets must be equal
+        at = np.searchsorted(high, -(-(np.arange(halves + 1, dtype=np.int64) << 32) // halves))
+        return at, at[1:] > at[:-1], halves - k - 1
+
+    def need(self, elements: np.ndarray) -> list[int]:
+        """How many signatures a set shares with every partner at least, in even and in odd intervals."""
+        high, found, own = (elements >> _U(32)).astype(np.int64), [1, 1], self.band(max(1, len(elements)))
+        for interval in (own, own + 1):
+            _, full, slack = self.cut(high, interval)
+            found[interval & 1] = max(1, slack + 1 - int(np.count_nonzero(~full)))
+        return found
+
+    def __call__(self, elements: np.ndarray) -> np.ndarray:
+        """Signatures of sorted distinct hashes (at least one); the lowest bit of each tells even from odd intervals."""
         own = self.band(len(elements))
         running = np.concatenate([np.zeros(1, _U), np.cumsum(_mix(elements ^ _U(0x51ED270B0A1F39C7)), dtype=_U)])
         high = (elements >> _U(32)).astype(np.int64)
-        found, need = [], [1, 1]
+        found = []
         for interval in (own, own + 1):
-            k = self.distance(interval)
-            halves = 2 * ((k + 3 + k // 4) // 2) if k else 1  # n1 parts of n2 = 2 halves; the whole domain where sets must be equal
-            slack = halves - k - 1
-            edges = -(-(np.arange(halves + 1, dtype=np.int64) << 32) // halves)
-            at = np.searchsorted(high, edges)
+            at, full, slack = self.cut(high, interval)
+            halves = len(full)
             sums = running[at[1:]] - running[at[:-1]]
             tag = np.arange(halves, dtype=_U) + _U((interval << 40) + (halves << 20))
             signed = (_mix(sums + _mix(tag) * _U(0x9E3779B97F4A7C15)) & ~_U(1)) | _U(interval & 1)
-            full = at[1:] > at[:-1]
-            empty = halves - int(np.count_nonzero(full))
-            found.append(signed[full] if empty <= slack else signed)
-            need[interval & 1] = max(1, slack + 1 - empty)
-        return np.concatenate(found), need
+            found.append(signed[full] if halves - np.count_nonzero(full) <= slack else signed)
+        return np.concatenate(found)
+
+
+BASE = "digest string, n_shingles long, member array<long>, rep long, need array<int>"
+
+
+def _distinct_sets(batch: pa.RecordBatch, width: int, known: _WordHashes) -> dict[str, tuple[np.ndarray, list]]:
+    """Digest -> (set, members) of a batch of (doc_id, text); the empty set has an empty digest."""
+    found: dict[str, tuple[np.ndarray, list]] = {}
+    for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+        raw = text.as_buffer()
+        elements = shingles(b"" if raw is None else raw.to_pybytes(), width, known)
+        digest = xxhash.xxh3_128_hexdigest(elements.tobytes()) if len(elements) else ""
+        found.setdefault(digest, (elements, []))[1].append(doc_id)
+    return found
 
 
-BASE = "digest string, n_shingles long, member array<long>, rep long, need array<int>, sigs array<long>"
+def _least(ids: list) -> int | None:
+    return min((i for i in ids if i is not None), default=None)
 
 
 def base_table(docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """One row a distinct set and batch: its digest, size, members and signatures; written to the shared folder."""
+    """One row a distinct set and batch: digest, size, members, the smallest of them; written to the shared folder."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sign, known = PartEnum(percent), _WordHashes()
         for batch in batches:
-            member: dict[str, list] = {}
-            size: dict[str, int] = {}
-            sigs: dict[str, np.ndarray] = {}
-            need: dict[str, list[int]] = {}
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                raw = text.as_buffer()
-                found = shingles(b"" if raw is None else raw.to_pybytes(), width, known)
-                digest = xxhash.xxh3_128_hexdigest(found.tobytes()) if len(found) else ""
-                if digest not in member:
-                    member[digest], size[digest] = [], len(found)
-                    signed, need[digest] = sign(found) if len(found) else (np.zeros(0, _U), [1, 1])
-                    sigs[digest] = signed.view(np.int64)
-                member[digest].append(doc_id)
-            flat = np.concatenate([*sigs.values(), np.zeros(0, np.int64)])
-            offsets = np.concatenate([[0], np.cumsum([len(s) for s in sigs.values()])]).astype(np.int32)
+            sets = _distinct_sets(batch, width, known)
+            members = [ids for _, ids in sets.values()]
             yield pa.RecordBatch.from_arrays(
-                [pa.array(list(member), pa.string()), pa.array(list(size.values()), pa.int64()), pa.array(list(member.values()), pa.list_(pa.int64())),
-                 pa.array([min((m for m in ids if m is not None), default=None) for ids in member.values()], pa.int64()), pa.array(list(need.values()), pa.list_(pa.int32())),
-                 pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat))],
-                names=["digest", "n_shingles", "member", "rep", "need", "sigs"])
+                [pa.array(list(sets), pa.string()), pa.array([len(e) for e, _ in sets.values()], pa.int64()), pa.array(members, pa.list_(pa.int64())),
+                 pa.array([_least(ids) for ids in members], pa.int64()), pa.array([sign.need(e) for e, _ in sets.values()], pa.list_(pa.int32()))],
+                names=["digest", "n_shingles", "member", "rep", "need"])
+
+    return written(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, BASE), "shingle-base")
+
+
+def signatures(docs: DataFrame, width: int, percent: int) -> DataFrame:
+    """(rep, sig): the signatures of each distinct set of a batch, under the smallest id that has it."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sign, known = PartEnum(percent), _WordHashes()
+        for batch in batches:
+            reps, sigs = [], []
+            for elements, ids in _distinct_sets(batch, width, known).values():
+                rep = _least(ids)
+                if len(elements) and rep is not None:
+                    sigs.append(sign(elements).view(np.int64))
+                    reps.append(np.full(len(sigs[-1]), rep, np.int64))
+            for a in range(0, len(sigs), 256):
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(reps[a : a + 256])), pa.array(np.concatenate(sigs[a : a + 256]))], names=["rep", "sig"])
 
-    return written(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, BASE), "shingle-base", compression="none")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "rep long, sig long")
 
 
 def perhaps_in(rows: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -293,36 +318,28 @@ def components(links: DataFrame) -> DataFrame:
 def sharing_enough(groups: DataFrame, need: DataFrame) -> DataFrame:
     """Without the rows of groups (rep, sig, _size) that no link depends on.
 
-    Partners share at least `need` signatures in an interval. So a class with fewer shared signatures
-    there has no partner, and a class of which fewer than `need` lie in large groups shares another one
-    with each partner and can leave the large ones. What two texts have in common by a passage that many
-    texts hold rarely gives that many signatures. Every round drops only such rows, so any number of rounds is exact.
+    Partners share at least `need` signatures in an interval. So a class with fewer shared signatures there has no
+    partner: it leaves, in rounds, as groups shrink. Then each class leaves its `need` - 1 largest groups (by size, then
+    signature), once: of the groups that two partners share, the smallest is among those of neither, else they would
+    share fewer than `need`. What texts have in common only by a passage that many hold rarely survives this.
     """
-    # A row of `need` for each class: kept with its rows, so that the rounds need no join.
     least = need.groupBy("_r").agg(F.min(F.col("need")[0]).alias("_n0"), F.min(F.col("need")[1]).alias("_n1"))
-    rows = groups.join(least, groups["rep"] == least["_r"]).select("rep", "sig", "_size", F.col("sig").bitwiseAND(1).alias("_odd"), "_n0", "_n1")
+    odd = F.col("sig").bitwiseAND(1) == 1
+    rows = groups.join(least, groups["rep"] == least["_r"]).select("rep", "sig", "_size", odd.alias("_odd"), F.when(odd, F.col("_n1")).otherwise(F.col("_n0")).alias("_need"))
+    own = Window.partitionBy("rep", "_odd")
     for _ in range(PEELS):
-        own = Window.partitionBy("rep", "_odd")
-        rows = rows.withColumn("_all", F.count(F.lit(1)).over(own)).withColumn("_hot", F.count(F.when(F.col("_size") > LARGE_GROUP, 1)).over(own))
-        least_here = F.when(F.col("_odd") == 1, F.col("_n1")).otherwise(F.col("_n0"))
-        rows = rows.where((F.col("_all") >= least_here) & ((F.col("_size") <= LARGE_GROUP) | (F.col("_hot") >= least_here)))
-        rows = rows.withColumn("_size", F.count(F.lit(1)).over(Window.partitionBy("sig"))).where("_size > 1")
-    # Of the groups that two partners share, the smallest (by size, then signature) is among the `need` - 1
-    # largest of neither: else they would share fewer than `need`. So each class leaves those, once.
-    last = F.row_number().over(Window.partitionBy("rep", "_odd").orderBy(F.col("_size").desc(), F.col("sig").desc()))
-    rows = rows.withColumn("_last", last).where(F.col("_last") >= F.when(F.col("_odd") == 1, F.col("_n1")).otherwise(F.col("_n0")))
-    return rows.select("rep", "sig")
+        rows = rows.where("_size > 1").withColumn("_all", F.count(F.lit(1)).over(own)).where("_all >= _need").drop("_all")
+        rows = rows.withColumn("_size", F.count(F.lit(1)).over(Window.partitionBy("sig")))
+    rows = rows.where("_size > 1").withColumn("_last", F.row_number().over(own.orderBy(F.col("_size").desc(), F.col("sig").desc())))
+    return rows.where("_last >= _need").select("rep", "sig")
 
 
 def linked_classes(docs: DataFrame, base: DataFrame, width: int, percent: int) -> DataFrame | None:
     """(node, component) of the classes' representatives that link with another class; None where none does."""
     known = base.where("n_shingles > 0 AND rep IS NOT NULL")
-    first = known.groupBy("digest").agg(F.min("rep").alias("_rep"))
-    classes = known.join(first, (known["digest"] == first["digest"]) & (known["rep"] == first["_rep"]), "left_semi")
-    signed = classes.select("rep", F.explode("sigs").alias("sig"))
     size = F.count(F.lit(1)).over(Window.partitionBy("sig"))
-    groups = written(signed.withColumn("_size", size).where("_size > 1"), "signature-groups")
-    groups = sharing_enough(groups, classes.select(F.col("rep").alias("_r"), "need"))
+    groups = written(signatures(docs, width, percent).withColumn("_size", size).where("_size > 1"), "signature-groups")
+    groups = sharing_enough(groups, known.select(F.col("rep").alias("_r"), "need"))
     pivot = F.min("rep").over(Window.partitionBy("sig"))
     star = groups.withColumn("pivot", pivot).where("pivot < rep").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
     star = written(star, "candidates")
@@ -345,11 +362,12 @@ def linked_components(docs: DataFrame, width: int = 5, percent: int = 80) -> Dat
     """One row a document: doc_id, n_shingles, component_id. width: words a shingle; percent: least Jaccard similarity."""
     base = base_table(docs.select("doc_id", "text"), width, percent)
     label = linked_classes(docs.select("doc_id", "text"), base, width, percent)
-    classes = base.where("n_shingles > 0").groupBy("digest").agg(F.min("rep").alias("rep"))
+    classes = base.where("n_shingles > 0").select("digest", "rep")
     if label is None:
-        classes = classes.select("digest", F.col("rep").alias("component_id"))
+        classes = classes.withColumn("component", F.col("rep"))
     else:
-        classes = classes.join(label, classes["rep"] == label["node"], "left").select("digest", F.coalesce("component", "rep").alias("component_id"))
+        classes = classes.join(label, classes["rep"] == label["node"], "left").select("digest", F.coalesce("component", "rep").alias("component"))
+    classes = classes.groupBy("digest").agg(F.min("component").alias("component_id"))
     classes = written(classes, "shingle-classes")
     members = base.select("digest", "n_shingles", "member").join(classes, "digest", "left")
     return members.select(F.explode("member").alias("doc_id"), "n_shingles", "component_id").select(

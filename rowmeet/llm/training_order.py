@@ -78,7 +78,7 @@ def sequences_of(n_ids: int, stride: int) -> int:
 
 
 ENCODED = "partition int, start long, n long, doc_id array<long>, piece array<int>, n_ids array<int>, body binary"
-RECORDS = "shard int, slot array<long>, doc_id array<long>, piece array<int>, n_ids array<int>, body binary"
+RECORDS = "shard int, slot array<int>, doc_id array<long>, piece array<int>, n_ids array<int>, body binary"
 MANIFEST = "doc_id long, piece int, slot long, shard int, byte_offset long, n_ids int, record_crc32 long"
 
 
@@ -91,7 +91,9 @@ def encoded(docs: DataFrame, stride: int, files: tuple[str, str | None, str | No
     """Sequences in compressed runs of at most RUN, with their place in their task's output; written to the shared folder."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, pack, start = Encoder(*files), zstandard.ZstdCompressor(LEVEL), 0
+        # A run is one frame, and repeats anywhere in it are found.
+        far = zstandard.ZstdCompressionParameters.from_level(LEVEL, enable_ldm=True, window_log=25)
+        encode, pack, start = Encoder(*files), zstandard.ZstdCompressor(compression_params=far), 0
         owner: list = []
         piece: list[int] = []
         length: list[int] = []
@@ -163,7 +165,7 @@ def materialise(docs: DataFrame, path: str, stride: int = STRIDE, key: str = KEY
                 taken = pa.array(order)
                 columns = [batch.column(c)[i].values.take(taken) for c in (3, 4, 5)]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(shards, pa.int32()), _lists(slots, lengths, pa.int64()), *[_lists(c, lengths, c.type) for c in columns],
+                    [pa.array(shards, pa.int32()), _lists(slots % records, lengths, pa.int32()), *[_lists(c, lengths, c.type) for c in columns],
                      pa.array([pack.compress(body[a:b].tobytes()) for a, b in zip(edges[:-1], edges[1:], strict=True)], pa.binary())],
                     names=["shard", "slot", "doc_id", "piece", "n_ids", "body"])
 
@@ -200,7 +202,7 @@ def materialise(docs: DataFrame, path: str, stride: int = STRIDE, key: str = KEY
                     shard, held = own, 0
                     whole, nulls = np.zeros((records, size), np.uint8), np.zeros(records, bool)
                     facts = [np.zeros(records, np.int64) for _ in range(3)]
-                at = batch.column(1)[i].values.to_numpy() - shard * records
+                at = batch.column(1)[i].values.to_numpy()
                 whole[at] = np.frombuffer(unpack.decompress(batch.column(5)[i].as_py()), np.uint8).reshape(-1, size)
                 owners = batch.column(2)[i].values
                 nulls[at] = owners.is_null().to_numpy(zero_copy_only=False)
@@ -211,7 +213,7 @@ def materialise(docs: DataFrame, path: str, stride: int = STRIDE, key: str = KEY
             yield close(shard, whole, facts, held, nulls)
 
     placed = runs.mapInArrow(place, RECORDS).repartition(shuffle_width(spark), "shard").sortWithinPartitions("shard")
-    return written(placed.mapInArrow(store, MANIFEST), "shard-manifest")
+    return written(placed.mapInArrow(store, MANIFEST), "shard-manifest", compression="zstd")
 
 
 def shard_name(shard: int) -> str:

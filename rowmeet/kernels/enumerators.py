@@ -109,7 +109,7 @@ def mine_horizontal(rows: list[Row], min_support: int, prefixes: Iterable[int] |
 def mine_closure_extension(rows: list[Row], min_support: int, prefixes: Iterable[int] | None = None) -> list[Found]:
     """Closed frequent sets, each once and without a repository: extend, close, keep if nothing below the extension item changed.
 
-    prefixes: only what starts with extension items among these.
+    prefixes: only sets whose lowest code is among these.
     """
     cover, weigh = vertical(rows), Weigher([w for _, w in rows])
     items = sorted(c for c in cover if weigh(cover[c]) >= min_support)
@@ -124,8 +124,8 @@ def mine_closure_extension(rows: list[Row], min_support: int, prefixes: Iterable
         own, rows_of, core = stack.pop()
         inside = set(own)
         for i in items:
-            if i <= core or i in inside or (core < 0 and wanted is not None and i not in wanted):
-                continue
+            if i <= core or i in inside or (core < 0 and wanted is not None and min(i, *own[:1] or (i,)) not in wanted):
+                continue  # what grows from here keeps its lowest code
             rows_new = rows_of & cover[i]
             if weigh(rows_new) < min_support:
                 continue

@@ -86,7 +86,7 @@ def kernel_of(method: str, options: dict) -> Kernel:
     if method == "flat":
         return lambda rows, m, s, own, seeds: flat.mine(prefix_tree.ordered(rows), s)
     if method == "closure_ext":
-        return lambda rows, m, s, own, seeds: enumerators.mine_closure_extension(rows, s) if own is None else [x for x in enumerators.mine_closure_extension(rows, s) if x[0][0] in own]
+        return lambda rows, m, s, own, seeds: enumerators.mine_closure_extension(rows, s, prefixes=own)
     if method == "vertical":
         return lambda rows, m, s, own, seeds: enumerators.mine_vertical(rows, s, perfect_extensions=options.get("perfect_extensions", False), prefixes=own)
     if method == "horizontal":

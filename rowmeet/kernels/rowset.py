@@ -66,22 +66,37 @@ def _as_int(words: np.ndarray) -> int:
 
 
 class TableKernel:
-    """Intersects by indexing the suffix-count matrix with the items at hand."""
+    """Intersects by indexing the suffix-count matrix with the items at hand.
+
+    Wide item sets go through NumPy; narrow ones, where its calls would cost more than the work, through plain rows
+    of the matrix, as far as these fit.
+    """
+
+    NARROW = 40
+    MOST_CELLS = 4_000_000
 
     def __init__(self, rows: list[Row], n_items: int) -> None:
         self.matrix = suffix_matrix(rows, n_items)
+        self.plain = self.matrix.tolist() if self.matrix.size <= self.MOST_CELLS else None
 
-    def start(self, row: int) -> np.ndarray:
-        return np.flatnonzero(self.matrix[row])
+    def start(self, row: int) -> np.ndarray | list[int]:
+        return self._kept(np.flatnonzero(self.matrix[row]))
 
-    def meet(self, items: np.ndarray, row: int, need: int) -> tuple[np.ndarray, bool]:
+    def _kept(self, items: np.ndarray) -> np.ndarray | list[int]:
+        return items.tolist() if self.plain is not None and len(items) <= self.NARROW else items
+
+    def meet(self, items: np.ndarray | list[int], row: int, need: int) -> tuple[np.ndarray | list[int], bool]:
         """(items also in the row that can still reach the support, whether the row has all items)."""
+        if isinstance(items, list):
+            left = self.plain[row]
+            there = [i for i in items if left[i]]
+            return (there if need <= 1 else [i for i in there if left[i] >= need]), len(there) == len(items)
         left = self.matrix[row, items]
         there = left > 0
-        return items[there & (left >= need)], bool(there.all())
+        return self._kept(items[there & (left >= need)]), bool(there.all())
 
-    def codes(self, items: np.ndarray) -> np.ndarray:
-        return items
+    def codes(self, items: np.ndarray | list[int]) -> np.ndarray:
+        return np.array(items, np.int64)
 
 
 class ListKernel:
@@ -146,10 +161,12 @@ def mine(rows: Iterable[Row], n_items: int, min_support: int, *, kernel: str = "
         items, _ = engine.meet(engine.start(first), first, min_support if eliminate else 0)
         if not len(items):
             continue
-        # (items, rows used, their weight, next row, whether to report the items when popped)
-        stack = [(items, 1 << first, weight[first], first + 1, True)]
+        # (items, rows used, their weight, next row, rows that have any of the items, whether to report the items when popped)
+        stack = [(items, 1 << first, weight[first], first + 1, None, True)]
         while stack:
-            items, used, heavy, row, fresh = stack.pop()
+            items, used, heavy, row, touched, fresh = stack.pop()
+            if touched is None:
+                touched = _as_int(np.bitwise_or.reduce(bits[engine.codes(items)], axis=0))
             if fresh and heavy >= min_support:
                 codes = engine.codes(items)
                 whole = _as_int(np.bitwise_and.reduce(bits[codes], axis=0)) & ~used
@@ -160,16 +177,18 @@ def mine(rows: Iterable[Row], n_items: int, min_support: int, *, kernel: str = "
                         found.append((tuple(sorted(key)), heavy))
                         if known is not None:
                             known.add(key)
-            while row < n and heavy + later[row] >= min_support:
+            while ahead := touched >> row:
+                row += (ahead & -ahead).bit_length() - 1  # rows without any of the items have nothing to give
+                if heavy + later[row] < min_support:
+                    break
                 met, whole_row = engine.meet(items, row, (min_support - heavy) if eliminate else 0)
                 done += 1
                 if len(met):
-                    if whole_row and perfect_extensions:
-                        # Every set of the exclude side lies within this row: only the include side is left.
-                        stack.append((met, used | 1 << row, heavy + weight[row], row + 1, True))
-                        break
-                    stack.append((items, used, heavy, row + 1, False))
-                    stack.append((met, used | 1 << row, heavy + weight[row], row + 1, True))
+                    if not (whole_row and perfect_extensions):
+                        stack.append((items, used, heavy, row + 1, touched, False))
+                    # Where the row has all items, every set of the exclude side lies within it: only the include side is left.
+                    same = touched if len(met) == len(items) else None
+                    stack.append((met, used | 1 << row, heavy + weight[row], row + 1, same, True))
                     break
                 if whole_row and perfect_extensions:
                     break

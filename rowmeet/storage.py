@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -22,9 +24,10 @@ def shared_dir(spark: SparkSession) -> str:
         return context.get()
     if not spark.sparkContext.master.startswith("local"):
         raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-    named = "file://" + tempfile.mkdtemp(prefix="rowmeet-")
-    spark.sparkContext.setCheckpointDir(named)
-    return named
+    folder = tempfile.mkdtemp(prefix="rowmeet-")
+    atexit.register(shutil.rmtree, folder, ignore_errors=True)
+    spark.sparkContext.setCheckpointDir(f"file://{folder}")
+    return f"file://{folder}"
 
 
 def shared_path(spark: SparkSession, name: str) -> str:
@@ -40,3 +43,10 @@ def written(df: DataFrame, name: str, **options: str) -> DataFrame:
     path = shared_path(df.sparkSession, name)
     df.write.options(**options).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete all that was written here. Results that are still to be read from it are lost, so call it when a job's output is stored."""
+    jvm = spark._jvm
+    folder = jvm.org.apache.hadoop.fs.Path(f"{shared_dir(spark).rstrip('/')}/rowmeet")
+    folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)

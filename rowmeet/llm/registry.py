@@ -30,5 +30,6 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op1_tool_call_linking": tool_calls.OP1_SQL,
         "op3_exact_dedup": exact_dedup.OP3_SQL,
+        "op8_ngram_jaccard_join": ngram_join.OP8_SQL,
         "op9_mix_sources": mixing.OP9_SQL,
     }

@@ -146,6 +146,14 @@ def test_packing_of_odd_documents(odd):
     assert len(long) > 20 and all(n == 2048 for _, _, n in long[1:]) and [s for _, s, _ in long] == list(np.cumsum([0, *[n for _, _, n in long[:-1]]]))
 
 
+def test_packing_query_by_brute_force(spark, small):
+    texts = [tuple(r) for r in spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text").collect()]
+    rows = packing.op2_best_fit_packing(spark, small).collect()
+    check_packing(rows, texts, 2048)
+    total = sum(r.length for r in rows)
+    assert len({r.sequence_id for r in rows}) <= -(-total // 2048) + 2
+
+
 @settings(max_examples=200, deadline=None)
 @given(st.text())
 def test_both_encoders_agree(text):
@@ -242,6 +250,92 @@ def test_pseudonyms_are_permutations(spark):
     assert new.distinct().count() == 36525 and new.where("n LIKE '20__-__-__'").count() == 36525
 
 
+def pseudonym_by_force(value, key):
+    """What pseudonyms.pseudonym does, digit by digit."""
+
+    def noise(kind, r, other):
+        return hashlib.sha256(f"{key}|{kind}|{r}|{other}".encode()).hexdigest()
+
+    def shift(half, hexes):
+        out = []
+        for i, c in enumerate(half):
+            k = int(hexes[2 * (i % 32) : 2 * (i % 32) + 2], 16)
+            for first, n in (("0", 10), ("a", 26), ("A", 26)):
+                if ord(first) <= ord(c) < ord(first) + n:
+                    c = chr((ord(c) - ord(first) + k) % n + ord(first))
+                    break
+            out.append(c)
+        return "".join(out)
+
+    def text(v, kind):
+        if len(v) < 2:
+            return shift(v, noise(kind, 0, ""))
+        left, right = v[: len(v) // 2], v[len(v) // 2 :]
+        for r in range(1, 7):
+            left, right = right, shift(left, noise(kind, r, right))
+        return left + right
+
+    def grid(v, a, b, kind):
+        left, right = divmod(v, b)
+        for r in range(1, 7):
+            if r % 2:
+                left = (left + int(noise(kind, r, right)[:12], 16)) % a
+            else:
+                right = (right + int(noise(kind, r, left)[:12], 16)) % b
+        return left * b + right
+
+    def laid(digits, shape):
+        it = iter(digits)
+        return "".join(next(it) if c.isdigit() else c for c in shape)
+
+    digits = re.sub(r"[^0-9]", "", value)
+    if "@" in value:
+        head, _, rest = value.partition("@")
+        return text(head, "email") + "@" + rest
+    if value.startswith("+"):
+        head = re.match(r"\+\d+", value)[0]
+        rest = value[len(head) :]
+        return head + laid(text(re.sub(r"\D", "", rest), "phone"), rest)
+    if re.fullmatch(r"\d{1,3}(\.\d{1,3}){3}", value):
+        parts = [int(x) for x in value.split(".")]
+        if max(parts) > 255:
+            return value
+        new = grid(int.from_bytes(bytes(parts)), 1 << 16, 1 << 16, "ip")
+        return ".".join(map(str, new.to_bytes(4)))
+    if re.fullmatch(r"\d{4}[-/]\d{2}[-/]\d{2}|\d{2}\.\d{2}\.\d{4}", value):
+        import datetime
+
+        form = "%d.%m.%Y" if value[2] == "." else value[4].join(("%Y", "%m", "%d"))
+        try:
+            day = datetime.datetime.strptime(value, form).date()
+        except ValueError:
+            return value
+        first = datetime.date(day.year // 100 * 100, 1, 1)
+        days = (datetime.date(first.year + 100, 1, 1) - first).days
+        return (first + datetime.timedelta(grid((day - first).days, *pseudonyms.GRID[days], "date"))).strftime(form)
+    if re.fullmatch(r"\d{3}-\d{2}-\d{4}", value):
+        return value if re.search(r"^(000|666|9)|-00-|-0000$", value) else laid(text(digits, "ssn"), value)
+    if 13 <= len(digits) <= 19 and luhn(digits):
+        new = text(digits[:-1], "card")
+        return laid(next(new + c for c in "0123456789" if luhn(new + c)), value)
+    return value
+
+
+def test_pseudonym_query_by_brute_force(spark, small):
+    rows = pseudonyms.op5_pii_pseudonyms(spark, small).collect()
+    texts = {r.doc_id: r.text for r in spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text").collect()}
+    changed = 0
+    for r in rows:
+        want = re.sub(pseudonyms.ANY, lambda m: pseudonym_by_force(m[0], pseudonyms.KEY), texts[r.doc_id], flags=re.ASCII)
+        assert r.text == want
+        changed += want != texts[r.doc_id]
+    assert len(rows) == len(texts) and changed > 40
+    for t in PII:
+        if t:
+            one = pseudonyms.pseudonymise(spark.createDataFrame([(1, t)], "doc_id long, text string"), "k").first().text
+            assert one == re.sub(pseudonyms.ANY, lambda m: pseudonym_by_force(m[0], "k"), t, flags=re.ASCII)
+
+
 # --- 6: media
 
 @settings(max_examples=60, deadline=None)

@@ -14,8 +14,8 @@ Scale: one aggregation over (doc_id, lang), one filtered scan for the sample, th
 the texts with no shuffle. What goes to the executors is languages x dict_bytes.
 
 Defined results: null text, empty text and text without letters are `und` with score 0 and
-rejected; rows with a null doc_id or lang never teach; ties between languages go to the smaller
-name; with no labelled row every text is `und`; repeated rows are predicted alike; other columns
+rejected; rows with a null doc_id or lang never teach; ties between languages go to the one with
+more labelled rows, then to the smaller name; with no labelled row every text is `und`; repeated rows are predicted alike; other columns
 are not read.
 """
 
@@ -53,7 +53,7 @@ def fold(text: str | None) -> bytes:
 
 
 def fit(docs: DataFrame, per_lang: int = PER_LANG, dict_bytes: int = DICT_BYTES) -> dict[str, bytes]:
-    """Language -> dictionary content, from rows that aren't held out and have a language."""
+    """Language -> dictionary content, from rows that aren't held out and have a language; the most frequent language first."""
     teach = docs.where(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     counts = {r["lang"]: r["n"] for r in teach.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     if not counts:
@@ -69,14 +69,14 @@ def fit(docs: DataFrame, per_lang: int = PER_LANG, dict_bytes: int = DICT_BYTES)
             taken[r["lang"]].append(folded)
             size[r["lang"]] += len(folded) + 1
     # The content nearest to the text is the cheapest to refer to, so order is kept and the end is cut.
-    return {lang: b" ".join(parts)[:dict_bytes] for lang, parts in sorted(taken.items())}
+    return {lang: b" ".join(taken[lang])[:dict_bytes] for lang in sorted(taken, key=lambda x: (-counts[x], x))}
 
 
 class Classifier:
     """Compresses with every language's dictionary; small chunks keep the dictionary, not the text itself, in charge."""
 
     def __init__(self, content: dict[str, bytes], margin: float = MARGIN, chunk: int = CHUNK) -> None:
-        self.languages = sorted(content)
+        self.languages = list(content)
         self.margin, self.chunk = margin, chunk
         settings = zstandard.ZstdCompressionParameters(
             strategy=zstandard.STRATEGY_GREEDY, min_match=3, search_log=5, window_log=18, hash_log=16, chain_log=16, write_content_size=0)
@@ -91,8 +91,8 @@ class Classifier:
         if not folded or not self.coders:
             return UNKNOWN, 0.0, 0.0, True
         chunks = [folded[i : i + self.chunk] for i in range(0, len(folded), self.chunk)]
-        sizes = sorted((sum(len(coder.compress(c)) for c in chunks), lang) for coder, lang in zip(self.coders, self.languages, strict=True))
-        best, lang = sizes[0]
+        sizes = sorted((sum(len(coder.compress(c)) for c in chunks), rank) for rank, coder in enumerate(self.coders))
+        best, lang = sizes[0][0], self.languages[sizes[0][1]]
         second = sizes[1][0] if len(sizes) > 1 else len(folded) + 16 * len(chunks)
         margin = max(0.0, (second - best) / max(second, 1))
         return lang, min(1.0, 0.5 + 2.5 * margin), margin, margin < self.margin

@@ -5,7 +5,7 @@ deadline of a proportionate-progress schedule. In every slot the released block
 deadline runs. With weights that sum to 1 every block keeps its window, so at every slot each
 source is within less than one block of its target share.
 
-Weights become whole numbers k out of `period` (largest remainder, at least 1 each), so the
+Weights become whole numbers k out of `period` (at least twice the sources; largest remainder, at least 1 each), so the
 schedule repeats after `period` slots: it is worked out for one period, by an SQL aggregate over the slots,
 and applied to all. A block's slot is then arithmetic: (j-1) div k periods, and the place
 of block (j-1) mod k in the period. When a source has no block left its slots stay free and are
@@ -32,7 +32,7 @@ from rowmeet.llm.common import group_sizes, numbered, shuffle_width, written
 
 PERIOD = 1000
 BLOCK = 16
-MOST_SOURCES = 100
+MOST_SOURCES = 2000
 #: Default weights are proportional to this power of a source's rows: large sources weigh less than in proportion.
 POWER = 0.5
 
@@ -88,6 +88,7 @@ def mixed(rows: DataFrame, sizes: dict, order: Column, weights: dict | None = No
     rows: a written table with a column `source`; order: a hash that fixes the order within a source.
     """
     spark = rows.sparkSession
+    period = max(period, 2 * len(sizes))
     given = shares(sizes, weights, period)
     if not given:
         return rows.select("*", *[F.lit(0).cast("long").alias(c) for c in ("block", "slot", "position")])

@@ -38,7 +38,7 @@ STRIDE = 256
 END_ID = 0
 MOST_RECORDS = 1 << 17
 LEAST_RECORDS = 4096
-RUN = 65_536
+RUN = 131_072
 LEVEL = 9
 KEY = "rowmeet-training-order"
 _U = np.uint64
@@ -92,7 +92,7 @@ def encoded(docs: DataFrame, stride: int, files: tuple[str, str | None, str | No
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         # A run is one frame, and repeats anywhere in it are found.
-        far = zstandard.ZstdCompressionParameters.from_level(LEVEL, enable_ldm=True, window_log=25)
+        far = zstandard.ZstdCompressionParameters.from_level(LEVEL, enable_ldm=True, window_log=27)
         encode, pack, start = Encoder(*files), zstandard.ZstdCompressor(compression_params=far), 0
         owner: list = []
         piece: list[int] = []
@@ -147,7 +147,7 @@ def materialise(docs: DataFrame, path: str, stride: int = STRIDE, key: str = KEY
     offsets, total = {}, 0
     for partition in sorted(counts):
         offsets[partition], total = total, total + counts[partition]
-    records = records or min(MOST_RECORDS, max(LEAST_RECORDS, -(-total // (2 * shuffle_width(spark)))))
+    records = records or min(MOST_RECORDS, max(LEAST_RECORDS, -(-total // shuffle_width(spark))))
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         permute, pack, unpack = Permutation(max(1, total), key), zstandard.ZstdCompressor(LEVEL), zstandard.ZstdDecompressor()

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from rowmeet.model import TransactionDB
 from rowmeet.operators import prepare
-from rowmeet.operators.miners import Coded, decode, default_groups, run_split, with_measures
+from rowmeet.operators.miners import Coded, decode, run_split, with_measures
 from rowmeet.operators.notions import closed_filter
 from rowmeet.storage import written
 
@@ -63,19 +63,19 @@ def mine_flat(db: TransactionDB, min_support: float, kernel: bool = False) -> Da
 def mine_closure_ext(db: TransactionDB, min_support: float, groups: int | None = None) -> DataFrame:
     """Closed sets by closure extension, each once and without a repository."""
     coded = Coded(db, min_support)
-    return decode(run_split(coded, "closure_ext", "prefix_class", groups or default_groups(db), {}), coded)
+    return decode(run_split(coded, "closure_ext", "prefix_class", coded.groups(groups), {}), coded)
 
 
 def mine_vertical(db: TransactionDB, min_support: float, perfect_extensions: bool = False, groups: int | None = None) -> DataFrame:
     """All frequent sets, depth first on covers."""
     coded = Coded(db, min_support, fold=False)
-    return decode(run_split(coded, "vertical", "prefix_class", groups or default_groups(db), {"perfect_extensions": perfect_extensions}), coded)
+    return decode(run_split(coded, "vertical", "prefix_class", coded.groups(groups), {"perfect_extensions": perfect_extensions}), coded)
 
 
 def mine_horizontal(db: TransactionDB, min_support: float, groups: int | None = None) -> DataFrame:
     """All frequent sets, depth first on conditional row lists."""
     coded = Coded(db, min_support, fold=False)
-    return decode(run_split(coded, "horizontal", "prefix_class", groups or default_groups(db), {}), coded)
+    return decode(run_split(coded, "horizontal", "prefix_class", coded.groups(groups), {}), coded)
 
 
 def _closed_of(found: DataFrame, n: int) -> DataFrame:
@@ -85,13 +85,13 @@ def _closed_of(found: DataFrame, n: int) -> DataFrame:
 def mine_vertical_closed(db: TransactionDB, min_support: float) -> DataFrame:
     """Vertical enumeration over item classes, then the closed filter; a class stands for all its items."""
     coded = Coded(db, min_support)
-    found = written(run_split(coded, "vertical", "prefix_class", default_groups(db), {"perfect_extensions": False}), "frequent-sets")
+    found = written(run_split(coded, "vertical", "prefix_class", coded.groups(None), {"perfect_extensions": False}), "frequent-sets")
     return decode(closed_filter(found), coded)
 
 
 def mine_horizontal_closed(db: TransactionDB, min_support: float) -> DataFrame:
     coded = Coded(db, min_support)
-    found = written(run_split(coded, "horizontal", "prefix_class", default_groups(db), {}), "frequent-sets")
+    found = written(run_split(coded, "horizontal", "prefix_class", coded.groups(None), {}), "frequent-sets")
     return decode(closed_filter(found), coded)
 
 

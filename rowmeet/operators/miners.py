@@ -21,10 +21,12 @@ from pyspark.sql import functions as F
 from rowmeet.kernels import enumerators, flat, prefix_tree, rowset
 from rowmeet.model import TransactionDB
 from rowmeet.operators import prepare
-from rowmeet.plans.planner import FEW_ROWS, MOST_CELLS, choose
+from rowmeet.plans.planner import FEW_ROWS, MOST_CELLS, MinePlan, plan
 from rowmeet.storage import written
 
 FOUND = "items array<int>, support long"
+#: Cells of the coded database for which there should be a group.
+GROUP_CELLS = 5_000_000
 
 
 class Coded:
@@ -55,9 +57,17 @@ class Coded:
         self.rows = written(prepare.fold_rows(prepare.horizontal(kept, codes)), "coded-rows")
         self.n_codes = codes.count()
 
+        sizes = self.rows.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.size("items").cast("long")), F.lit(0)).alias("cells")).first()
+        self.n_rows, self.cells = sizes["n"], sizes["cells"]
+
     def fits(self) -> bool:
         """Whether one task may hold all coded rows."""
-        return self.rows.select(F.sum(F.size("items").cast("long"))).first()[0] is None or self.rows.count() * max(1, self.n_codes) <= MOST_CELLS
+        return self.n_rows * max(1, self.n_codes) <= MOST_CELLS
+
+    def groups(self, asked: int | None) -> int:
+        """Groups to deal to: as asked, else a few for every core, and more as the database grows, up to one for each code."""
+        width = 2 * int(self.rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        return asked or max(width, min(self.n_codes, -(-self.cells // GROUP_CELLS)))
 
 
 def as_rows(table: pa.Table) -> tuple[list[tuple[tuple[int, ...], int]], list[int]]:
@@ -182,7 +192,7 @@ def mine_cumulative(db: TransactionDB, min_support: float, *, item_order: str =
                     merge: str = "in_place", split: str = "prefix_class", groups: int | None = None, include_empty: bool = False, fold: bool | None = None) -> DataFrame:
     """Closed frequent sets by cumulative intersection in a prefix tree."""
     coded = Coded(db, min_support, item_order, fold)
-    groups = groups or default_groups(db)
+    groups = coded.groups(groups)
     if split == "partition_merge":
         found = run_partition_merge(coded, groups, eliminate_items)
     else:
@@ -198,7 +208,7 @@ def mine_rowset(db: TransactionDB, min_support: float, *, kernel: str = "table",
         split = "none"
     coded = Coded(db, min_support, "asc_freq", fold)
     options = {"kernel": kernel, "containment": containment, "perfect_extensions": perfect_extensions, "eliminate": eliminate_items}
-    sets = decode(run_split(coded, "rowset", split, groups or default_groups(db), options), coded)
+    sets = decode(run_split(coded, "rowset", split, coded.groups(groups), options), coded)
     return with_empty_set(sets, coded) if include_empty else sets
 
 
@@ -207,8 +217,10 @@ def mine_rowset_original(db: TransactionDB, min_support: float) -> DataFrame:
     return mine_rowset(db, min_support, kernel="list", containment="repository", eliminate_items=False)
 
 
-def default_groups(db: TransactionDB) -> int:
-    return 2 * int(db.cells.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+def plan_for(db: TransactionDB, min_support: float, algorithm: str = "auto") -> MinePlan:
+    """What mine would do, from the counts of rows and of frequent items."""
+    s = db.threshold(min_support)
+    return plan(db.n(), prepare.item_frequency(db).where(F.col("freq") >= s).count(), s, algorithm)
 
 
 def mine(db: TransactionDB, min_support: float, target: str = "closed", algorithm: str = "auto", must_contain: list[str] | None = None, **options: object) -> DataFrame:
@@ -223,7 +235,7 @@ def mine(db: TransactionDB, min_support: float, target: str = "closed", algorith
         s = db.threshold(min_support)
         db, min_support = TransactionDB(db.cells.join(wanted, "tid", "left_semi")), s
     if algorithm == "auto":
-        algorithm = choose(db.n(), prepare.item_base(db).count())
+        algorithm = plan_for(db, min_support).method
     methods = {
         "cumulative": mine_cumulative, "rowset_table": mine_rowset, "rowset_list": lambda d, s, **o: mine_rowset(d, s, kernel="list", **o), "rowset_original": mine_rowset_original,
         "flat": baselines.mine_flat, "closure_ext": baselines.mine_closure_ext, "fpgrowth": baselines.mine_fpgrowth_closed,

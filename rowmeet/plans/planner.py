@@ -1,37 +1,39 @@
-"""How a database is mined: thresholds, folding, split and kernel, as one record made before any Spark plan."""
+"""How a database is mined: method, split and number of groups, as one record made before any Spark plan."""
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
-#: Rows up to which item covers are folded and matrices are dense.
+#: Rows up to which item covers are folded and row-set methods are considered.
 FEW_ROWS = 4096
-#: Cells (rows x item classes) up to which every task may hold the whole coded database.
+#: Cells (rows x item classes) up to which a task may hold the whole coded database.
 MOST_CELLS = 64_000_000
 
+#: Splits of each method, the default first.
+SPLITS = {
+    "cumulative": ("prefix_class", "partition_merge", "none"), "rowset_table": ("first_row", "none"), "rowset_list": ("first_row", "none"), "rowset_original": ("none",),
+    "flat": ("none",), "closure_ext": ("prefix_class",), "vertical": ("prefix_class",), "horizontal": ("prefix_class",), "levelwise": ("none",), "fpgrowth": ("none",),
+}
+
 
 @dataclass(frozen=True)
 class MinePlan:
     method: str
     min_support: int
     split: str
-    groups: int
-    fold: bool = True
-    item_order: str = "asc_freq"
-    row_order: str = "asc_size"
-    options: dict = field(default_factory=dict)
+    n_rows: int
+    n_items: int
+    fold_items: bool
 
 
-def choose(n_rows: int, n_items: int, rows_fit: bool = True) -> str:
-    """The method for a shape: few rows and many items are for intersection, the opposite for enumeration."""
-    if n_rows > n_items and n_rows > FEW_ROWS:
-        return "closure_ext"
-    return "rowset_table" if n_rows <= 64 and n_items * n_rows <= 200_000 and not rows_fit else "cumulative"
+def choose(n_rows: int, n_items: int) -> str:
+    """The method for a shape: intersection for few rows and many items, enumeration for the opposite."""
+    return "closure_ext" if n_rows > FEW_ROWS and n_rows > n_items else "cumulative"
 
 
-SPLITS = {
-    "cumulative": ("prefix_class", "partition_merge", "none"),
-    "rowset": ("first_row", "none"),
-    "flat": ("none",),
-    "dfs": ("prefix_class", "none"),
-}
+def plan(n_rows: int, n_items: int, min_support: int, algorithm: str = "auto") -> MinePlan:
+    """The plan for a database of n_rows rows and n_items frequent items."""
+    method = choose(n_rows, n_items) if algorithm == "auto" else algorithm
+    if method not in SPLITS:
+        raise ValueError(f"no method {method}; there are {', '.join(SPLITS)}")
+    return MinePlan(method, min_support, SPLITS[method][0], n_rows, n_items, n_rows <= FEW_ROWS)

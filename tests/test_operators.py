@@ -9,7 +9,7 @@ from rowmeet.functions import sqlfuncs
 from rowmeet.kernels import enumerators as en
 from rowmeet.model import TransactionDB
 from rowmeet.operators import baselines, miners, notions, prepare, results
-from rowmeet.plans import workloads
+from rowmeet.plans import planner, workloads
 from rowmeet.sources import transactions
 from rowmeet.streaming import repository
 
@@ -40,6 +40,13 @@ def test_splits_and_targets(eight):
     assert found(miners.mine(eight, 2, algorithm="cumulative", must_contain=["a"])) == {k: n for k, n in WANT.items() if "a" in k}
 
 
+def test_plans(spark, eight):
+    assert miners.plan_for(eight, 2).method == "cumulative" and planner.plan(1_000_000, 25, 60).method == "closure_ext"
+    assert planner.plan(64, 10_000, 3, "rowset_table").split == "first_row"
+    with pytest.raises(ValueError):
+        planner.plan(1, 1, 1, "nothing")
+
+
 def test_thresholds(eight):
     assert found(miners.mine(eight, 0.25, algorithm="cumulative")) == WANT
     assert found(miners.mine(eight, 9, algorithm="cumulative")) == {}

@@ -40,6 +40,7 @@ MOST_RECORDS = 1 << 17
 LEAST_RECORDS = 4096
 RUN = 131_072
 LEVEL = 9
+SAMPLE = 1 << 20
 KEY = "rowmeet-training-order"
 _U = np.uint64
 
@@ -133,6 +134,19 @@ def encoded(docs: DataFrame, stride: int, files: tuple[str, str | None, str | No
     return written(texts.mapInArrow(run, ENCODED), "encoded", compression="none")
 
 
+def common_ids(runs: DataFrame) -> bytes:
+    """The first SAMPLE bytes of one run: what records are compressed against on their way, so that any choice is right."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for body in batch.column(0):
+                head = zstandard.ZstdDecompressor().decompressobj().decompress(body.as_py())[:SAMPLE]
+                yield pa.RecordBatch.from_pydict({"head": pa.array([head], pa.binary())})
+
+    found = runs.select("body").limit(1).mapInArrow(run, "head binary").collect()
+    return bytes(found[0]["head"]) if found else b"\0" * 16
+
+
 def materialise(docs: DataFrame, path: str, stride: int = STRIDE, key: str = KEY, files: tuple[str, str | None, str | None] | None = None, records: int | None = None) -> DataFrame:
     """Write shards below path (a folder that all executors reach); returns the manifest, one row a sequence.
 
@@ -149,8 +163,14 @@ def materialise(docs: DataFrame, path: str, stride: int = STRIDE, key: str = KEY
         offsets[partition], total = total, total + counts[partition]
     records = records or min(MOST_RECORDS, max(LEAST_RECORDS, -(-total // shuffle_width(spark))))
 
+    sample = common_ids(runs)
+
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        permute, pack, unpack = Permutation(max(1, total), key), zstandard.ZstdCompressor(LEVEL), zstandard.ZstdDecompressor()
+        permute, unpack = Permutation(max(1, total), key), zstandard.ZstdDecompressor()
+        known = zstandard.ZstdCompressionDict(sample, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+        settings = zstandard.ZstdCompressionParameters.from_level(LEVEL, dict_size=len(sample), window_log=22)
+        known.precompute_compress(compression_params=settings)
+        pack = zstandard.ZstdCompressor(dict_data=known, compression_params=settings)
         for batch in batches:
             for i in range(batch.num_rows):
                 partition, start, n = (batch.column(c)[i].as_py() for c in range(3))
@@ -174,7 +194,7 @@ def materialise(docs: DataFrame, path: str, stride: int = STRIDE, key: str = KEY
 
         system, folder = fs.FileSystem.from_uri(path)
         system.create_dir(folder, recursive=True)
-        unpack = zstandard.ZstdDecompressor()
+        unpack = zstandard.ZstdDecompressor(dict_data=zstandard.ZstdCompressionDict(sample, dict_type=zstandard.DICT_TYPE_RAWCONTENT))
         attempt = TaskContext.get().taskAttemptId()
 
         def close(shard: int, whole: np.ndarray, facts: list[np.ndarray], held: int, nulls: np.ndarray) -> pa.RecordBatch:

@@ -134,8 +134,8 @@ def encoded(docs: DataFrame, stride: int, files: tuple[str, str | None, str | No
     return written(texts.mapInArrow(run, ENCODED), "encoded", compression="none")
 
 
-def common_ids(runs: DataFrame) -> bytes:
-    """The first SAMPLE bytes of one run: what records are compressed against on their way, so that any choice is right."""
+def common_ids(runs: DataFrame, partition: int) -> bytes:
+    """The first SAMPLE bytes of a partition's first run: what records are compressed against on their way, so that any choice is right."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -143,7 +143,7 @@ def common_ids(runs: DataFrame) -> bytes:
                 head = zstandard.ZstdDecompressor().decompressobj().decompress(body.as_py())[:SAMPLE]
                 yield pa.RecordBatch.from_pydict({"head": pa.array([head], pa.binary())})
 
-    found = runs.select("body").limit(1).mapInArrow(run, "head binary").collect()
+    found = runs.where((F.col("partition") == partition) & (F.col("start") == 0)).select("body").mapInArrow(run, "head binary").collect()
     return bytes(found[0]["head"]) if found else b"\0" * 16
 
 
@@ -163,7 +163,7 @@ def materialise(docs: DataFrame, path: str, stride: int = STRIDE, key: str = KEY
         offsets[partition], total = total, total + counts[partition]
     records = records or min(MOST_RECORDS, max(LEAST_RECORDS, -(-total // shuffle_width(spark))))
 
-    sample = common_ids(runs)
+    sample = common_ids(runs, min(counts, default=0))
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         permute, unpack = Permutation(max(1, total), key), zstandard.ZstdDecompressor()

@@ -1,9 +1,12 @@
 """License scans: sparse TF-IDF cosine of lines to templates, then inheritance from the nearest ancestor directory.
 
-Files are rows (doc_id, path, text). Every line of a file that holds a word of the templates is a candidate
-header; runs of up to `SPAN` such lines count as well, so statements may be broken. Candidates and
+Files are rows (doc_id, path, text). Every line of a file that holds a cue is a candidate
+header, and so is every sentence of such a line; runs of up to `SPAN` lines (or sentences) around it count as well, so statements may be
+broken or stand in prose. Cues are words of the templates, chosen so that no text without one reaches the threshold. Candidates and
 templates are sparse TF-IDF vectors over the templates' words (other words count in a candidate's length
-with the weight of a word never seen in the corpus); the best cosine of at least `threshold` is the file's own licence. Document
+with the weight of a word never seen in the corpus); the best cosine of at least `threshold` is the file's own licence,
+where the candidate has the parts of the licence's name, version included, that the template has (and all of a template of up to `WHOLE` words). Templates are fixed statements, identifiers,
+short and long names of common licences; an expression of several licences has no template of its own. Document
 frequencies are counted over all lines-bearing files of the corpus, not over a sample.
 
 Licence files (LICENSE, LICENCE, COPYING, with any ending) give their directory a licence, and so
@@ -34,7 +37,7 @@ from pyspark.sql import functions as F
 from rowmeet.llm.common import written
 
 #: Short statements and first lines of well-known licences.
-TEMPLATES = {
+STATEMENTS = {
     "Apache-2.0": ["Licensed under the Apache License, Version 2.0", "Apache License Version 2.0, January 2004 http://www.apache.org/licenses/"],
     "BSD-3-Clause": ["Redistribution and use in source and binary forms, with or without modification, are permitted", "Licensed under the BSD 3-Clause License"],
     "CC-BY-4.0": ["This work is licensed under a Creative Commons Attribution 4.0 International License"],
@@ -43,8 +46,51 @@ TEMPLATES = {
     "MIT": ["Released under the MIT License", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software", "The MIT License (MIT)"],
     "MPL-2.0": ["This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0", "Mozilla Public License Version 2.0"],
 }
+#: Licences by their identifiers, with the long names that statements use.
+LONG_NAMES = {
+    "0BSD": ["BSD Zero Clause License"], "AFL-3.0": ["Academic Free License, version 3.0"], "Apache-1.1": ["Apache License, Version 1.1"], "Apache-2.0": ["Apache License, Version 2.0"],
+    "Artistic-2.0": ["Artistic License 2.0"], "BSD-2-Clause": ["BSD 2-Clause License"], "BSD-3-Clause": ["BSD 3-Clause License"], "BSD-4-Clause": ["BSD 4-Clause License"],
+    "BSL-1.0": ["Boost Software License, Version 1.0"], "CC0-1.0": ["Creative Commons Zero 1.0 Universal", "CC0 1.0 Universal Public Domain Dedication"], "CDDL-1.0": ["Common Development and Distribution License, version 1.0"],
+    "EPL-1.0": ["Eclipse Public License, version 1.0"], "EPL-2.0": ["Eclipse Public License, version 2.0"], "EUPL-1.2": ["European Union Public Licence, version 1.2"],
+    "ISC": ["ISC License"], "MIT": ["MIT License"], "MPL-1.1": ["Mozilla Public License, version 1.1"], "MPL-2.0": ["Mozilla Public License, version 2.0"],
+    "ODbL-1.0": ["Open Database License, version 1.0"], "OFL-1.1": ["SIL Open Font License, Version 1.1"], "PSF-2.0": ["Python Software Foundation License, version 2.0"],
+    "Unlicense": ["Unlicense"], "WTFPL": ["Do What The Fuck You Want To Public License"], "Zlib": ["zlib License"],
+}
+GNU = {"GPL": ("GNU General Public License", "1 2 3"), "LGPL": ("GNU Lesser General Public License", "2.1 3"), "AGPL": ("GNU Affero General Public License", "3"), "GFDL": ("GNU Free Documentation License", "1.1 1.2 1.3")}
+CREATIVE_COMMONS = {"BY": "Attribution", "BY-NC": "Attribution-NonCommercial", "BY-NC-ND": "Attribution-NonCommercial-NoDerivatives", "BY-NC-SA": "Attribution-NonCommercial-ShareAlike",
+                    "BY-ND": "Attribution-NoDerivatives", "BY-SA": "Attribution-ShareAlike"}
+
+
+def templates() -> dict[str, list[str]]:
+    """Licence name -> lines: the fixed statements, and statements by identifier, short name and long name."""
+    found = {name: list(lines) for name, lines in STATEMENTS.items()}
+
+    def add(name: str, ids: list[str], short: list[str], long: list[str]) -> None:
+        said = [f"SPDX-License-Identifier: {i}" for i in ids]
+        for x in dict.fromkeys(short):
+            said += [f"Licensed under {x}", f"License: {x}", f"Licensed under the {x} license", f"Released under the {x} license", f"{x} license", f"This work is licensed under {x}"]
+        for x in long:
+            said += [f"Licensed under the {x}", f"Released under the {x}", f"This work is licensed under the {x}", *([x] if len(words(x)) > 1 else [])]
+        found[name] = list(dict.fromkeys([*found.get(name, []), *said]))
+
+    for name, long in LONG_NAMES.items():
+        add(name, [name], [name], long)
+    for kind, (long, versions) in GNU.items():
+        for v in versions.split():
+            name = f"{kind}-{v if '.' in v else v + '.0'}"
+            later = [f"{long}, version {v}", f"{long} v{v}", f"{long}, version {v} or later", f"{long}, either version {v} of the License, or (at your option) any later version"]
+            add(name, [name, f"{name}+", f"{name}-only", f"{name}-or-later"], [name, f"{kind} v{v}", f"{kind}v{v}", f"{kind} {v}"], later)
+    for kind, long in CREATIVE_COMMONS.items():
+        for v in ("1.0", "2.0", "2.5", "3.0", "4.0"):
+            name = f"CC-{kind}-{v}"
+            add(name, [name], [name], [f"Creative Commons {long} {v} {where} License".replace("  ", " ") for where in ("", "International", "Unported", "Generic")])
+            found[name].append(name)
+    return found
+
+
 THRESHOLD = 0.8
 SPAN = 3
+WHOLE = 3
 
 _WORD = re.compile(r"[^\W_]+(?:\.\d+)*")
 LICENCE_FILE = r"(?i)^(licen[sc]e|copying)(\..*)?$"
@@ -54,10 +100,15 @@ def words(text: str) -> list[str]:
     return _WORD.findall(text.lower())
 
 
+TEMPLATES = templates()
 VOCABULARY = sorted({w for lines in TEMPLATES.values() for line in lines for w in words(line)})
 
-#: A line is looked at only where it has one of these: each template has at least one.
-_CUE = re.compile(r"licen[cs]e|licensed|permission|redistribution|copyright", re.IGNORECASE)
+_SENTENCE_END = re.compile(r"(?<=[.!?;])\s+")
+
+
+def plain(said: list[str]) -> set[str]:
+    """Words, with version numbers in one form: v3, 3 and 3.0 are the same."""
+    return {re.sub(r"^v(?=\d)", "", w).removesuffix(".0") for w in said}
 
 
 def document_frequencies(files: DataFrame) -> dict[str, int]:
@@ -84,7 +135,23 @@ class Matcher:
         self.frequencies, self.threshold = frequencies, threshold
         self.unseen = self.idf("\0")
         self.templates = [(name, self.vector(words(line))) for name, lines in sorted((templates or TEMPLATES).items()) for line in lines]
-        self.known = {w for _, (v, _) in self.templates for w in v}
+        #: What a template's line has of its licence's name, versions among it, has to be said: MIT isn't ISC, 2.0 isn't 3.0.
+        #: Templates of at most `WHOLE` words have to be said whole, as one word ("mit") may be most of their weight.
+        self.needed = [plain(list(v)) & (plain(words(name)) if len(v) > WHOLE else plain(list(v))) for name, (v, _) in self.templates]
+        self.holding: dict[str, list[tuple[int, float]]] = {}
+        for n, (_, (v, _)) in enumerate(self.templates):
+            for w, x in v.items():
+                self.holding.setdefault(w, []).append((n, x))
+        #: Only lines with one of these words are looked at. Of each template its heaviest words, until the rest together
+        #: can't reach the threshold: a cosine is at most the length of the shared words' part over the whole length.
+        self.cues: set[str] = set()
+        for _, (v, size) in self.templates:
+            rest = size * size
+            for w in sorted(v, key=lambda w: (-v[w], w)):
+                if rest < (threshold * size) ** 2 * (1 - 1e-9):
+                    break
+                self.cues.add(w)
+                rest -= v[w] ** 2
 
     def idf(self, word: str) -> float:
         return math.log((1 + self.total) / (1 + self.frequencies.get(word, 0))) + 1
@@ -93,22 +160,39 @@ class Matcher:
         found = {w: n * (self.idf(w) if w in self.frequencies else self.unseen) for w, n in Counter(said).items()}
         return found, math.sqrt(sum(x * x for x in found.values()))
 
+    def nearest(self, said: list[str]) -> tuple[str | None, float]:
+        """The template of the best cosine, the smaller name on ties."""
+        vector, length = self.vector(said)
+        dots: dict[int, float] = {}
+        for w, x in vector.items():
+            for n, y in self.holding.get(w, ()):
+                dots[n] = dots.get(n, 0.0) + x * y
+        name, most, has = None, 0.0, plain(said)
+        for n in sorted(dots):
+            template, (_, size) = self.templates[n]
+            if (cosine := dots[n] / (length * size)) > most + 1e-12 and self.needed[n] <= has:
+                name, most = template, cosine
+        return name, most
+
     def best(self, text: str) -> tuple[str | None, float]:
+        if self.cues.isdisjoint(words(text)):
+            return None, 0.0
         lines = text.split("\n")
+        found = [words(line) for line in lines]
         name, most = None, 0.0
-        tried: set[tuple[int, int]] = set()
-        for at, line in enumerate(lines):
-            if not _CUE.search(line):
-                continue
-            for start in range(max(0, at - SPAN + 1), at + 1):
-                for end in range(at + 1, min(len(lines), start + SPAN) + 1):
-                    if (start, end) in tried:
-                        continue
-                    tried.add((start, end))
-                    vector, length = self.vector(words(" ".join(lines[start:end])))
-                    for template, (own, size) in self.templates:
-                        if length and (cosine := sum(x * vector.get(w, 0.0) for w, x in own.items()) / (length * size)) > most + 1e-12:
-                            name, most = template, cosine
+        for part in [found, *([words(x) for x in _SENTENCE_END.split(line)] for line, said in zip(lines, found, strict=True) if not self.cues.isdisjoint(said))]:
+            tried: set[tuple[int, int]] = set()
+            for at, said in enumerate(part):
+                if self.cues.isdisjoint(said):
+                    continue
+                for start in range(max(0, at - SPAN + 1), at + 1):
+                    for end in range(at + 1, min(len(part), start + SPAN) + 1):
+                        if (start, end) in tried:
+                            continue
+                        tried.add((start, end))
+                        template, cosine = self.nearest([w for x in part[start:end] for w in x])
+                        if cosine > most + 1e-12 or (cosine > most - 1e-12 and template is not None and (name is None or template < name)):
+                            name, most = template, max(most, cosine)
         return (name, most) if most >= self.threshold else (None, most)
 
 

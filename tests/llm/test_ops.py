@@ -485,6 +485,42 @@ def test_licences(spark):
                              (6, "MIT", "MIT", None): 1, (7, None, None, None): 1, (8, None, "GPL-3.0", "a/b"): 2, (9, "MIT", "MIT", None): 1})
 
 
+LICENCE_LINES = {
+    "Licensed under CC BY-NC 4.0.": "CC-BY-NC-4.0", "This work is licensed under the GNU General Public License, version 3.": "GPL-3.0",
+    "Released under the MIT License.": "MIT", "Licensed under the Apache License, Version 2.0.": "Apache-2.0"}
+
+
+def test_every_licence_line_of_the_tables_has_its_name(spark, small):
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    matcher = licences.Matcher(licences.document_frequencies(docs))
+    seen = Counter()
+    for r in docs.collect():
+        lines = [x for x in (r.text or "").split("\n") if re.search(r"licen[cs]|\bcc by|\bspdx", x, re.IGNORECASE)]
+        assert set(lines) <= set(LICENCE_LINES)
+        assert matcher.best(r.text or "")[0] in ({LICENCE_LINES[x] for x in lines} or {None})
+        seen.update(lines)
+    assert set(seen) == set(LICENCE_LINES)
+    for line, name in LICENCE_LINES.items():
+        assert matcher.best(f"Some prose. And more of it.\n{line} Then the prose of other things goes on in this line.")[0] == name
+
+
+def test_short_names_and_identifiers(spark, small):
+    matcher = licences.Matcher(licences.document_frequencies(spark.read.parquet(f"{small}/documents.parquet")))
+    for line, name in {
+        "Licensed under CC BY 4.0": "CC-BY-4.0", "CC BY-NC-SA 3.0": "CC-BY-NC-SA-3.0", "License: CC-BY-ND-4.0": "CC-BY-ND-4.0", "Licensed under CC0 1.0": "CC0-1.0",
+        "# SPDX-License-Identifier: MIT": "MIT", "// SPDX-License-Identifier: GPL-2.0-only": "GPL-2.0", "SPDX-License-Identifier: BSD-2-Clause": "BSD-2-Clause",
+        "SPDX-License-Identifier: CC-BY-NC-4.0": "CC-BY-NC-4.0", "Licensed under GPLv3": "GPL-3.0", "ISC License": "ISC", "Licensed under the Apache License, Version 1.1": "Apache-1.1",
+        "GNU Affero General Public License, version 3": "AGPL-3.0", "SPDX-License-Identifier: Nonesuch": None, "Licensed under CC BY 7.0": None, "This work is licensed under the Nonesuch License": None,
+    }.items():
+        assert matcher.best(f"x y\n{line}\n\nz")[0] == name, line
+
+
+def test_texts_without_a_cue_stay_below_the_threshold(spark, small):
+    matcher = licences.Matcher(licences.document_frequencies(spark.read.parquet(f"{small}/documents.parquet")))
+    for _, (vector, _) in matcher.templates:
+        assert matcher.nearest([w for w in vector if w not in matcher.cues])[1] < matcher.threshold
+
+
 def test_licences_by_brute_force(spark, small):
     docs = spark.read.parquet(f"{small}/documents.parquet")
     got = {r.doc_id: r for r in licences.op10_license_scan(spark, small).collect()}

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rowmeet.operators.notions import MOST_EXPANDED, support_from_closed
+from rowmeet.operators.notions import support_from_closed
 from rowmeet.storage import written
 
 
@@ -48,7 +48,7 @@ def rules(closed: DataFrame, min_confidence: float, n: int) -> DataFrame:
 
     Every closed set of at least two items gives a rule for each of its items; supports of the parts are those of their closed supersets.
     """
-    sets = closed.where((F.size("items") > 1) & (F.size("items") <= MOST_EXPANDED * 50)).select("items", "support", F.explode("items").alias("consequent"))
+    sets = closed.where(F.size("items") > 1).select("items", "support", F.explode("items").alias("consequent"))
     made = written(sets.select(F.array_remove("items", F.col("consequent")).alias("antecedent"), "consequent", "support"), "rules")
     left = support_from_closed(made.select(F.col("antecedent").alias("items")), closed).select(F.col("items").alias("antecedent"), F.col("support").alias("_a"))
     right = support_from_closed(made.select(F.array("consequent").alias("items")), closed).select(F.col("items")[0].alias("consequent"), F.col("support").alias("_c"))

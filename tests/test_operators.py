@@ -1,6 +1,7 @@
 """The DataFrame layer: conventions, errors, splits, SQL functions, sources, streams."""
 
 import random
+from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
@@ -99,6 +100,13 @@ def test_results(eight):
     assert rules["a", "c"] == (4, 1.0)
 
 
+def test_rules_of_very_large_sets(spark):
+    items = [f"i{n:04d}" for n in range(1100)]
+    closed = spark.createDataFrame([(items, 3), (items[:2], 4)], "items array<string>, support long")
+    rows = results.rules(closed, 0.0, 8).collect()
+    assert Counter(len(r["antecedent"]) for r in rows) == {1099: 1100, 1: 2} and {r["consequent"] for r in rows} == set(items)
+
+
 def test_sql_functions(spark, eight):
     sqlfuncs.register(spark)
     eight.incidence.groupBy("tid").agg(F.collect_list("item").alias("items")).select("items").createOrReplaceTempView("eight_rows")

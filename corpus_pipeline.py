@@ -32,8 +32,11 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of documents with their sequences and offsets."""
-    return packing.pack(docs)
+    """Pieces of documents with their sequences and offsets; sequences follow the Pfair schedule.
+
+    A written table promises no order of its rows, so positions are worked out again: the same, as they depend on ids and sources alone.
+    """
+    return packing.pack_in_order(docs, mixing.mix_documents(docs))
 
 
 STAGES = [

@@ -36,8 +36,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from rowmeet.llm.common import group_sizes, numbered, written
+from rowmeet.llm.common import group_sizes, numbered, shuffle_width, written
 from rowmeet.llm.tokenizing import Encoder, default_files
 
 CAPACITY = 2048
@@ -48,6 +49,8 @@ SEARCHED = 300
 FILLINGS = 12
 TRIES = 400
 MOST_INTERVALS = 100_000
+#: Pieces that pack_in_order packs together.
+WINDOW = 512
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, salt long"
 
@@ -295,5 +298,56 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, files: tuple[str, str | None
         (F.col("_own._offset") + F.pmod(F.col("_at"), F.col("_own._slots")) * F.col("length")).cast("long").alias("offset"))
 
 
+def ranked(df: DataFrame, group: str, order: list[str], name: str) -> DataFrame:
+    """Number the rows of each group from 0 in a given order: a range-partitioned sort, written, and an offset for each run of a partition.
+
+    The order is followed exactly, however uneven its values; the last of `order` should tell rows apart.
+    """
+    cut = df.repartitionByRange(shuffle_width(df.sparkSession), group, *order).sortWithinPartitions(group, *order)
+    cut = written(cut.withColumn("_at", F.monotonically_increasing_id()), "ranked")
+    runs = cut.groupBy(F.shiftright("_at", 33).alias("_part"), F.col(group).alias("_of")).agg(F.count(F.lit(1)).alias("_n"), F.min("_at").alias("_first"))
+    before = Window.partitionBy("_of").orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    runs = runs.select("_part", "_of", "_first", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_start"))
+    found = cut.join(F.broadcast(runs), (F.shiftright("_at", 33) == F.col("_part")) & (F.col(group) == F.col("_of")))
+    return found.select(*df.columns, (F.col("_start") + F.col("_at") - F.col("_first")).cast("long").alias(name))
+
+
+def fill_window(table: pa.Table, capacity: int) -> pa.Table:
+    """Packs the pieces of one window; its sequences are in the order of their tokens' mean rank."""
+    table = table.sort_by("_rank")
+    ranks, lengths = table.column("_rank").to_pylist(), table.column("length").to_pylist()
+    waiting: dict[int, list[int]] = {}
+    for n in reversed(range(len(lengths))):
+        waiting.setdefault(lengths[n], []).append(n)
+    made = [[waiting[size].pop() for size in chosen] for chosen, times in solve(Counter(lengths), capacity) for _ in range(times)]
+    made.sort(key=lambda held: (sum(ranks[n] * lengths[n] for n in held) / sum(lengths[n] for n in held), min(held)))
+    local, offset = [0] * len(lengths), [0] * len(lengths)
+    for k, held in enumerate(made):
+        at = 0
+        for n in sorted(held):
+            local[n], offset[n] = k, at
+            at += lengths[n]
+    table = table.append_column("local", pa.array(local, pa.int64())).append_column("offset", pa.array(offset, pa.int64()))
+    return table.select(["window", "local", "doc_id", "piece", "start", "length", "ids_crc32", "offset"])
+
+
+def pack_in_order(docs: DataFrame, places: DataFrame, capacity: int = CAPACITY, files: tuple[str, str | None, str | None] | None = None, window: int = WINDOW) -> DataFrame:
+    """The pipeline's stage: pack()'s columns, with sequences that follow an order of the documents.
+
+    places: doc_id and position, a row for every doc_id. Pieces in the order of position are cut into windows of `window`
+    pieces, each window is packed as a problem of its own in a task, and sequences are numbered window by window. So a
+    sequence holds pieces of one window only, at the price of some more sequences: rarely over one a window.
+    """
+    pieces = pieces_of(docs, capacity, files)
+    first = places.groupBy(F.col("doc_id").alias("_id")).agg(F.min("position").alias("_position"))
+    placed = pieces.join(first, pieces["doc_id"].eqNullSafe(F.col("_id"))).drop("_id").withColumn("_all", F.lit(0))
+    turns = ranked(placed, "_all", ["_position", "doc_id", "piece", "salt"], "_rank").withColumn("window", F.floor(F.col("_rank") / window))
+    kinds = "window long, local long, doc_id long, piece int, start long, length long, ids_crc32 long, offset long"
+    found = written(turns.groupBy("window").applyInArrow(lambda t: fill_window(t, capacity), kinds), "packed-windows")
+    heads = found.where("offset = 0").select("window", "local", F.lit(0).alias("_all"))
+    heads = ranked(heads, "_all", ["window", "local"], "sequence_id").drop("_all")
+    return found.join(heads, ["window", "local"]).select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
+
+
 def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))

@@ -1,11 +1,12 @@
 """The corpus pipeline: each stage's decisions against brute force on the small tables."""
 
+import random
 from collections import Counter
 
 import corpus_pipeline as pipeline
 from test_ops import check_packing, components_by_force, fold
 
-from rowmeet.llm import language_id, mixing
+from rowmeet.llm import language_id, mixing, packing
 from rowmeet.llm.common import written
 
 
@@ -43,3 +44,23 @@ def test_stages_in_turn(spark, small):
     whole = pipeline.run(spark, small).collect()
     key = lambda r: (r.doc_id, r.piece, r.start, r.length, r.ids_crc32)
     assert Counter(map(key, whole)) == Counter(map(key, packed))
+
+
+def test_sequences_follow_the_mix(spark):
+    """Sources of 3,600 and 1,200 documents have shares by square roots (0.634 and 0.366): until the small one ends, every stretch of sequences has them."""
+    lengths = random.Random(5)
+    rows = [(i, f"document number {i} says " + "word " * lengths.randint(5, 300), "large" if i % 4 else "small") for i in range(4800)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    packed = pipeline.pack_sequences(spark, written(pipeline.mix_sources(spark, docs, ""), "t"), "").collect()
+    room = Counter()
+    for r in packed:
+        room[r.sequence_id] += r.length
+    assert Counter(r.doc_id for r in packed) == Counter(range(4800)) and set(room) == set(range(len(room))) and max(room.values()) <= 2048
+    assert len(room) <= -(-sum(room.values()) // 2048) + -(-4800 // packing.WINDOW)
+    share = mixing.shares({"large": 3600, "small": 1200})["small"] / mixing.PERIOD
+    ends = 1200 / share / 4800  # the part of all documents after which the small source has none left
+    shares = []
+    for low, high in [(n / 5 * 0.9 * ends, (n + 1) / 5 * 0.9 * ends) for n in range(5)] + [(1.1 * ends, 2)]:
+        part = [r for r in packed if low <= r.sequence_id / len(room) < high]
+        shares.append(sum(r.length for r in part if r.doc_id % 4 == 0) / sum(r.length for r in part))
+    assert all(abs(x - share) < 0.06 for x in shares[:5]) and shares[5] < 0.05, shares

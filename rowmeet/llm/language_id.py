@@ -3,7 +3,10 @@
 For each language a raw-content zstandard dictionary is cut from labelled text. A text is folded
 (lower case, runs of non-letters become one space), cut into chunks, and every chunk is compressed
 with each language's dictionary; the language with the smallest total wins. A text is rejected
-when it has no letter or when the runner-up is within `margin` of the winner.
+when it has no letter or when the runner-up is within `margin` of the winner. Sizes are whole bytes, so where a
+single byte would be more than the margin (short texts), texts that tie are compared with the dictionaries' content itself:
+the lengths of the longest matches from every place of the text are summed, and if these are equal too, how often its words stand in
+the content counts. Such a text is rejected only when this ties as well; its margin is that of the match lengths.
 
 Fitting uses a bounded sample of labelled rows: about `per_lang` rows a language, chosen by a hash
 of doc_id (twice per_lang rows a language are expected to reach the driver), of which the first
@@ -80,6 +83,7 @@ class Classifier:
         self.margin, self.chunk = margin, chunk
         settings = zstandard.ZstdCompressionParameters(
             strategy=zstandard.STRATEGY_GREEDY, min_match=3, search_log=5, window_log=18, hash_log=16, chain_log=16, write_content_size=0)
+        self.content = [b" " + content[lang] + b" " for lang in self.languages]
         self.coders = []
         for lang in self.languages:
             known = zstandard.ZstdCompressionDict(content[lang], dict_type=zstandard.DICT_TYPE_RAWCONTENT)
@@ -95,8 +99,27 @@ class Classifier:
         best, lang = sizes[0][0], self.languages[sizes[0][1]]
         second = sizes[1][0] if len(sizes) > 1 else len(folded) + 16 * len(chunks)
         margin = max(0.0, (second - best) / max(second, 1))
+        if margin < self.margin and second * self.margin < 1 and len(sizes) > 1:
+            return self.closest(folded)
         return lang, min(1.0, 0.5 + 2.5 * margin), margin, margin < self.margin
 
+    def closest(self, folded: bytes) -> tuple[str, float, float, bool]:
+        """For texts that compress alike: matches with the content, then occurrences of the text's words in it."""
+        text = b" " + folded + b" "
+        found = []
+        for rank, known in enumerate(self.content):
+            total = reach = 0
+            for i in range(len(text)):
+                reach = max(reach, i)
+                while reach < len(text) and text[i : reach + 1] in known:
+                    reach += 1
+                total += reach - i
+            found.append((-total, -sum(known.count(b" " + w + b" ") for w in folded.split()) / len(known), rank))
+        found.sort()
+        (best, often, rank), (second, less, _) = found[:2]
+        margin = (second - best) / -best if best else 0.0
+        return self.languages[rank], min(1.0, 0.5 + 2.5 * margin), margin, (best, often) == (second, less)
+
 
 def predict(docs: DataFrame, content: dict[str, bytes], margin: float = MARGIN) -> DataFrame:
     """One row a document: doc_id, lang_pred, score, margin, rejected."""

@@ -378,6 +378,15 @@ def test_language_on_held_out_rows(spark, small):
     assert sum(r.rejected for r in rows) < 0.03 * len(rows)
 
 
+def test_short_clean_rows_are_kept(spark, small):
+    """Rejections of labelled rows with letters, by folded length."""
+    docs = spark.read.parquet(f"{small}/../sf0.1/documents.parquet")
+    classify = language_id.Classifier(language_id.fit(docs))
+    short = [(classify(r.text), r.lang) for r in docs.where("lang IS NOT NULL AND length(text) < 60").collect() if 0 < len(language_id.fold(r.text)) < 40]
+    assert len(short) > 50 and sum(x[3] for x, _ in short) <= 0.02 * len(short)
+    assert sum(x[0] == lang for x, lang in short) >= 0.9 * len(short)
+
+
 def language_id_query(spark, small):
     return language_id.op7_language_id(spark, small).collect()
 

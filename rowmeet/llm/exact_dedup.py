@@ -28,7 +28,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rowmeet.llm.common import ascii_lower, shuffle_width, written
@@ -149,9 +149,25 @@ def deduplicate(docs: DataFrame, capacity: int | None = None) -> DataFrame:
 
 
 def drop_duplicates(docs: DataFrame) -> DataFrame:
-    """The pipeline's stage: of equal texts one row stays, that with the largest doc_id; columns as they came."""
-    dropped = deduplicate(docs).where(~F.col("kept")).select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(dropped, docs["doc_id"] == dropped["_gone"], "left_anti")
+    """The pipeline's stage: of equal texts one row stays, one of those with the largest doc_id; columns as they came.
+
+    Rows are told apart by doc_id and text, so a doc_id that stands on several texts loses only the copies among them, and of
+    repeated rows one stays. Ids that are null sort below all others.
+    """
+    found = deduplicate(docs)
+    pairs = found.groupBy("doc_id", "text_sha256").agg(F.first("kept").alias("kept"), F.count(F.lit(1)).alias("_n"))
+    pairs = written(pairs.where("NOT kept OR _n > 1"), "exact-dropped")
+    sha = F.sha2(ascii_lower(F.col("text").cast("string")), 256)
+
+    def same(others: DataFrame) -> Column:
+        return docs["doc_id"].cast("long").eqNullSafe(others["doc_id"]) & (sha == others["text_sha256"])
+
+    kept = docs.join(pairs, same(pairs), "left_anti")
+    again = pairs.where("kept")
+    if again.isEmpty():
+        return kept
+    first = docs.join(again, same(again), "left_semi").withColumn("_sha", sha).dropDuplicates(["doc_id", "_sha"]).drop("_sha")
+    return kept.unionByName(first)
 
 
 def op3_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

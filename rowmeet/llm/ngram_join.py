@@ -33,13 +33,14 @@ results; other columns are not read.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from rowmeet.llm.common import written
@@ -243,15 +244,16 @@ def large_family_links(sets: DataFrame, percent: int) -> DataFrame:
     """Links (a, b) that connect what is linked inside families of any size, without the pairs of a family.
 
     Every set is described by its difference to the family's consensus, the elements that more than
-    half of its sets have: what it has more, and what it has less. With d the size of that difference and n that of the set,
-    two sets link when f(x) + f(y) <= 2 (100 + percent) * (elements common to both differences), where f =
-    (100 + percent) d - (100 - percent) n. So
-    * sets with f(x) + f(y) <= 0 link without a look at their elements, and all of them are joined
-      through the set m of least f;
-    * any other linked pair has a member x with f(x) + f(m) > 0, and shares at least need = ceil((f(x) + f(m)) /
-      (2 (100 + percent))) elements of the differences: an element more, one of x's rarest ones; or only elements less,
-      and then so many that few sets come into question. Joins on those, under the bound that the sizes of both
-      differences give for what they can share, find all candidates, which are then verified.
+    half of its sets have (fewer than twice the mean set): what it has more, and what it has less. With d the size of that
+    difference and n that of the set, two sets link when f(x) + f(y) <= 2 (100 + percent) * (elements common to both
+    differences), where f = (100 + percent) d - (100 - percent) n. So
+    * sets with f(x) + f(m) <= 0, m being the set of least f, link with m without a look at their elements;
+    * any other linked pair has a far member, f(x) + f(m) > 0, and shares at least `need` elements of the differences.
+      Each set has its own need, from the partners that it can have at all: those of its own and of the adjacent size bands,
+      of which the least f counts, and which differ from it by no more than sizes allow, so that the rest of its
+      difference must be shared. Either an element more is shared; or only elements less, and then `need` of them. Of
+      what they must share, two sets have one among the rarest d - need + 1 of both. Candidates come from joins on those alone:
+      what very many sets of a family hold is among the rarest of none that has enough of its own. All candidates are verified.
     """
     up, down = 100 + percent, 100 - percent
     entries = written(sets.withColumn("uid", F.xxhash64("rep", "elements")).dropDuplicates(["uid"]).select("family", "rep", "uid", "elements"), "large-sets")
@@ -261,28 +263,42 @@ def large_family_links(sets: DataFrame, percent: int) -> DataFrame:
     core = written(sizes.select("family").join(core, "family", "left").select("family", F.coalesce("core", F.array().cast("array<long>")).alias("core")), "consensus")
     parts = entries.join(core, "family").select("family", "rep", "uid", F.size("elements").cast("long").alias("n"), F.array_except("elements", "core").alias("more"), F.array_except("core", "elements").alias("less"))
     parts = parts.withColumn("nm", F.size("more").cast("long")).withColumn("nl", F.size("less").cast("long"))
-    delta = written(parts.withColumn("f", up * (F.col("nm") + F.col("nl")) - down * F.col("n")), "differences")
-    middle = written(delta.groupBy("family").agg(F.min(F.struct("f", "rep", "uid")).alias("m"), F.max("nl").alias("most_less")).select("family", F.col("m.f").alias("mf"), F.col("m.rep").alias("mrep"), "most_less"), "middles")
-    placed = delta.join(middle, "family").withColumn("need", F.ceil((F.col("f") + F.col("mf")) / (2 * up)))
-    direct = placed.where("f + mf <= 0").select(F.col("mrep").alias("a"), F.col("rep").alias("b"))
-    far = placed.where("f + mf > 0")
-
-    def candidates(kind: str, need: F.Column, most: F.Column) -> DataFrame:
-        """Pairs that share an element of `more` or `less`, one of the rarest of x; most: elements that x and y can share at all."""
-        single = delta.select("family", F.col("uid").alias("y"), F.col("f").alias("_fy"), F.col("nm").alias("_my"), F.col("nl").alias("_ly"), F.explode(kind).alias("e"))
-        counts = single.groupBy("family", "e").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1")
-        own = far.select("family", F.col("uid").alias("x"), F.col("f").alias("_fx"), F.col("nm").alias("_mx"), F.col("nl").alias("_lx"), need.alias("_need"), F.size(kind).alias("_d"), F.explode(kind).alias("e"))
-        own = own.where("_need <= _d")
-        rated = own.join(counts, ["family", "e"], "left").withColumn("_n", F.coalesce("_n", F.lit(1)))
-        rank = F.row_number().over(Window.partitionBy("family", "x").orderBy("_n", "e"))
-        probes = rated.withColumn("_r", rank).where("_r <= _d - _need + 1 AND _n > 1").select("family", F.col("e").alias("_e"), "x", "_fx", "_mx", "_lx")
-        single = single.withColumnRenamed("family", "_family")
-        on = (probes["family"] == single["_family"]) & (probes["_e"] == single["e"]) & (probes["x"] != single["y"]) & (F.col("_fx") + F.col("_fy") <= 2 * up * most)
-        return probes.join(single, on).select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
-
-    less = F.least("_lx", "_ly")
+    tops = F.lit([t for t in PartEnum(percent).tops if t < 1 << 31])
+    band = F.size(F.filter(tops, lambda t: t < F.col("n")))
+    delta = written(parts.withColumn("f", up * (F.col("nm") + F.col("nl")) - down * F.col("n")).withColumn("band", band), "differences")
+
+    middle = delta.groupBy("family").agg(F.min(F.struct("f", "rep")).alias("m")).select("family", F.col("m.f").alias("mf"), F.col("m.rep").alias("mrep"))
+    middle = written(middle, "middles")
+    placed = delta.drop("more", "less").join(middle, "family").withColumn("far", F.col("f") + F.col("mf") > 0)
+    direct = placed.where("NOT far").select(F.col("mrep").alias("a"), F.col("rep").alias("b"))
+    near = placed.groupBy("family", "band").agg(F.min("f").alias("_f"), F.max("n").alias("_n"), F.min(F.when(F.col("far"), F.col("f"))).alias("_far"))
+    near = near.select("family", F.explode(F.array(*[F.col("band") + i for i in (-1, 0, 1)])).alias("band"), "_f", "_n", "_far")
+    near = near.groupBy("family", "band").agg(F.min("_f").alias("_f"), F.max("_n").alias("_n"), F.min("_far").alias("_far"))
+    least = F.when(F.col("far"), F.col("_f")).otherwise(F.col("_far"))  # a set that isn't far looks for far ones only
+    apart = F.floor(down * (F.col("n") + F.least(F.floor(100 * F.col("n") / percent), F.col("_n"))) / up)
+    need = F.greatest(F.lit(1), F.ceil((F.col("f") + least) / (2 * up)), F.col("nm") + F.col("nl") - apart)
+    bounds = placed.join(near, ["family", "band"]).where(least.isNotNull()).select("uid", "far", need.alias("need"))
+    delta_bound = written(delta.join(bounds, "uid"), "bounds")
+
+    def candidates(kind: str, need: Column, most: Callable[[str, str], Column]) -> DataFrame:
+        """Pairs that share an element of `more` or `less` that is among the rarest of both; most: elements that a pair can share at all."""
+        elements = delta_bound.select("family", "uid", "n", "nm", "nl", "f", "far", need.alias("need"), F.size(kind).alias("d"), F.explode(kind).alias("e"))
+        counts = elements.groupBy("family", "e").agg(F.count(F.lit(1)).alias("_n"))
+        rank = F.row_number().over(Window.partitionBy("uid").orderBy("_n", "e"))
+        rarest = elements.where("need <= d").join(counts, ["family", "e"]).withColumn("_r", rank).where("_r <= d - need + 1 AND _n > 1").drop("_r", "_n", "need", "d")
+        rarest = written(rarest, f"rarest-{kind}")
+        x, y = rarest.where("far").alias("x"), rarest.alias("y")
+        fit = 100 * F.least("x.n", "y.n") >= percent * F.greatest("x.n", "y.n")
+        once = (~F.col("y.far") & (F.col("x.uid") != F.col("y.uid"))) | (F.col("x.uid") < F.col("y.uid"))
+        on = (F.col("x.family") == F.col("y.family")) & (F.col("x.e") == F.col("y.e")) & once & fit & (F.col("x.f") + F.col("y.f") <= 2 * up * most("x", "y"))
+        return x.join(y, on).select(F.col("x.uid").alias("x"), F.col("y.uid").alias("y"))
+
+    def common(column: str) -> Callable[[str, str], Column]:
+        return lambda x, y: F.least(f"{x}.{column}", f"{y}.{column}")
+
     # Pairs with a common element outside the consensus; and pairs that share only lacks, as many as they need.
-    pairs = candidates("more", F.greatest(F.col("need") - F.col("nl"), F.lit(1)), F.least("_mx", "_my") + less).union(candidates("less", F.col("need"), less))
+    pairs = candidates("more", F.greatest(F.col("need") - F.col("nl"), F.lit(1)), lambda x, y: common("nm")(x, y) + common("nl")(x, y))
+    pairs = pairs.union(candidates("less", F.col("need"), common("nl")))
     pairs = written(pairs.distinct(), "large-candidates")
     left = delta.select(F.col("uid").alias("x"), F.col("rep").alias("a"), F.col("f").alias("_fx"), F.concat("more", "less").alias("_dx"))
     right = delta.select(F.col("uid").alias("y"), F.col("rep").alias("b"), F.col("f").alias("_fy"), F.concat("more", "less").alias("_dy"))
@@ -358,8 +374,8 @@ def linked_classes(docs: DataFrame, base: DataFrame, width: int, percent: int) -
     return near.unionByName(components(large_family_links(large, percent)))
 
 
-def linked_components(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
-    """One row a document: doc_id, n_shingles, component_id. width: words a shingle; percent: least Jaccard similarity."""
+def linked_rows(docs: DataFrame, width: int, percent: int) -> DataFrame:
+    """One row a document: doc_id, digest (of its set), n_shingles, component_id (null where no member of the class has an id)."""
     base = base_table(docs.select("doc_id", "text"), width, percent)
     label = linked_classes(docs.select("doc_id", "text"), base, width, percent)
     classes = base.where("n_shingles > 0").select("digest", "rep")
@@ -370,14 +386,55 @@ def linked_components(docs: DataFrame, width: int = 5, percent: int = 80) -> Dat
     classes = classes.groupBy("digest").agg(F.min("component").alias("component_id"))
     classes = written(classes, "shingle-classes")
     members = base.select("digest", "n_shingles", "member").join(classes, "digest", "left")
-    return members.select(F.explode("member").alias("doc_id"), "n_shingles", "component_id").select(
-        "doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+    return members.select(F.explode("member").alias("doc_id"), "digest", "n_shingles", "component_id")
+
+
+def linked_components(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
+    """One row a document: doc_id, n_shingles, component_id. width: words a shingle; percent: least Jaccard similarity."""
+    found = linked_rows(docs, width, percent)
+    return found.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+
+
+def with_digests(docs: DataFrame, width: int) -> DataFrame:
+    """docs with the digest of each text's set (column _digest)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = _WordHashes()
+        for batch in batches:
+            digests = []
+            for text in batch.column(batch.schema.get_field_index("text")):
+                raw = text.as_buffer()
+                elements = shingles(b"" if raw is None else raw.to_pybytes(), width, known)
+                digests.append(xxhash.xxh3_128_hexdigest(elements.tobytes()) if len(elements) else "")
+            yield batch.append_column("_digest", pa.array(digests, pa.string()))
+
+    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField("_digest", T.StringType())]))
 
 
 def keep_one_of_each(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
-    """The pipeline's stage: of linked documents the one with the smallest doc_id stays; columns as they came."""
-    gone = linked_components(docs, width, percent).where("component_id < doc_id").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
+    """The pipeline's stage: of linked documents the one with the smallest doc_id stays; columns as they came.
+
+    Where a doc_id stands on several rows, these are told apart by their texts' sets: each is judged by its own links, and of
+    repeated rows one stays. A row with a null doc_id goes where it has a row with an id to link with. Documents without
+    words are linked with nothing and all stay.
+    """
+    found = written(linked_rows(docs, width, percent), "shingle-rows")
+    ids = found.groupBy("doc_id").agg(F.count(F.lit(1)).alias("_n"), F.min("component_id").alias("_c"))
+    goes = (F.col("_n") == 1) & F.col("_c").isNotNull() & ~F.col("_c").eqNullSafe(F.col("doc_id"))
+    ids = written(ids.where(goes | (F.col("_n") > 1)).select(F.col("doc_id").alias("_id"), (F.col("_n") > 1).alias("_several")), "shingle-dropped")
+    kept = docs.join(ids, docs["doc_id"].cast("long").eqNullSafe(ids["_id"]), "left_anti")
+    several = ids.where("_several")
+    if several.isEmpty():
+        return kept
+    rows = docs.join(several, docs["doc_id"].cast("long").eqNullSafe(several["_id"]), "left_semi")
+    rows = with_digests(rows, width)
+    of = found.where("n_shingles > 0").groupBy("doc_id", "digest").agg(F.min("component_id").alias("_component")).withColumnRenamed("doc_id", "_id")
+    rows = rows.join(of, rows["doc_id"].cast("long").eqNullSafe(of["_id"]) & (rows["_digest"] == of["digest"]), "left")
+    # Of a component's rows with its smallest id, and of equal sets without any id, one stays.
+    group = F.when(F.col("_digest") != "", F.coalesce(F.col("_component").cast("string"), F.col("_digest")))
+    place = F.row_number().over(Window.partitionBy(group).orderBy("_digest"))
+    rows = rows.where("_digest = '' OR _component <=> doc_id").withColumn("_place", F.when(F.col("_digest") == "", 1).otherwise(place))
+    return kept.unionByName(rows.where("_place = 1").select(*docs.columns))
 
 
 def op8_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -8,7 +8,7 @@ from pyspark.sql.window import Window
 
 from rowmeet.storage import shared_dir, shared_path, written
 
-__all__ = ["ascii_lower", "bucket_rows", "group_sizes", "numbered", "shared_dir", "shared_path", "shuffle_width", "written"]
+__all__ = ["apart", "ascii_lower", "bucket_rows", "group_sizes", "numbered", "shared_dir", "shared_path", "shuffle_width", "written"]
 
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 LOWER = UPPER.lower()
@@ -19,6 +19,12 @@ def ascii_lower(text: Column) -> Column:
     return F.translate(F.coalesce(text, F.lit("")), UPPER, LOWER)
 
 
+def apart(docs: DataFrame) -> tuple[DataFrame, dict[str, str]]:
+    """docs under the column names c0, c1, ..., which no working column has, and these by the former names."""
+    names = {c: f"c{i}" for i, c in enumerate(docs.columns)}
+    return docs.toDF(*names.values()), names
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

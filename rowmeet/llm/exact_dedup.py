@@ -28,10 +28,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rowmeet.llm.common import ascii_lower, shuffle_width, written
+from rowmeet.llm.common import apart, ascii_lower, shuffle_width, written
 
 #: Bits of the digest that make the index key; positive as a signed long.
 KEY_BITS = 60
@@ -155,19 +155,17 @@ def drop_duplicates(docs: DataFrame) -> DataFrame:
     repeated rows one stays. Ids that are null sort below all others.
     """
     found = deduplicate(docs)
-    pairs = found.groupBy("doc_id", "text_sha256").agg(F.first("kept").alias("kept"), F.count(F.lit(1)).alias("_n"))
-    pairs = written(pairs.where("NOT kept OR _n > 1"), "exact-dropped")
-    sha = F.sha2(ascii_lower(F.col("text").cast("string")), 256)
-
-    def same(others: DataFrame) -> Column:
-        return docs["doc_id"].cast("long").eqNullSafe(others["doc_id"]) & (sha == others["text_sha256"])
-
-    kept = docs.join(pairs, same(pairs), "left_anti")
-    again = pairs.where("kept")
-    if again.isEmpty():
-        return kept
-    first = docs.join(again, same(again), "left_semi").withColumn("_sha", sha).dropDuplicates(["doc_id", "_sha"]).drop("_sha")
-    return kept.unionByName(first)
+    pairs = found.groupBy(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha256")).agg(F.first("kept").alias("_kept"), F.count(F.lit(1)).alias("_n"))
+    pairs = written(pairs.where("NOT _kept OR _n > 1"), "exact-dropped")
+    rows, names = apart(docs)
+    sha = F.sha2(ascii_lower(F.col(names["text"]).cast("string")), 256)
+    same = F.col(names["doc_id"]).cast("long").eqNullSafe(F.col("_id")) & (sha == F.col("_sha256"))
+    kept = rows.join(pairs, same, "left_anti")
+    again = pairs.where("_kept")
+    if not again.isEmpty():
+        first = rows.join(again, same, "left_semi").withColumn("_sha", sha).dropDuplicates([names["doc_id"], "_sha"]).drop("_sha")
+        kept = kept.unionByName(first)
+    return kept.toDF(*names)
 
 
 def op3_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

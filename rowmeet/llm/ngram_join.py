@@ -43,7 +43,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from rowmeet.llm.common import written
+from rowmeet.llm.common import apart, written
 
 WORDS_KEPT = 400_000
 #: A family with more sets or elements isn't gathered in one task.
@@ -395,46 +395,46 @@ def linked_components(docs: DataFrame, width: int = 5, percent: int = 80) -> Dat
     return found.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
-def with_digests(docs: DataFrame, width: int) -> DataFrame:
-    """docs with the digest of each text's set (column _digest)."""
+def with_digests(rows: DataFrame, text: str, width: int) -> DataFrame:
+    """rows with the digest of each text's set (column _digest)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = _WordHashes()
         for batch in batches:
             digests = []
-            for text in batch.column(batch.schema.get_field_index("text")):
-                raw = text.as_buffer()
+            for value in batch.column(batch.schema.get_field_index(text)):
+                raw = value.as_buffer()
                 elements = shingles(b"" if raw is None else raw.to_pybytes(), width, known)
                 digests.append(xxhash.xxh3_128_hexdigest(elements.tobytes()) if len(elements) else "")
             yield batch.append_column("_digest", pa.array(digests, pa.string()))
 
-    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField("_digest", T.StringType())]))
+    return rows.mapInArrow(run, T.StructType([*rows.schema.fields, T.StructField("_digest", T.StringType())]))
 
 
 def keep_one_of_each(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     """The pipeline's stage: of linked documents the one with the smallest doc_id stays; columns as they came.
 
     Where a doc_id stands on several rows, these are told apart by their texts' sets: each is judged by its own links, and of
-    repeated rows one stays. A row with a null doc_id goes where it has a row with an id to link with. Documents without
-    words are linked with nothing and all stay.
+    rows with equal sets one stays; different sets under the smallest id of their component all stay. A row with a null
+    doc_id goes where it has a row with an id to link with. Documents without words are linked with nothing and all stay.
     """
     found = written(linked_rows(docs, width, percent), "shingle-rows")
     ids = found.groupBy("doc_id").agg(F.count(F.lit(1)).alias("_n"), F.min("component_id").alias("_c"))
     goes = (F.col("_n") == 1) & F.col("_c").isNotNull() & ~F.col("_c").eqNullSafe(F.col("doc_id"))
     ids = written(ids.where(goes | (F.col("_n") > 1)).select(F.col("doc_id").alias("_id"), (F.col("_n") > 1).alias("_several")), "shingle-dropped")
-    kept = docs.join(ids, docs["doc_id"].cast("long").eqNullSafe(ids["_id"]), "left_anti")
+    rows, names = apart(docs)
+    own = F.col(names["doc_id"]).cast("long")
+    kept = rows.join(ids, own.eqNullSafe(F.col("_id")), "left_anti")
     several = ids.where("_several")
-    if several.isEmpty():
-        return kept
-    rows = docs.join(several, docs["doc_id"].cast("long").eqNullSafe(several["_id"]), "left_semi")
-    rows = with_digests(rows, width)
-    of = found.where("n_shingles > 0").groupBy("doc_id", "digest").agg(F.min("component_id").alias("_component")).withColumnRenamed("doc_id", "_id")
-    rows = rows.join(of, rows["doc_id"].cast("long").eqNullSafe(of["_id"]) & (rows["_digest"] == of["digest"]), "left")
-    # Of a component's rows with its smallest id, and of equal sets without any id, one stays.
-    group = F.when(F.col("_digest") != "", F.coalesce(F.col("_component").cast("string"), F.col("_digest")))
-    place = F.row_number().over(Window.partitionBy(group).orderBy("_digest"))
-    rows = rows.where("_digest = '' OR _component <=> doc_id").withColumn("_place", F.when(F.col("_digest") == "", 1).otherwise(place))
-    return kept.unionByName(rows.where("_place = 1").select(*docs.columns))
+    if not several.isEmpty():
+        again = with_digests(rows.join(several, own.eqNullSafe(F.col("_id")), "left_semi"), names["text"], width)
+        of = found.where("n_shingles > 0").groupBy(F.col("doc_id").alias("_of"), F.col("digest").alias("_set")).agg(F.min("component_id").alias("_component"))
+        again = again.join(of, own.eqNullSafe(F.col("_of")) & (F.col("_digest") == F.col("_set")), "left")
+        empty = F.col("_digest") == ""
+        again = again.where(empty | F.col("_component").eqNullSafe(own))
+        first = again.where(~empty).dropDuplicates([names["doc_id"], "_digest"]).select(*rows.columns)
+        kept = kept.unionByName(again.where(empty).select(*rows.columns)).unionByName(first)
+    return kept.toDF(*names)
 
 
 def op8_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

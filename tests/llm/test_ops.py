@@ -460,7 +460,37 @@ def test_odd_documents_and_stage(odd):
     found = Counter((r.doc_id, r.component_id) for r in ngram_join.linked_components(odd, 5, 80).collect())
     assert found == Counter({(1, 1): 1, (2, 1): 1, (3, 3): 1, (4, 4): 1, (5, 5): 1, (6, 6): 1, (7, 7): 1, (8, 7): 1, (9, 7): 1, (10, 10): 1, (11, 11): 1, (12, 12): 2, (13, 12): 1, (None, None): 1})
     kept = ngram_join.keep_one_of_each(odd)
-    assert kept.columns == odd.columns and Counter(r.doc_id for r in kept.collect()) == Counter({1: 1, 3: 1, 4: 1, 5: 1, 6: 1, 7: 1, 10: 1, 11: 1, 12: 2, None: 1})
+    assert kept.columns == odd.columns and Counter(r.doc_id for r in kept.collect()) == Counter({1: 1, 3: 1, 4: 1, 5: 1, 6: 1, 7: 1, 10: 1, 11: 1, 12: 1, None: 1})
+
+
+def test_stages_tell_rows_of_one_id_apart(spark):
+    """Ids that stand on several rows or are null: each row is judged by its own text, and of repeated rows one stays."""
+    rows = [(5, "alpha"), (9, "Alpha"), (5, "unique"), (None, "zz"), (20, "zz"), (7, "x"), (7, "x"), (None, "only"), (None, "only"), (8, ""), (8, None), (8, "")]
+    docs = spark.createDataFrame([(i, t, "s") for i, t in rows], "doc_id long, text string, digest string")
+    kept = exact_dedup.drop_duplicates(docs)
+    got = Counter((r.doc_id, r.text or "") for r in kept.collect())
+    assert kept.columns == docs.columns and got == Counter([(9, "Alpha"), (5, "unique"), (20, "zz"), (7, "x"), (None, "only"), (8, "")])
+    kept = ngram_join.keep_one_of_each(docs)
+    got = Counter((r.doc_id, r.text or "") for r in kept.collect())
+    assert kept.columns == docs.columns and got == Counter([(5, "alpha"), (5, "unique"), (20, "zz"), (7, "x"), (None, "only"), (8, ""), (8, ""), (8, "")])
+
+
+@pytest.mark.parametrize(("width", "percent"), [(5, 80), (3, 90)])
+def test_families_of_thousands_by_brute_force(spark, width, percent):
+    """A family of some thousand sets: edits of one text, texts that share a long passage, and copies of a second text within these."""
+    rng = np.random.default_rng(percent)
+    word = lambda: f"w{rng.integers(3000)}"
+    first, second, passage = ([word() for _ in range(n)] for n in (70, 60, 40))
+    texts = []
+    for n in range(2400):
+        words = list(first) if n % 3 else passage + (list(second) if n % 2 else [word() for _ in range(int(rng.integers(5, 60)))])
+        for _ in range(int(rng.integers(0, 6))):
+            words[int(rng.integers(len(words)))] = word()
+        if n % 7 == 0:
+            del words[-int(rng.integers(1, 8)):]
+        texts.append((n, " ".join(words)))
+    got = Counter((r.doc_id, r.n_shingles, r.component_id) for r in ngram_join.linked_components(spark.createDataFrame(texts, "doc_id long, text string"), width, percent).collect())
+    assert got == components_by_force(texts, width, percent)
 
 
 # --- 9: mixing

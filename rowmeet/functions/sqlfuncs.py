@@ -60,6 +60,13 @@ def intersect_agg(items: pd.Series) -> object:
     return sorted(common or [])
 
 
+@F.pandas_udf(T.LongType())
+def support_agg(items: pd.Series, wanted: pd.Series) -> int:
+    """How many arrays of a group hold all wanted items (taken from its first row)."""
+    asked = set(wanted.iloc[0]) if len(wanted) and wanted.iloc[0] is not None else set()
+    return sum(row is not None and asked.issubset(row) for row in items)
+
+
 def bitmap(rows: Column, n_rows: int) -> Column:
     """Row numbers (an array) as one 64-bit word, for at most 64 rows."""
     if n_rows > 64:
@@ -68,7 +75,8 @@ def bitmap(rows: Column, n_rows: int) -> Column:
 
 
 def register(spark: SparkSession) -> None:
-    """Makes subsets, closed_sets and intersect_agg known to SQL in this session."""
+    """Makes subsets, closed_sets, intersect_agg and rowmeet_support known to SQL in this session."""
     spark.udtf.register("subsets", F.udtf(Subsets, returnType="items: array<string>"))
     spark.udtf.register("closed_sets", F.udtf(ClosedSets, returnType="items: array<string>, support: bigint"))
     spark.udf.register("intersect_agg", intersect_agg)
+    spark.udf.register("rowmeet_support", support_agg)

@@ -6,7 +6,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rowmeet.model import TransactionDB
-from rowmeet.operators import prepare
 from rowmeet.operators.miners import Coded, decode, run_split, with_measures
 from rowmeet.operators.notions import closed_filter
 from rowmeet.storage import written
@@ -43,19 +42,19 @@ def mine_flat(db: TransactionDB, min_support: float, kernel: bool = False) -> Da
     if kernel:
         return decode(run_split(coded, "flat", "none", 1, {}), coded)
     s = coded.min_support
-    rows = coded.rows.select(F.xxhash64("items").alias("rid"), F.col("items").alias("row"), "weight")
-    cells = written(rows.select("rid", "row", "weight", F.explode("row").alias("c")), "flat-cells")
+    cells = written(coded.rows.select(F.col("items").alias("row"), "weight", F.explode("items").alias("c")), "flat-cells")
     known = coded.rows.select("items")
     frontier = known
     while True:
-        front = frontier.select("items", F.explode("items").alias("c"))
-        pairs = front.join(cells.select("rid", "row", "c"), "c").select("items", "rid", "row").dropDuplicates(["items", "rid"])
-        met = pairs.select(F.array_intersect("items", "row").alias("items")).distinct().join(known, "items", "left_anti")
-        frontier = written(met, "flat-frontier")
+        # A set and a row meet once, at the lowest code that both have.
+        front = frontier.select(F.col("items").alias("held"), F.explode("items").alias("c")).join(cells.select("row", "c"), "c")
+        met = front.select("c", F.array_intersect("held", "row").alias("items")).where(F.col("c") == F.array_min("items")).select("items").distinct()
+        frontier = written(met.join(known, "items", "left_anti"), "flat-frontier")
         if frontier.isEmpty():
             break
         known = written(known.unionByName(frontier), "flat-repository")
-    held = known.select("items", F.explode("items").alias("c")).join(cells, "c").groupBy("items", "rid", "weight").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") == F.size("items"))
+    # Rows that hold a set are among those that have its lowest code.
+    held = known.select("items", F.array_min("items").alias("c")).join(cells, "c").where(F.size(F.array_except("items", "row")) == 0)
     sets = held.groupBy("items").agg(F.sum("weight").alias("support")).where(F.col("support") >= s)
     return decode(sets, coded)
 
@@ -99,19 +98,28 @@ def levelwise(rows: DataFrame, min_support: int) -> DataFrame:
     """(items, support) over coded rows (items, weight), level by level, in joins alone.
 
     Candidates of a level are pairs of the last one's sets that share all but the last code, without those that have an
-    infrequent subset one shorter; they are counted by joining the rows that have the first code.
+    infrequent subset one shorter. The rows that hold a candidate are those that hold both sets of its pair: each level
+    keeps the rows of its sets, and the next one joins them on row and set, so no row is looked at for a set it can't hold.
     """
-    cells = written(rows.select(F.xxhash64("items").alias("rid"), "items", "weight", F.explode("items").alias("c")), "level-cells")
-    level = written(cells.groupBy("c").agg(F.sum("weight").alias("support")).where(F.col("support") >= min_support).select(F.array("c").alias("items"), "support"), "level")
-    found = level
+    cells = rows.select(F.xxhash64("items").alias("rid"), "weight", F.explode("items").alias("c"))
+    held = written(cells.select(F.array("c").alias("items"), "rid", "weight"), "level-rows")
+
+    def frequent(held: DataFrame) -> DataFrame:
+        return written(held.groupBy("items").agg(F.sum("weight").alias("support")).where(F.col("support") >= min_support), "level")
+
+    level = found = frequent(held)
     while not level.isEmpty():
         k = F.size("items")
-        half = level.select(F.slice("items", F.lit(1), k - 1).alias("p"), F.element_at("items", -1).alias("x"))
-        grown = half.alias("a").join(half.alias("b"), (F.col("a.p") == F.col("b.p")) & (F.col("a.x") < F.col("b.x"))).select(F.concat("a.p", F.array("a.x"), F.array("b.x")).alias("items"))
-        parts = grown.select("items", F.explode(F.transform("items", lambda x, i: F.concat(F.slice("items", F.lit(1), i), F.slice("items", i + 2, F.size("items"))))).alias("part"))
-        alive = parts.join(level.select(F.col("items").alias("part")), "part", "left_semi").groupBy("items").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") == F.size("items")).select("items")
-        counted = alive.select(F.col("items").alias("s"), F.col("items")[0].alias("c")).join(cells.select("c", "items", "weight"), "c").where(F.size(F.array_except("s", "items")) == 0)
-        level = written(counted.groupBy(F.col("s").alias("items")).agg(F.sum("weight").alias("support")).where(F.col("support") >= min_support), "level")
+        half = level.select("items", F.slice("items", F.lit(1), k - 1).alias("p"), F.element_at("items", -1).alias("x"))
+        pairs = half.alias("a").join(half.alias("b"), (F.col("a.p") == F.col("b.p")) & (F.col("a.x") < F.col("b.x")))
+        grown = pairs.select(F.concat("a.items", F.array("b.x")).alias("items"), F.col("a.items").alias("one"), F.col("b.items").alias("two"))
+        parts = grown.select("items", "one", "two", F.explode(F.transform("items", lambda x, i: F.concat(F.slice("items", F.lit(1), i), F.slice("items", i + 2, F.size("items"))))).alias("part"))
+        alive = parts.join(level.select(F.col("items").alias("part")), "part", "left_semi").groupBy("items", "one", "two").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") == F.size("items"))
+        # The pair's sets are the candidate without its last code and without the last but one.
+        first = alive.select("items", "one", "two").join(held.withColumnRenamed("items", "one"), "one").select("items", "two", "rid", "weight")
+        held = written(first.join(held.select(F.col("items").alias("two"), "rid"), ["two", "rid"]).select("items", "rid", "weight"), "level-rows")
+        level = frequent(held)
+        held = held.join(level.select("items"), "items", "left_semi")
         found = found.unionByName(level)
     return found
 
@@ -156,5 +164,8 @@ def mine_dfs(db: TransactionDB, min_support: float, perfect_extensions: bool = F
     return mine_vertical(db, min_support, perfect_extensions=True) if perfect_extensions else mine_horizontal(db, min_support)
 
 
-def transposed_rows(db: TransactionDB) -> TransactionDB:
-    return prepare.transpose(db)
+def mine_dfs_closed(db: TransactionDB, min_support: float) -> DataFrame:
+    """The depth-first scheme with perfect extensions as a third part, then the closed filter (perfect extensions alone don't give closed sets)."""
+    coded = Coded(db, min_support)
+    found = written(run_split(coded, "vertical", "prefix_class", coded.groups(None), {"perfect_extensions": True}), "frequent-sets")
+    return decode(closed_filter(found), coded)

@@ -1,27 +1,28 @@
 """Mining closed frequent item sets: one facade over the kernels, and how each is split over tasks.
 
 Common front: infrequent items go, items with equal covers fold into one (few rows), items get codes
-by frequency, rows are packed and equal rows fold into one with a weight. Then the rows are dealt to
-groups, a kernel runs in each, and codes become items again.
+by frequency, rows are packed and equal rows fold into one with a weight. Then subproblems are dealt to
+groups, a kernel runs in each, and codes become items again. A coded database of up to BROADCAST_CELLS goes to
+every task as it is, and no row is shuffled; a larger one is dealt by rows.
 
 prefix_class: a group owns some codes and gets the rows that have any of these, whole; it reports
 the sets whose lowest code it owns, so no set is reported twice and supports are complete.
-first_row: a group owns some rows as first covering rows and gets all rows.
+first_row: a group owns some rows (or pairs of rows) as first covering rows and needs all rows.
 partition_merge: a group owns some rows; repositories of groups are merged pairwise as tables.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rowmeet.kernels import enumerators, flat, prefix_tree, rowset
-from rowmeet.model import TransactionDB
+from rowmeet.model import TransactionDB, absolute_support
 from rowmeet.operators import prepare
-from rowmeet.plans.planner import FEW_ROWS, MOST_CELLS, MinePlan, plan
+from rowmeet.plans.planner import BROADCAST_CELLS, FEW_ROWS, MOST_CELLS, MinePlan, check_split, plan
 from rowmeet.storage import written
 
 FOUND = "items array<int>, support long"
@@ -36,8 +37,6 @@ class Coded:
         self.n = db.n()
         self.min_support = min_support if isinstance(min_support, int) else None
         if self.min_support is None:
-            from rowmeet.model import absolute_support
-
             self.min_support = absolute_support(min_support, lambda: self.n)
         elif self.min_support < 1:
             raise ValueError("an absolute support must be 1 or more")
@@ -46,12 +45,11 @@ class Coded:
         if self.folded:
             folded = written(prepare.fold_items(kept, prepare.number_rows(kept)), "item-classes")
             leaders = prepare.only_leaders(kept, folded)
-            codes = written(prepare.encode_items(leaders, 1, item_order), "codes")
+            codes = prepare.encode_items(leaders, 1, item_order)
             self.names = codes.select("item", "code").join(folded.select(F.col("leader").alias("_l"), F.col("item").alias("_i")), F.col("item") == F.col("_l")).select("code", F.col("_i").alias("item"))
-            self.names = written(self.names, "names")
             kept = leaders
         else:
-            codes = written(prepare.encode_items(kept, 1, item_order), "codes")
+            codes = prepare.encode_items(kept, 1, item_order)
             self.names = codes.select("code", "item")
         self.codes = codes
         self.rows = written(prepare.fold_rows(prepare.horizontal(kept, codes)), "coded-rows")
@@ -62,7 +60,7 @@ class Coded:
 
     def fits(self) -> bool:
         """Whether one task may hold all coded rows."""
-        return self.n_rows * max(1, self.n_codes) <= MOST_CELLS
+        return self.cells <= BROADCAST_CELLS
 
     def groups(self, asked: int | None) -> int:
         """Groups to deal to: as asked, else a few for every core, and more as the database grows, up to one for each code."""
@@ -88,11 +86,11 @@ Kernel = Callable[..., list]
 
 def kernel_of(method: str, options: dict) -> Kernel:
     if method == "cumulative":
-        tree = {k: v for k, v in options.items() if k in ("eliminate", "merge", "order")}
+        tree = {k: v for k, v in options.items() if k in ("eliminate", "merge", "order", "ties", "min_size")}
         return lambda rows, m, s, own, seeds: prefix_tree.mine(rows, m, s, lowest=own, **tree)
     if method == "rowset":
-        rowed = {k: v for k, v in options.items() if k in ("kernel", "containment", "perfect_extensions", "eliminate")}
-        return lambda rows, m, s, own, seeds: rowset.mine(prefix_tree.ordered(rows), m, s, seeds=seeds, **rowed)
+        rowed = {k: v for k, v in options.items() if k in ("kernel", "containment", "perfect_extensions", "eliminate", "skip_rows", "top")}
+        return lambda rows, m, s, own, seeds: rowset.mine(prefix_tree.ordered(rows), m, s, seeds=seeds, lowest=own, **rowed)
     if method == "flat":
         return lambda rows, m, s, own, seeds: flat.mine(prefix_tree.ordered(rows), s)
     if method == "closure_ext":
@@ -104,65 +102,88 @@ def kernel_of(method: str, options: dict) -> Kernel:
     raise ValueError(f"no kernel {method}")
 
 
-def run_split(coded: Coded, method: str, split: str, groups: int, options: dict) -> DataFrame:
-    """(items, support) as codes."""
-    s, kernel = coded.min_support, kernel_of(method, options)
-    rows = coded.rows
-    if split in ("none", "first_row") and not coded.fits():
-        raise ValueError(f"{split} holds the whole database in a task, and this one is too large; take prefix_class or partition_merge")
-    if split == "none":
-        dealt = rows.select(F.lit(0).alias("g"), "items", "weight")
+def own_seeds(g: int, groups: int, n: int, depth: int) -> Iterable[rowset.Seed]:
+    """A group's first rows, or its pairs of first rows."""
+    if depth == 1:
+        return range(g, n, groups)
+    pairs = ((p, q) for p in range(n) for q in (None, *range(p + 1, n)))
+    return (pair for i, pair in enumerate(pairs) if i % groups == g)
+
+
+def mine_group(table: pa.Table, g: int, groups: int, split: str, kernel: Kernel, min_support: int, depth: int) -> pa.Table:
+    """One group's sets, from a table of all rows that can matter to it."""
+    rows, known = as_rows(table)
+    own = seeds = None
+    if split == "prefix_class":
+        own = frozenset(i for i, c in enumerate(known) if c % groups == g)
+        rows = [r for r in rows if not own.isdisjoint(r[0])]
     elif split == "first_row":
-        dealt = rows.select(F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("g"), "items", "weight")
-    elif split == "prefix_class":
-        dealt = rows.select(F.explode(F.array_distinct(F.transform("items", lambda c: c % groups))).alias("g"), "items", "weight")
-    else:
-        raise ValueError(f"no split {split}")
+        rows = sorted(rows, key=lambda r: (len(r[0]), r[0]))
+        seeds = own_seeds(g, groups, len(rows), depth)
+    return as_table(kernel(rows, len(known), min_support, own, seeds), known)
 
-    def run(key: tuple, table: pa.Table) -> pa.Table:
-        g = key[0].as_py()
-        found_rows, known = as_rows(table.sort_by([("weight", "ascending")]) if split != "first_row" else table)
-        own = frozenset(i for i, c in enumerate(known) if c % groups == g) if split == "prefix_class" else None
-        if split == "first_row":
-            found_rows = sorted(found_rows, key=lambda r: (len(r[0]), r[0]))
-        seeds = range(g, len(found_rows), groups) if split == "first_row" else None
-        return as_table(kernel(found_rows, len(known), s, own, seeds), known)
 
-    return dealt.groupBy("g").applyInArrow(run, FOUND)
+def run_split(coded: Coded, method: str, split: str, groups: int, options: dict) -> DataFrame:
+    """(items, support) as codes."""
+    s, kernel, depth = coded.min_support, kernel_of(method, options), options.get("split_depth", 1)
+    spark = coded.rows.sparkSession
+    groups = 1 if split == "none" else groups
+    if coded.fits():
+        whole = coded.rows.select("items", "weight").toArrow()  # of a checked size; goes along with the tasks
+
+        def run_own(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for g in batch.column(0).to_pylist():
+                    yield from mine_group(whole, g, groups, split, kernel, s, depth).to_batches()
+
+        return spark.range(0, groups, 1, groups).mapInArrow(run_own, FOUND)
+    if split != "prefix_class":
+        raise ValueError(f"{split} holds the whole database in a task, and this one has {coded.cells} cells; take prefix_class or partition_merge where the method has it")
+    dealt = coded.rows.select(F.explode(F.array_distinct(F.transform("items", lambda c: c % groups))).alias("g"), "items", "weight")
+    most = dealt.groupBy("g").agg(F.sum(F.size("items").cast("long")).alias("n")).agg(F.max("n")).first()[0] or 0
+    if most > MOST_CELLS:
+        raise ValueError(f"a group would hold {most} cells; take more groups or partition_merge")
+    return dealt.groupBy("g").applyInArrow(lambda key, table: mine_group(table.select(["items", "weight"]), key[0].as_py(), groups, split, kernel, s, depth), FOUND)
 
 
 def merge_repositories(repos: DataFrame) -> DataFrame:
     """Repositories (part, items, support) of two parts each become one: intersections of pairs that share an item, with summed
-    supports, and all sets that were there; the maximum counts."""
+    supports, and all sets that were there; the maximum counts. A pair meets once, at the lowest item that both have."""
     half = F.floor(F.col("part") / 2).cast("int")
-    sides = repos.select(half.alias("part"), (F.col("part") % 2).alias("side"), "items", "support").withColumn("id", F.xxhash64("items"))
-    cells = sides.select("part", "side", "id", F.explode("items").alias("c"))
-    pairs = cells.where("side = 0").select("part", "c", F.col("id").alias("a")).join(cells.where("side = 1").select("part", "c", F.col("id").alias("b")), ["part", "c"]).select("part", "a", "b").distinct()
-    left = sides.where("side = 0").select("part", F.col("id").alias("a"), F.col("items").alias("_x"), F.col("support").alias("_s"))
-    right = sides.where("side = 1").select("part", F.col("id").alias("b"), F.col("items").alias("_y"), F.col("support").alias("_t"))
-    met = pairs.join(left, ["part", "a"]).join(right, ["part", "b"]).select("part", F.array_intersect("_x", "_y").alias("items"), (F.col("_s") + F.col("_t")).alias("support"))
+    sides = repos.select(half.alias("part"), (F.col("part") % 2).alias("side"), "items", "support")
+    cells = sides.select("part", "side", F.col("items").alias("held"), "support", F.explode("items").alias("c"))
+    left = cells.where("side = 0").select("part", "c", F.col("held").alias("_x"), F.col("support").alias("_s"))
+    right = cells.where("side = 1").select("part", "c", F.col("held").alias("_y"), F.col("support").alias("_t"))
+    met = left.join(right, ["part", "c"]).withColumn("items", F.array_intersect("_x", "_y")).where(F.col("c") == F.array_min("items"))
+    met = met.select("part", "items", (F.col("_s") + F.col("_t")).alias("support"))
     return sides.select("part", "items", "support").unionByName(met).groupBy("part", "items").agg(F.max("support").alias("support"))
 
 
 def run_partition_merge(coded: Coded, parts: int, eliminate: bool = True) -> DataFrame:
-    """One repository a part of the rows, then rounds of pairwise merges; infrequent sets go only at the end."""
+    """One repository a part of the rows, then rounds of pairwise merges; infrequent sets go only at the end.
+
+    For item elimination each part is told how often its items occur in all rows.
+    """
     s = coded.min_support
-    whole = {r["code"]: r["n"] for r in coded.rows.select(F.explode("items").alias("code"), "weight").groupBy("code").agg(F.sum("weight").alias("n")).collect()} if eliminate and coded.n_codes <= 1_000_000 else None
+    dealt = coded.rows.select(F.pmod(F.xxhash64("items"), F.lit(parts)).cast("int").alias("part"), "items", "weight")
 
-    def run(key: tuple, table: pa.Table) -> pa.Table:
+    def run(key: tuple, table: pa.Table, totals: pa.Table) -> pa.Table:
         rows, known = as_rows(table)
         elsewhere = None
-        if whole is not None:
+        if eliminate:
+            whole = dict(zip(totals.column("code").to_pylist(), totals.column("n").to_pylist(), strict=True))
             elsewhere = [whole[c] for c in known]
             for codes, w in rows:
                 for c in codes:
                     elsewhere[c] -= w
-        tree = prefix_tree.build(prefix_tree.ordered(rows), len(known), s, eliminate=whole is not None, elsewhere=elsewhere)
+        tree = prefix_tree.build(prefix_tree.ordered(rows), len(known), s, eliminate=eliminate, elsewhere=elsewhere)
         found = as_table(list(tree.report(1)), known)
         return found.add_column(0, "part", pa.array([key[0].as_py()] * len(found), pa.int32()))
 
-    dealt = coded.rows.select(F.pmod(F.xxhash64("items"), F.lit(parts)).cast("int").alias("part"), "items", "weight")
-    repos = written(dealt.groupBy("part").applyInArrow(run, "part int, " + FOUND), "repositories")
+    cells = dealt.select("part", "weight", F.explode("items").alias("code"))
+    whole = cells.groupBy("code").agg(F.sum("weight").alias("n"))
+    totals = cells.select("part", "code").distinct().join(whole, "code").select(F.col("part").alias("of"), "code", "n")
+    repos = written(dealt.groupBy("part").cogroup(totals.groupBy("of")).applyInArrow(run, "part int, " + FOUND), "repositories")
     while parts > 1:
         repos = written(merge_repositories(repos), "repositories")
         parts = -(-parts // 2)
@@ -188,33 +209,55 @@ def with_empty_set(sets: DataFrame, coded: Coded) -> DataFrame:
     return sets.unionByName(sets.sparkSession.createDataFrame([([], 0, coded.n, 1.0)], sets.schema))
 
 
-def mine_cumulative(db: TransactionDB, min_support: float, *, item_order: str = "asc_freq", row_order: str = "asc_size", eliminate_items: bool = True,
-                    merge: str = "in_place", split: str = "prefix_class", groups: int | None = None, include_empty: bool = False, fold: bool | None = None) -> DataFrame:
-    """Closed frequent sets by cumulative intersection in a prefix tree."""
-    coded = Coded(db, min_support, item_order, fold)
+def mine_cumulative(db: TransactionDB, min_support: float, *, item_order: str = "asc_freq", row_order: str = "asc_size", ties: str = "codes", eliminate_items: bool = True,
+                    merge: str = "in_place", split: str = "prefix_class", groups: int | None = None, include_empty: bool = False, fold: bool | None = None, min_size: int = 1) -> DataFrame:
+    """Closed frequent sets by cumulative intersection in a prefix tree. min_size: only sets of at least so many items (then items don't fold)."""
+    check_split("cumulative", split)
+    coded = Coded(db, min_support, item_order, False if min_size > 1 else fold)
     groups = coded.groups(groups)
     if split == "partition_merge":
-        found = run_partition_merge(coded, groups, eliminate_items)
+        found = run_partition_merge(coded, groups, eliminate_items).where(F.size("items") >= min_size)
     else:
-        found = run_split(coded, "cumulative", split, groups, {"eliminate": eliminate_items, "merge": merge, "order": row_order})
+        found = run_split(coded, "cumulative", split, groups, {"eliminate": eliminate_items, "merge": merge, "order": row_order, "ties": ties, "min_size": min_size})
     sets = decode(found, coded)
     return with_empty_set(sets, coded) if include_empty else sets
 
 
+def mine_transposed(db: TransactionDB, min_support: float) -> DataFrame:
+    """Closed frequent sets by cumulative intersection of items as sets of rows.
+
+    The closed sets of the transposed database are the closed row sets, one for each closed item set; those of at least
+    min_support rows are mined, and the items that all their rows have are the result.
+    """
+    s, n = db.threshold(min_support), db.n()
+    other = prepare.transpose(db).stored()
+    rows = written(mine_cumulative(other, 1, min_size=s, fold=False), "closed-row-sets")
+    from rowmeet.operators.notions import cover
+
+    found = cover(rows.select("items"), other).select(F.col("tids").alias("items"), F.size("items").alias("support"))
+    return with_measures(found, n)
+
+
 def mine_rowset(db: TransactionDB, min_support: float, *, kernel: str = "table", containment: str = "cover", perfect_extensions: bool = True, eliminate_items: bool = True,
-                split: str = "first_row", groups: int | None = None, include_empty: bool = False, fold: bool | None = None) -> DataFrame:
-    """Closed frequent sets by depth-first enumeration of row sets."""
+                skip_rows: bool = True, top: str = "flat", split: str | None = None, split_depth: int = 1, groups: int | None = None, include_empty: bool = False, fold: bool | None = None) -> DataFrame:
+    """Closed frequent sets by depth-first enumeration of row sets.
+
+    split: by first row where every task may hold the database, else by owned codes. split_depth: 2 deals pairs of first rows.
+    """
     if containment == "repository":
+        if split not in (None, "none"):
+            raise ValueError("a repository needs one sequence of subproblems: split none")
         split = "none"
     coded = Coded(db, min_support, "asc_freq", fold)
-    options = {"kernel": kernel, "containment": containment, "perfect_extensions": perfect_extensions, "eliminate": eliminate_items}
+    split = check_split("rowset_table", split or ("first_row" if coded.fits() else "prefix_class"))
+    options = {"kernel": kernel, "containment": containment, "perfect_extensions": perfect_extensions, "eliminate": eliminate_items, "skip_rows": skip_rows, "top": top, "split_depth": split_depth}
     sets = decode(run_split(coded, "rowset", split, coded.groups(groups), options), coded)
     return with_empty_set(sets, coded) if include_empty else sets
 
 
 def mine_rowset_original(db: TransactionDB, min_support: float) -> DataFrame:
-    """The row-set scheme as it was before: lists, repository, no item elimination."""
-    return mine_rowset(db, min_support, kernel="list", containment="repository", eliminate_items=False)
+    """The row-set scheme as it was before: lists, a repository with a linked top level, every row looked at, no item elimination."""
+    return mine_rowset(db, min_support, kernel="list", containment="repository", eliminate_items=False, skip_rows=False, top="linked")
 
 
 def plan_for(db: TransactionDB, min_support: float, algorithm: str = "auto") -> MinePlan:
@@ -223,25 +266,33 @@ def plan_for(db: TransactionDB, min_support: float, algorithm: str = "auto") ->
     return plan(db.n(), prepare.item_frequency(db).where(F.col("freq") >= s).count(), s, algorithm)
 
 
-def mine(db: TransactionDB, min_support: float, target: str = "closed", algorithm: str = "auto", must_contain: list[str] | None = None, **options: object) -> DataFrame:
+def mine(db: TransactionDB, min_support: float, target: str = "closed", algorithm: str = "auto", must_contain: list[str] | None = None, orientation: str = "rows", **options: object) -> DataFrame:
     """One entry for all methods. target: closed, maximal, frequent or closed_rows.
 
-    must_contain: only sets that hold these items, by mining the rows that have them all.
+    must_contain: only sets that hold these items, by mining the rows that have them all; measures stay those of the whole database.
+    orientation: rows, items (cumulative intersection of the transposed database), or auto: whichever side is the smaller.
     """
     from rowmeet.operators import baselines, notions
 
+    n = None
     if must_contain:
         wanted = db.incidence.where(F.col("item").isin(must_contain)).groupBy("tid").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") == len(set(must_contain))).select("tid")
-        s = db.threshold(min_support)
+        s, n = db.threshold(min_support), db.n()
         db, min_support = TransactionDB(db.cells.join(wanted, "tid", "left_semi")), s
-    if algorithm == "auto":
-        algorithm = plan_for(db, min_support).method
+    if orientation not in ("auto", "rows", "items"):
+        raise ValueError(f"no orientation {orientation}")
+    if orientation == "auto" or algorithm == "auto":
+        planned = plan_for(db, min_support)
+        orientation = planned.orientation if orientation == "auto" else orientation
+        algorithm = ("cumulative" if orientation == "items" else planned.method) if algorithm == "auto" else algorithm
     methods = {
         "cumulative": mine_cumulative, "rowset_table": mine_rowset, "rowset_list": lambda d, s, **o: mine_rowset(d, s, kernel="list", **o), "rowset_original": mine_rowset_original,
         "flat": baselines.mine_flat, "closure_ext": baselines.mine_closure_ext, "fpgrowth": baselines.mine_fpgrowth_closed,
         "levelwise": baselines.mine_levelwise_closed, "vertical": baselines.mine_vertical_closed, "horizontal": baselines.mine_horizontal_closed,
     }
-    closed = methods[algorithm](db, min_support, **options)
+    closed = mine_transposed(db, min_support) if orientation == "items" else methods[algorithm](db, min_support, **options)
+    if n is not None:
+        closed = with_measures(closed.select("items", "support"), n)
     if target == "closed":
         return closed
     closed = written(closed, "closed-sets")

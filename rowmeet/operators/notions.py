@@ -6,7 +6,7 @@ joins and aggregations on the long incidence table; nothing is collected.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -16,9 +16,14 @@ from rowmeet.model import TransactionDB
 MOST_EXPANDED = 20
 
 
+def key_of(column: str) -> Column:
+    """A set as one string, as JSON: different sets differ in it, whatever their items hold."""
+    return F.to_json(column)
+
+
 def keyed(sets: DataFrame) -> DataFrame:
-    """(key, items): one row a set; the key is the items themselves as text, apart by a character that no item should hold."""
-    return sets.select(F.concat_ws("\x1f", "items").alias("key"), "items").dropDuplicates(["key"])
+    """(key, items): one row a set."""
+    return sets.select(key_of("items").alias("key"), "items").dropDuplicates(["key"])
 
 
 def cover(sets: DataFrame, db: TransactionDB) -> DataFrame:
@@ -33,7 +38,7 @@ def cover(sets: DataFrame, db: TransactionDB) -> DataFrame:
 
 def support(sets: DataFrame, db: TransactionDB) -> DataFrame:
     """(items, support), 0 where no row holds the set."""
-    counts = cover(sets, db).select(F.concat_ws("\x1f", "items").alias("key"), "support")
+    counts = cover(sets, db).select(key_of("items").alias("key"), "support")
     return keyed(sets).join(counts, "key", "left").select("items", F.coalesce("support", F.lit(0)).cast("long").alias("support"))
 
 
@@ -43,7 +48,7 @@ def frequent(sets: DataFrame, db: TransactionDB, min_support: float) -> DataFram
 
 def _shared(sets: DataFrame, db: TransactionDB) -> DataFrame:
     """(key, items, support, item): items in every row of each set's cover, the set's own among them."""
-    rows = cover(sets, db).select(F.concat_ws("\x1f", "items").alias("key"), "items", "support", F.explode("tids").alias("tid"))
+    rows = cover(sets, db).select(key_of("items").alias("key"), "items", "support", F.explode("tids").alias("tid"))
     met = rows.join(db.incidence, "tid").groupBy("key", "items", "support", "item").agg(F.count(F.lit(1)).alias("_n"))
     return met.where(F.col("_n") == F.col("support")).select("key", "items", "support", "item")
 
@@ -61,14 +66,14 @@ def close_items(sets: DataFrame, db: TransactionDB) -> DataFrame:
 
 def is_closed_by_support(sets: DataFrame, db: TransactionDB) -> DataFrame:
     """(items, closed): no single added item keeps the support."""
-    open_ = perfect_extensions(sets, db).select(F.concat_ws("\x1f", "items").alias("key")).distinct().withColumn("_open", F.lit(True))
-    held = support(sets, db).withColumn("key", F.concat_ws("\x1f", "items"))
+    open_ = perfect_extensions(sets, db).select(key_of("items").alias("key")).distinct().withColumn("_open", F.lit(True))
+    held = support(sets, db).withColumn("key", key_of("items"))
     return held.join(open_, "key", "left").select("items", (F.col("_open").isNull() & (F.col("support") > 0)).alias("closed"))
 
 
 def is_closed_by_cover(sets: DataFrame, db: TransactionDB) -> DataFrame:
     """(items, closed): the set equals the intersection of its cover."""
-    found = close_items(sets, db).select(F.concat_ws("\x1f", "items").alias("key"), "closure")
+    found = close_items(sets, db).select(key_of("items").alias("key"), "closure")
     return keyed(sets).join(found, "key", "left").select("items", F.coalesce(F.col("closure") == F.col("items"), F.lit(False)).alias("closed"))
 
 
@@ -79,7 +84,7 @@ def galois_f(sets: DataFrame, db: TransactionDB) -> DataFrame:
 
 def galois_g(row_sets: DataFrame, db: TransactionDB) -> DataFrame:
     """(tids, items): row sets to the items that all their rows have; the empty row set to the item base."""
-    wanted = row_sets.select(F.concat_ws("\x1f", F.transform("tids", lambda t: t.cast("string"))).alias("key"), "tids").dropDuplicates(["key"])
+    wanted = row_sets.select(key_of("tids").alias("key"), "tids").dropDuplicates(["key"])
     rows = wanted.where(F.size("tids") > 0).select("key", "tids", F.explode("tids").alias("tid"))
     met = rows.join(db.incidence, "tid").groupBy("key", "item").agg(F.count(F.lit(1)).alias("_n"))
     shared = wanted.join(met, "key").where(F.col("_n") == F.size("tids")).groupBy("key").agg(F.sort_array(F.collect_list("item")).alias("items"))
@@ -92,8 +97,8 @@ def galois_g(row_sets: DataFrame, db: TransactionDB) -> DataFrame:
 def close_rows(row_sets: DataFrame, db: TransactionDB) -> DataFrame:
     """(tids, closure): all rows that have what the given rows have in common; row sets without a common item close to all rows."""
     items = galois_g(row_sets, db)
-    covers = cover(items.select("items").distinct(), db).select(F.concat_ws("\x1f", "items").alias("key"), F.col("tids").alias("closure"))
-    return items.withColumn("key", F.concat_ws("\x1f", "items")).join(covers, "key").select("tids", "closure")
+    covers = cover(items.select("items").distinct(), db).select(key_of("items").alias("key"), F.col("tids").alias("closure"))
+    return items.withColumn("key", key_of("items")).join(covers, "key").select("tids", "closure")
 
 
 def closed_row_sets(closed: DataFrame, db: TransactionDB) -> DataFrame:
@@ -112,7 +117,7 @@ def _supersets(sets: DataFrame, of: DataFrame) -> DataFrame:
 
 def maximal(closed: DataFrame) -> DataFrame:
     """Of closed (or all) frequent sets, those without a frequent superset."""
-    sets = closed.withColumn("key", F.concat_ws("\x1f", "items"))
+    sets = closed.withColumn("key", key_of("items"))
     inside = _supersets(sets.select("key", "items"), sets.select("key", "items")).where(F.size("other") > F.size("items")).select("key").distinct()
     return sets.join(inside, "key", "left_anti").drop("key")
 
@@ -146,7 +151,7 @@ def expand_closed(closed: DataFrame, max_size: int | None = None) -> DataFrame:
 def support_from_closed(sets: DataFrame, closed: DataFrame) -> DataFrame:
     """(items, support): the largest support of a closed superset; null for sets that aren't frequent."""
     wanted = keyed(sets)
-    of = closed.select(F.concat_ws("\x1f", "items").alias("key"), "items", "support")
+    of = closed.select(key_of("items").alias("key"), "items", "support")
     found = _supersets(wanted, of).groupBy("key").agg(F.max("support").alias("support"))
     return wanted.join(found, "key", "left").select("items", "support")
 

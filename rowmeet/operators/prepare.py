@@ -19,6 +19,17 @@ def item_frequency(db: TransactionDB) -> DataFrame:
     return db.incidence.groupBy("item").agg(F.count(F.lit(1)).alias("freq"))
 
 
+def approximate_shape(db: TransactionDB, error: float = 0.02) -> DataFrame:
+    """(rows, items): about how many there are, in one pass with bounded memory, for planning."""
+    return db.cells.agg(F.approx_count_distinct("tid", error).alias("rows"), F.approx_count_distinct("item", error).alias("items"))
+
+
+def frequency_map(db: TransactionDB, min_support: int) -> DataFrame:
+    """(counts): item -> frequency of the frequent items, as one map: the counters that elimination starts from. For few items."""
+    often = item_frequency(db).where(F.col("freq") >= min_support)
+    return often.agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("item", "freq")))).alias("counts"))
+
+
 def filter_items(db: TransactionDB, min_support: int) -> TransactionDB:
     """Without infrequent items; rows stay, empty ones as well."""
     often = item_frequency(db).where(F.col("freq") >= min_support).select("item")
@@ -84,10 +95,24 @@ def vertical_bits(db: TransactionDB, rows: DataFrame) -> DataFrame:
     return words.groupBy("item").agg(F.sort_array(F.collect_list(F.struct("word", "bits"))).alias("words"))
 
 
+#: Stretches of rows that an item's cells are counted in.
+STRETCHES = 1024
+
+
 def suffix_matrix(db: TransactionDB, rows: DataFrame) -> DataFrame:
-    """(tid, item, rem): for every cell, how many rows from this one on have the item. Cells that aren't there would be 0."""
-    after = Window.partitionBy("item").orderBy("ord").rowsBetween(Window.currentRow, Window.unboundedFollowing)
-    return db.incidence.join(rows, "tid").select("tid", "item", F.count(F.lit(1)).over(after).alias("rem"))
+    """(tid, item, rem): for every cell, how many rows from this one on have the item. Cells that aren't there would be 0.
+
+    Linear: rows are cut into stretches, a running count goes backwards through each item's cells of a stretch, and the
+    later stretches' cells are added. So an item that all rows have is counted by many tasks.
+    """
+    cells = written(db.incidence.join(rows, "tid").select("tid", "item", "ord"), "ordered-cells")
+    width = F.lit(max(1, -(-(cells.agg(F.max("ord")).first()[0] or 0) // STRETCHES)))
+    cut = cells.withColumn("_at", F.floor(F.col("ord") / width).cast("int"))
+    backwards = Window.partitionBy("item", "_at").orderBy(F.col("ord").desc()).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    inside = cut.withColumn("_here", F.count(F.lit(1)).over(backwards))
+    after = Window.partitionBy("item").orderBy(F.col("_at").desc()).rowsBetween(Window.unboundedPreceding, -1)
+    later = cut.groupBy("item", "_at").agg(F.count(F.lit(1)).alias("_n")).select("item", "_at", F.coalesce(F.sum("_n").over(after), F.lit(0)).alias("_later"))
+    return inside.join(later, ["item", "_at"]).select("tid", "item", (F.col("_here") + F.col("_later")).alias("rem"))
 
 
 def discretize(df: DataFrame, key: str, values: str, up: float = 0.2, down: float = -0.2) -> DataFrame:
@@ -116,8 +141,9 @@ def fold_rows(rows: DataFrame) -> DataFrame:
 
 def fold_items(db: TransactionDB, rows: DataFrame) -> DataFrame:
     """(item, leader): items with equal covers, named by the smallest of them. rows: (tid, ord)."""
-    bits = vertical_bits(db, rows)
-    return bits.select("item", F.min("item").over(Window.partitionBy("words")).alias("leader"))
+    bits = written(vertical_bits(db, rows), "covers")
+    leaders = bits.groupBy("words").agg(F.min("item").alias("leader"))
+    return bits.join(leaders, "words").select("item", "leader")
 
 
 def only_leaders(db: TransactionDB, folded: DataFrame) -> TransactionDB:

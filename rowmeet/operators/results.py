@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from rowmeet.operators.notions import support_from_closed
 from rowmeet.storage import written
@@ -43,6 +44,23 @@ def diff_results(new: DataFrame, old: DataFrame) -> DataFrame:
     return both.select("itemset", change.alias("change"), "old_support", "new_support").where("change IS NOT NULL")
 
 
+def in_both(one: DataFrame, two: DataFrame) -> DataFrame:
+    """(items, support) that two results have alike."""
+    return one.select("items", "support").intersect(two.select("items", "support"))
+
+
+def only_in(one: DataFrame, two: DataFrame) -> DataFrame:
+    """(items, support) of one result that the other lacks, with repeats."""
+    return one.select("items", "support").exceptAll(two.select("items", "support"))
+
+
+def support_steps(sets: DataFrame) -> DataFrame:
+    """(support, sets, lower, higher): sets at each support, with those at the next lower and the next higher support that occur."""
+    counts = sets.groupBy("support").agg(F.count(F.lit(1)).alias("sets"))
+    by = Window.partitionBy(F.lit(0)).orderBy("support")  # as many rows as there are supports
+    return counts.select("support", "sets", F.lag("sets").over(by).alias("lower"), F.lead("sets").over(by).alias("higher"))
+
+
 def rules(closed: DataFrame, min_confidence: float, n: int) -> DataFrame:
     """Association rules with one consequent from closed sets: antecedent, consequent, support, confidence, lift.
 

@@ -113,11 +113,29 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return prepare.transpose(workloads.clicks(spark, d)).cells
 
 
-@query("doc_tokens_first64", head("docs") + " SELECT tid, item FROM tx")
+@query("doc_tokens", head("docs") + " SELECT tid, item FROM tx")
 def _(spark: SparkSession, d: str) -> DataFrame:
     return workloads.document_tokens(spark, d).incidence
 
 
+@query("doc_tokens_first64", head("first64") + " SELECT tid, item FROM tx")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    return workloads.first_documents(spark, d).incidence
+
+
+@query("approximate_shape_clicks", "SELECT true AS rows_close, true AS items_close")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    db = stored("clicks")(spark, d)
+    exact = db.cells.agg(F.count_distinct("tid").alias("n"), F.count_distinct("item").alias("m"))
+    about = prepare.approximate_shape(db).crossJoin(exact)  # one row each
+    return about.select((F.abs(F.col("rows") - F.col("n")) <= 0.1 * F.col("n")).alias("rows_close"), (F.abs(F.col("items") - F.col("m")) <= 0.1 * F.col("m")).alias("items_close"))
+
+
+@query("frequency_map_orders", head("orders") + " SELECT item, count(*) AS freq FROM tx GROUP BY item HAVING count(*) >= 60")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    return prepare.frequency_map(workloads.order_brands(spark, d), 60).select(F.explode("counts").alias("item", "freq"))
+
+
 @query("fold_rows_orders", head("orders") + """
 SELECT items, count(*) AS weight FROM (SELECT tid, array_to_string(list(item ORDER BY item), '|') AS items FROM tx GROUP BY tid) GROUP BY items""")
 def _(spark: SparkSession, d: str) -> DataFrame:
@@ -233,6 +251,16 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return by_support.join(by_cover, "items").where("closed = same").select(joined("items").alias("itemset"), "closed")
 
 
+@query("closed_tests_expr", head("expr") + """, often AS (SELECT item, count(*) AS n FROM tx GROUP BY item HAVING count(*) >= 3),
+ext AS (SELECT a.item AS own, b.item AS other FROM tx a JOIN often o USING (item) JOIN tx b ON a.tid = b.tid GROUP BY a.item, b.item, o.n HAVING count(*) = o.n)
+SELECT own AS itemset, count(*) = 1 AS by_support, count(*) = 1 AS by_cover FROM ext GROUP BY own""")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    db = stored("expr")(spark, d)
+    sets = written(prepare.item_frequency(db).where("freq >= 3").select(F.array("item").alias("items")), "sets")
+    by_support = notions.is_closed_by_support(sets, db).withColumnRenamed("closed", "by_support")
+    return by_support.join(notions.is_closed_by_cover(sets, db).withColumnRenamed("closed", "by_cover"), "items").select(joined("items").alias("itemset"), "by_support", "by_cover")
+
+
 # --- miners ------------------------------------------------------------------------------------------------------
 
 MINERS: dict[str, Callable[[TransactionDB, int], DataFrame]] = {
@@ -246,25 +274,37 @@ MINERS: dict[str, Callable[[TransactionDB, int], DataFrame]] = {
     "rowset_list": lambda db, s: miners.mine_rowset(db, s, kernel="list"),
     "rowset_repository": lambda db, s: miners.mine_rowset(db, s, containment="repository"),
     "rowset_original": miners.mine_rowset_original,
+    "rowset_sparse": lambda db, s: miners.mine_rowset(db, s, kernel="sparse"),
+    "rowset_pairs": lambda db, s: miners.mine_rowset(db, s, split_depth=2),
+    "rowset_owned": lambda db, s: miners.mine_rowset(db, s, split="prefix_class"),
+    "rowset_linked": lambda db, s: miners.mine_rowset(db, s, containment="repository", top="linked"),
+    "rowset_noprune": lambda db, s: miners.mine_rowset(db, s, perfect_extensions=False, eliminate_items=False),
+    "transposed": miners.mine_transposed,
     "flat": baselines.mine_flat,
     "flat_kernel": lambda db, s: baselines.mine_flat(db, s, kernel=True),
     "fpgrowth_closed": baselines.mine_fpgrowth_closed,
     "levelwise": baselines.mine_levelwise_closed,
     "vertical_dfs": baselines.mine_vertical_closed,
     "horizontal_dfs": baselines.mine_horizontal_closed,
+    "dfs_perfect": baselines.mine_dfs_closed,
     "closure_ext": baselines.mine_closure_ext,
 }
 
 
-def closed_query(workload: str, method: str, s: int) -> Query:
+def closed_query(workload: str, method: str, s: float) -> Query:
     return lambda spark, d: results.as_text(MINERS[method](stored(workload)(spark, d), s))
 
 
 for _method in MINERS:
     query(f"closed_{_method}_expr", oracles.closed_sets("expr", 3))(closed_query("expr", _method, 3))
-for _name, _s, _form in (("genes", 3, "primal"), ("nation", 10, "dual"), ("docs", 25, "dual"), ("clicks", 4, "primal"), ("brand", 8, "dual")):
+for _name, _s, _form in (("genes", 3, "primal"), ("nation", 10, "dual"), ("clicks", 4, "primal"), ("brand", 8, "dual")):
     for _method in ("cumulative", "rowset_table"):
         query(f"closed_{_method}_{_name}", oracles.closed_sets(_name, _s, _form))(closed_query(_name, _method, _s))
+query("closed_transposed_genes", oracles.closed_sets("genes", 3, "primal"))(lambda spark, d: results.as_text(miners.mine(stored("genes")(spark, d), 3, orientation="auto")))
+#: All documents: sets that half of them have.
+HALF = "(SELECT ceil(0.5 * count(DISTINCT tid)) FROM tx)"
+for _method in ("cumulative", "rowset_table"):
+    query(f"closed_{_method}_docs", oracles.closed_sets("docs", HALF, "primal"))(closed_query("docs", _method, 0.5))
 
 JOINS = head("orders") + """
 SELECT item AS itemset, 1::BIGINT AS size, count(*) AS support FROM tx GROUP BY item HAVING count(*) >= 60
@@ -315,12 +355,29 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return results.diff_results(written(miners.mine_cumulative(db, 5), "closed-sets"), low)
 
 
+@query("common_sets_expr", dual("expr", 5) + " SELECT array_to_string(items, '|') AS itemset, support FROM closed")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    db, low = closed_expr(spark, d, 3)
+    return results.in_both(low, written(miners.mine_cumulative(db, 5), "closed-sets")).select(joined("items").alias("itemset"), "support")
+
+
+@query("lost_sets_expr", dual("expr", 3) + " SELECT array_to_string(items, '|') AS itemset, support FROM closed WHERE support < 5")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    db, low = closed_expr(spark, d, 3)
+    return results.only_in(low, written(miners.mine_cumulative(db, 5), "closed-sets")).select(joined("items").alias("itemset"), "support")
+
+
+@query("support_steps_expr", dual("expr", 3) + """ SELECT support, count(*) AS sets, lag(count(*)) OVER (ORDER BY support) AS lower, lead(count(*)) OVER (ORDER BY support) AS higher FROM closed GROUP BY support""")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    return results.support_steps(closed_expr(spark, d, 3)[1])
+
+
 @query("must_contain_expr", dual("expr", 3) + """, most AS (SELECT item FROM tx GROUP BY item ORDER BY count(*) DESC, item LIMIT 1)
-SELECT array_to_string(items, '|') AS itemset, len(items)::BIGINT AS size, support FROM closed WHERE list_contains(items, (SELECT item FROM most))""")
+SELECT array_to_string(items, '|') AS itemset, len(items)::BIGINT AS size, support, (support * 1000 // (SELECT count(*) FROM rows_))::BIGINT AS permille FROM closed WHERE list_contains(items, (SELECT item FROM most))""")
 def _(spark: SparkSession, d: str) -> DataFrame:
     db = stored("expr")(spark, d)
     top = prepare.item_frequency(db).orderBy(F.col("freq").desc(), "item").first()["item"]
-    return results.as_text(miners.mine(db, 3, algorithm="cumulative", must_contain=[top]))
+    return results.as_text(miners.mine(db, 3, algorithm="cumulative", must_contain=[top]), F.floor(F.col("rel_support") * 1000 + 1e-9).cast("long").alias("permille"))
 
 
 @query("rules_expr", dual("expr", 3) + """, parts AS (SELECT items, support, unnest(items) AS consequent FROM closed WHERE len(items) > 1),
@@ -358,6 +415,6 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return repository.clicks_to_views(workloads.table(spark, d, "events")).select("click_id", "view_id")
 
 
-@query("clicks_stream_batch")
+@query("clicks_stream_batch", oracles.closed_sets("sessions", 3, "primal"))
 def _(spark: SparkSession, d: str) -> DataFrame:
     return results.as_text(repository.follow_events(spark, d, 3))

@@ -12,8 +12,12 @@ TX = {
     "expr": "SELECT DISTINCT pos::BIGINT AS tid, vec_id || sign AS item FROM cells",
     "genes": "SELECT DISTINCT vec_id AS tid, pos || sign AS item FROM cells",
     "nation": """SELECT DISTINCT nation::BIGINT AS tid, part || sign AS item FROM levels""",
-    "docs": """SELECT DISTINCT doc_id AS tid, item FROM (SELECT doc_id, unnest(regexp_split_to_array(lower(text), '[^a-z]+')) AS item
+    "first64": """SELECT DISTINCT doc_id AS tid, item FROM (SELECT doc_id, unnest(regexp_split_to_array(lower(text), '[^a-z]+')) AS item
       FROM (SELECT doc_id, text FROM documents WHERE doc_id IS NOT NULL ORDER BY doc_id LIMIT 64)) WHERE item <> ''""",
+    "docs": """SELECT DISTINCT doc_id AS tid, item FROM (SELECT doc_id, unnest(regexp_split_to_array(lower(text), '[^a-z]+')) AS item
+      FROM documents WHERE doc_id IS NOT NULL) WHERE item <> ''""",
+    "sessions": """SELECT DISTINCT user_id || '@' || strftime(ts, '%Y-%m-%d') AS tid, event_type || ':' || (props::JSON ->> '$.k') AS item FROM events
+      WHERE date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 DAY""",
     "clicks": "SELECT DISTINCT event_type || ':' || (props::JSON ->> '$.k') AS tid, user_id || '@' || strftime(ts, '%Y-%m-%d') AS item FROM events",
     "brand": "SELECT DISTINCT p_brand AS tid, l_orderkey::VARCHAR AS item FROM lineitem JOIN part ON l_partkey = p_partkey",
     "orders": "SELECT DISTINCT l_orderkey AS tid, p_brand AS item FROM lineitem JOIN part ON l_partkey = p_partkey",
@@ -51,7 +55,7 @@ closed AS (SELECT list(item ORDER BY item) AS items, masks.m AS m, any_value(bit
   FROM masks JOIN cov ON cov.m & masks.m = masks.m GROUP BY masks.m)"""
 
 
-def primal(name: str, s: int) -> str:
+def primal(name: str, s: int | str) -> str:
     """Adds closed(items, support) from intersections of rows."""
     return f"""{head(name)},
 often AS (SELECT item FROM tx GROUP BY item HAVING count(*) >= {s}),
@@ -65,5 +69,5 @@ closed AS (SELECT meets.items, count(*)::BIGINT AS support FROM meets JOIN packe
 SETS = "SELECT array_to_string(items, '|') AS itemset, len(items)::BIGINT AS size, support FROM closed"
 
 
-def closed_sets(name: str, s: int, form: str = "dual") -> str:
+def closed_sets(name: str, s: int | str, form: str = "dual") -> str:
     return (dual if form == "dual" else primal)(name, s) + "\n" + SETS

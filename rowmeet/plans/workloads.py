@@ -53,10 +53,16 @@ def nation_parts(spark: SparkSession, sf_dir: str) -> TransactionDB:
 
 
 def document_tokens(spark: SparkSession, sf_dir: str) -> TransactionDB:
-    """The first 64 documents as rows of their distinct tokens: sparse binary features."""
-    docs = table(spark, sf_dir, "documents").select("doc_id", "text").where("doc_id IS NOT NULL").orderBy("doc_id").limit(64)
-    tokens = docs.select(F.col("doc_id").alias("tid"), F.explode(F.split(F.lower("text"), "[^a-z]+")).alias("item")).where("item <> ''")
-    return TransactionDB.from_long(tokens)
+    """Documents as rows of their distinct tokens: sparse binary features."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text").where("doc_id IS NOT NULL")
+    return TransactionDB.from_long(docs.select(F.col("doc_id").alias("tid"), F.explode(F.split(F.lower("text"), "[^a-z]+")).alias("item")).where("item <> ''"))
+
+
+def first_documents(spark: SparkSession, sf_dir: str) -> TransactionDB:
+    """The first 64 records, as the experiment takes them: a selection of rows by prepare.take_rows, for the benchmark and the query named for it."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text").where("doc_id IS NOT NULL")
+    first = prepare.take_rows(TransactionDB(docs.select(F.col("doc_id").alias("tid"), F.col("text").alias("item"))), 64).cells
+    return TransactionDB.from_long(first.select("tid", F.explode(F.split(F.lower("item"), "[^a-z]+")).alias("item")).where("item <> ''"))
 
 
 def clicks(spark: SparkSession, sf_dir: str) -> TransactionDB:
@@ -90,6 +96,6 @@ EIGHT_ROWS = {1: "ac", 2: "bde", 3: "abc", 4: "ce", 5: "abcd", 6: "bd", 7: "bde"
 
 Workload = Callable[[SparkSession, str], TransactionDB]
 ALL: dict[str, Workload] = {
-    "expr": expression, "genes": expression_genes, "nation": nation_parts, "docs": document_tokens,
+    "expr": expression, "genes": expression_genes, "nation": nation_parts, "docs": document_tokens, "first64": first_documents,
     "clicks": clicks, "brand": brand_orders, "orders": order_brands,
 }

@@ -14,7 +14,7 @@ from pyspark.sql.streaming import StreamingQuery
 
 from rowmeet.model import TransactionDB
 from rowmeet.operators.miners import merge_repositories, mine_cumulative
-from rowmeet.storage import shared_path
+from rowmeet.storage import shared_path, written
 
 #: Sets beyond which a repository refuses to grow: a stated outcome, never a silent cut.
 MOST_SETS = 50_000_000
@@ -34,8 +34,8 @@ def window_rows(events: DataFrame, size: str = "1 day", slide: str | None = None
 class Repository:
     """A versioned repository of (items, support) in the shared folder."""
 
-    def __init__(self, spark: SparkSession, path: str | None = None) -> None:
-        self.spark = spark
+    def __init__(self, spark: SparkSession, path: str | None = None, most_sets: int = MOST_SETS) -> None:
+        self.spark, self.most_sets = spark, most_sets
         self.path = path or shared_path(spark, "stream-repository")
 
     def versions(self) -> list[int]:
@@ -67,9 +67,10 @@ class Repository:
         if known:
             both = self.sets().withColumn("part", F.lit(0)).unionByName(new.withColumn("part", F.lit(1)))
             new = merge_repositories(both).select("items", "support")
-        new.write.mode("overwrite").parquet(f"{self.path}/v{batch}")
-        if self.sets().count() > MOST_SETS:
+        new = written(new, "stream-merged")  # counted before it becomes a version, so a batch that is refused is refused again
+        if new.count() > self.most_sets:
             raise RuntimeError("REPOSITORY_TOO_LARGE")
+        new.write.mode("overwrite").parquet(f"{self.path}/v{batch}")
 
     def follow(self, rows: DataFrame, checkpoint: str | None = None, **trigger: object) -> StreamingQuery:
         """Start taking in a stream of rows (append mode)."""
@@ -95,7 +96,10 @@ def clicks_to_views(events: DataFrame, within: str = "1 hour") -> DataFrame:
 
 
 def follow_events(spark: SparkSession, sf_dir: str, min_support: int) -> DataFrame:
-    """Replay the events table as a stream into a repository; its closed sets of at least min_support."""
+    """Replay the events table as a stream into a repository; its closed sets of at least min_support.
+
+    A day's rows are final, and taken in, once the watermark has passed its end: the table's last day stays open.
+    """
     # A stream reads folders or globs: this one is the table, be it a file or a folder of files.
     events = spark.readStream.schema(EVENTS).parquet(f"{sf_dir}/event[s].parquet")
     repository = Repository(spark)

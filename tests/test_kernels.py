@@ -31,16 +31,23 @@ def all_methods(rows, m, s):
     yield "no elimination", prefix_tree.mine(rows, m, s, eliminate=False)
     yield "two trees", prefix_tree.mine(rows, m, s, merge="two_tree")
     yield "large rows first", prefix_tree.mine(rows, m, s, order="desc_size")
+    yield "ties as they come", prefix_tree.mine(rows, m, s, ties="given")
     yield "flat", flat.mine(rows, s)
     yield "closure extension", en.mine_closure_extension(rows, s)
     yield "vertical", en.closed_only(en.mine_vertical(rows, s))
     yield "horizontal", en.closed_only(en.mine_horizontal(rows, s))
-    for kernel in ("table", "list"):
-        for containment in ("cover", "repository"):
-            for pext in (True, False):
-                for elim in (True, False):
-                    yield (kernel, containment, pext, elim), rowset.mine(rows, m, s, kernel=kernel, containment=containment, perfect_extensions=pext, eliminate=elim)
-    yield "first rows", [x for i in range(len(rows)) for x in rowset.mine(rows, m, s, seeds=[i])]
+    n = len(rows)
+    for kernel in ("table", "sparse", "list"):
+        for pext in (True, False):
+            for elim in (True, False):
+                options = {"kernel": kernel, "perfect_extensions": pext, "eliminate": elim}
+                yield ("cover", options), rowset.mine(rows, m, s, **options)
+                yield ("every row", options), rowset.mine(rows, m, s, skip_rows=False, **options)
+                for top in ("flat", "linked"):
+                    yield (top, options), rowset.mine(rows, m, s, containment="repository", skip_rows=False, top=top, **options)
+                yield ("pairs of rows", options), [x for i in range(n) for j in (None, *range(i + 1, n)) for x in rowset.mine(rows, m, s, seeds=[(i, j)], **options)]
+                yield ("owned codes", options), [x for i in range(m) for x in rowset.mine([r for r in rows if i in r[0]], m, s, lowest=frozenset([i]), **options)]
+    yield "first rows", [x for i in range(n) for x in rowset.mine(rows, m, s, seeds=[i])]
     yield "prefix classes", [x for i in range(m) for x in prefix_tree.mine([r for r in rows if i in r[0]], m, s, lowest=frozenset([i]))]
 
 
@@ -114,15 +121,40 @@ def test_tree_invariants_and_exact_supports():
     rng = random.Random(1)
     for _ in range(100):
         rows = [(tuple(sorted(rng.sample(range(8), rng.randint(1, 7)))), 1) for _ in range(7)]
-        tree = prefix_tree.PrefixTree(8)
+        tree = prefix_tree.PrefixTree()
         for n, (codes, w) in enumerate(rows, 1):
             tree.add_row(codes, w)
-            path = {0: ()}
-            for node, parent, item, supp, step in tree.as_rows():
-                assert item < tree.item[parent] and step <= n
-                path[node] = (*path[parent], item)
-                assert supp == sum(set(path[node]) <= set(r) for r, _ in rows[:n])
-                assert not tree.sib[node] or tree.item[tree.sib[node]] < item
+            path, first = {0: ()}, {}
+            for node, parent, items, supp in tree.as_rows():
+                assert not path[parent] or max(items) < min(path[parent])  # codes fall along a path
+                assert max(items) not in first.setdefault(parent, set())  # children differ in their highest code
+                first[parent].add(max(items))
+                path[node] = (*path[parent], *items)
+                assert supp in (0, sum(set(path[node]) <= set(r) for r, _ in rows[:n]))
+            assert {frozenset(prefix_tree.as_codes(s)): c for s, c in tree.sets()} == {frozenset(k): c for k, c in en.brute_force(rows[:n], 1)}
+            stack = [tree.root]
+            while stack:
+                node = stack.pop()
+                kids = node.kids.values()
+                assert node.most == max([node.supp, *(k.most for k in kids)]) and node.below == sum(1 << c for c in {c for k in kids for c in prefix_tree.as_codes(k.part | k.below)})
+                stack += kids
+        assert len(tree) == len(tree.as_rows())
+
+
+def test_small_sets_can_be_left_out():
+    rng = random.Random(2)
+    for _ in range(200):
+        rows = [(tuple(sorted(rng.sample(range(7), rng.randint(0, 7)))), 1) for _ in range(7)]
+        s, size = rng.randint(1, 3), rng.randint(1, 4)
+        assert sets(prefix_tree.mine(rows, 7, s, min_size=size)) == [x for x in sets(en.brute_force(rows, s)) if len(x[0]) >= size]
+
+
+def test_earlier_rows_cut_the_row_set_search():
+    """Many rows over few items: each closed set is entered once, not once for every choice of rows that leads to it."""
+    rng = random.Random(3)
+    rows = [(tuple(sorted(rng.sample(range(8), rng.randint(3, 7)))), 1) for _ in range(200)]
+    for kernel in ("table", "list"):
+        assert sets(rowset.mine(rows, 8, 20, kernel=kernel, stats=(stats := {}))) == sets(flat.mine(rows, 20)) and stats["intersections"] < 60_000
 
 
 @pytest.mark.parametrize("width", [1200])
@@ -145,4 +177,4 @@ def test_measures():
     assert all(r["status"] == "ok" for r in times) and {r["n_sets"] for r in times if r["min_support"] == 2} == {11}
     assert set(measure.ratio(times, "cumulative", "flat")) == {1, 2}
     assert measure.crossover([{"method": m, "min_support": s, "status": "ok", "wall_ms": t} for m, s, t in (("a", 1, 1), ("b", 1, 9), ("a", 2, 5), ("b", 2, 4))], "a", "b") == 1
-    assert measure.matrix_memory(EIGHT, 5) == {"matrix_bytes": 320, "list_bytes": 184}
+    assert measure.matrix_memory(EIGHT, 5) == {"matrix_bytes": 320, "sparse_bytes": 368, "list_bytes": 184}

@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+import json
+from collections.abc import Iterable
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from rowmeet.storage import shared_dir, shared_path, written
 
-__all__ = ["apart", "ascii_lower", "bucket_rows", "group_sizes", "numbered", "shared_dir", "shared_path", "shuffle_width", "written"]
+__all__ = ["apart", "ascii_lower", "bucket_rows", "group_sizes", "literal_rows", "numbered", "shared_dir", "shared_path", "shuffle_width", "written"]
 
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 LOWER = UPPER.lower()
@@ -25,6 +28,14 @@ def apart(docs: DataFrame) -> tuple[DataFrame, dict[str, str]]:
     return docs.toDF(*names.values()), names
 
 
+def literal_rows(spark: SparkSession, rows: Iterable[tuple], schema: str) -> DataFrame:
+    """A small table of a checked size from one literal, without a Python worker or an RDD. schema: `name type, ...`."""
+    names = [part.split()[0] for part in schema.split(",")]
+    body = json.dumps([dict(zip(names, row, strict=True)) for row in rows])
+    kind = ", ".join(part.strip().replace(" ", ": ", 1) for part in schema.split(","))
+    return spark.range(1).select(F.explode(F.from_json(F.lit(body), f"array<struct<{kind}>>")).alias("r")).select("r.*")
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
@@ -59,7 +70,7 @@ def numbered(df: DataFrame, group: str, sizes: dict, order: list[Column], spread
     spark = df.sparkSession
     per = bucket_rows(sum(sizes.values()))
     kind = df.schema[group].dataType.simpleString()
-    cut = spark.createDataFrame([(k, max(1, -(-n // per))) for k, n in sizes.items()], f"_key {kind}, _buckets int")
+    cut = literal_rows(spark, [(k, max(1, -(-n // per))) for k, n in sizes.items()], f"_key {kind}, _buckets int")
     share = F.pmod(spread, F.lit(1 << 40)) / F.lit(float(1 << 40))
     placed = df.join(F.broadcast(cut), df[group].eqNullSafe(F.col("_key"))).select(*df.columns, F.floor(share * F.col("_buckets")).cast("int").alias("_bucket"))
     counts = placed.groupBy(group, "_bucket").agg(F.count(F.lit(1)).alias("_rows"))

@@ -10,7 +10,8 @@ of at most `capacity` counts. Bin completion runs on that histogram:
 * a filling is applied as often as the counts allow, so one step fills many sequences;
 * the waste so far plus a lower bound on the rest (total length, and pieces over half) is held
   against the incumbent; the first incumbent is best-fit decreasing, and the search stops when
-  the incumbent meets the lower bound or after `nodes` steps, with the incumbent as the result.
+  the incumbent meets the lower bound or after `nodes` steps, with the incumbent as the result. All bounds of the
+  search only decide how long it looks for something better than the incumbent, which always holds every piece.
 
 The result is a list of patterns (lengths in order, times). The k-th piece of a length is then sent
 to a sequence and offset by arithmetic on k: pieces are numbered in their length by
@@ -22,11 +23,13 @@ Texts are read and encoded once; pieces are written as a narrow table in the sha
 
 Defined results: null and empty texts are one piece that holds the end id alone; an
 empty table packs into nothing; rows with equal doc_id are packed as separate documents; a
-null doc_id is packed like any other; other columns are not read.
+null doc_id is packed like any other; pieces of equal length are told apart by a hash of id, piece and row; very long
+texts become many pieces; other columns are not read.
 """
 
 from __future__ import annotations
 
+import math
 import zlib
 from bisect import bisect_right
 from collections import Counter
@@ -38,7 +41,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from rowmeet.llm.common import group_sizes, numbered, shuffle_width, written
+from rowmeet.llm.common import group_sizes, literal_rows, numbered, shuffle_width, written
 from rowmeet.llm.tokenizing import Encoder, default_files
 
 CAPACITY = 2048
@@ -55,60 +58,87 @@ WINDOW = 512
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, salt long"
 
 
-def fillings(room: int, lengths: list[int], counts: dict[int, int], limit: int = FILLINGS, tries: int = TRIES) -> list[tuple[int, ...]]:
-    """Undominated multisets of lengths that fit into room, least waste first, then with larger pieces.
+def fillings(room: int, lengths: list[int], counts: dict[int, int], limit: int | None = FILLINGS, tries: int | None = TRIES) -> list[tuple[int, ...]]:
+    """Undominated fillings of a room, least waste first, then with larger pieces.
 
-    lengths: ascending, those with counts > 0. Single pieces that fill the room exactly dominate
-    every other filling, so then there is only that one.
+    lengths: ascending, those with counts > 0. Only fillings to which no piece left can be added count, and of these the ones that no
+    other one dominates. A single piece that fills the room exactly dominates every other filling, so then there is
+    only that one. tries bounds the steps of the enumeration and limit what is returned; the first filling found is
+    best-fit, so there always is one. With neither bound the result is complete.
     """
     if not lengths or room < lengths[0]:
         return [()]
     if counts.get(room, 0) > 0:
         return [(room,)]
     found: list[tuple[int, tuple[int, ...]]] = []
-    budget = tries
-
-    def extend(left: int, top: int, chosen: tuple[int, ...]) -> None:
-        nonlocal budget
-        at = bisect_right(lengths, min(left, top)) - 1
-        if at < 0:
-            found.append((left, chosen))
-            return
-        while at >= 0 and budget > 0:
+    left_to_try = math.inf if tries is None else tries
+
+    def full(left: int, used: dict[int, int]) -> bool:
+        """Whether no piece left fits."""
+        for size in lengths:
+            if size > left:
+                return True
+            if counts[size] > used.get(size, 0):
+                return False
+        return True
+
+    def extend(left: int, top: int, used: dict[int, int]) -> bool:
+        """Goes through the numbers of pieces of each size below place `top`, largest first; False when the tries are over."""
+        nonlocal left_to_try
+        for at in range(min(top, bisect_right(lengths, left)) - 1, -1, -1):
             size = lengths[at]
-            budget -= 1
-            if counts[size] > chosen.count(size):
-                extend(left - size, size, (*chosen, size))
-                if found and min(found)[0] == 0 and len(found) >= limit:
-                    return
-            if left - size >= lengths[0] and size * 2 < left and found:
-                return  # from here on two or more pieces would each be small: dominated by what was found
-            at -= 1
-
-    extend(room, room, ())
-    found = sorted(set(found), key=lambda x: (x[0], [-s for s in x[1]]))
-    kept: list[tuple[int, tuple[int, ...]]] = []
-    for waste, chosen in found:
-        if not any(dominates(other, chosen) for _, other in kept):
-            kept.append((waste, chosen))
-        if len(kept) >= limit:
+            for n in range(min(left // size, counts[size]), 0, -1):
+                left_to_try -= 1
+                if left_to_try < 0 and found:
+                    return False
+                used[size] = n
+                going = extend(left - n * size, at, used)
+                del used[size]
+                if not going:
+                    return False
+        if used and full(left, used):
+            found.append((left, tuple(size for size, n in used.items() for _ in range(n))))
+            if limit is not None and len(found) >= limit and min(found)[0] == 0:
+                return False
+        return True
+
+    extend(room, len(lengths), {})
+    kept: list[tuple[int, ...]] = []
+    for _, chosen in sorted(set(found), key=lambda x: (x[0], [-s for s in x[1]])):
+        if limit is not None and len(kept) >= limit:
             break
-    return [chosen for _, chosen in kept] or [()]
+        if not any(dominates(other, chosen) for other in kept):
+            kept.append(chosen)
+    return kept
 
 
 def dominates(large: tuple[int, ...], small: tuple[int, ...]) -> bool:
-    """Whether the pieces of small fit into the slots that the pieces of large take (first fit; sound, not complete)."""
+    """Whether the pieces of small fit into the slots that the pieces of large take. Exact up to a dozen pieces; beyond, by first fit, which may miss a case but asserts none."""
     if large == small or sum(large) < sum(small):
         return large == small
     slots = list(large)
-    for size in small:
+    if len(small) > 12:
+        for size in small:
+            at = next((i for i, slot in enumerate(slots) if slot >= size), None)
+            if at is None:
+                return False
+            slots[at] -= size
+        return True
+
+    def place(n: int) -> bool:
+        if n == len(small):
+            return True
+        tried = set()
         for i, slot in enumerate(slots):
-            if slot >= size:
-                slots[i] -= size
-                break
-        else:
-            return False
-    return True
+            if slot >= small[n] and slot not in tried:
+                tried.add(slot)
+                slots[i] -= small[n]
+                if place(n + 1):
+                    return True
+                slots[i] += small[n]
+        return False
+
+    return place(0)
 
 
 def lower_bound(counts: dict[int, int], capacity: int) -> int:
@@ -284,7 +314,7 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, files: tuple[str, str | None
     rows = intervals(solve(counts, capacity))
     if len(rows) > MOST_INTERVALS:
         raise ValueError("more intervals than the broadcast is meant for")
-    slots = spark.createDataFrame(rows or [(0, 0, 0, 1, 0, 0)], "_length long, _first long, _ranks long, _slots long, _base long, _offset long")
+    slots = literal_rows(spark, rows or [(0, 0, 0, 1, 0, 0)], "_length long, _first long, _ranks long, _slots long, _base long, _offset long")
     # Intervals of a length, ascending: a rank finds its own by a small sorted array.
     slots = slots.groupBy("_length").agg(F.sort_array(F.collect_list(F.struct("_first", "_ranks", "_slots", "_base", "_offset"))).alias("_all"))
     place = F.xxhash64("doc_id", "piece", "salt")

@@ -4,8 +4,9 @@ Texts are equal when identical after lower-casing A-Z. The digest of that text i
 an extendible-hash index: a directory of 2^depth entries, indexed by the leading key bits, points
 to buckets; while a bucket holds more distinct keys than its capacity, it is split on the next bit
 and the directory doubles where the bucket was as deep as the directory. Owner tasks then take
-whole buckets (key ranges) in key order, compare the bytes of texts with equal keys, chain texts
-that differ in spite of an equal key, and write their entries to index files in the shared folder.
+ranges of buckets, which are ranges of keys, in key order, compare the bytes of texts with equal keys, chain texts
+that differ in spite of an equal key, and write their entries to index files in the shared folder. The directory
+is stored beside them, so that an index can be opened again and probed with other documents.
 
 Scale: a scan task collapses equal texts of a batch before the shuffle, so of a text with a third
 of all rows each batch sends one copy; members travel as ids. The driver sees only the histogram
@@ -17,7 +18,8 @@ member its result has plain exchanges on both sides, so that AQE can split a hot
 Defined results: a null text counts as empty; empty texts are equal to each other; of equal texts
 the largest doc_id stays; repeated rows (equal doc_id and text) are equal texts like any others and
 each gets a row, of which all with the largest doc_id carry kept = true; a null doc_id sorts
-below all others; an empty table gives an empty result; other columns are not read.
+below all others; an empty table gives an empty result; very long texts are compared whole; other columns are not read
+and may have any name.
 """
 
 from __future__ import annotations
@@ -31,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rowmeet.llm.common import apart, ascii_lower, shuffle_width, written
+from rowmeet.llm.common import apart, ascii_lower, literal_rows, shared_path, shuffle_width, written
 
 #: Bits of the digest that make the index key; positive as a signed long.
 KEY_BITS = 60
@@ -116,28 +118,60 @@ def prefix_histogram(docs: DataFrame, depth: int) -> dict[int, int]:
     return {r["prefix"]: r["count"] for r in rows}
 
 
-def build_index(docs: DataFrame, capacity: int | None = None) -> DataFrame:
-    """Write the index files; returns them as a table (bucket, key, chain, digest, member)."""
+class Index:
+    """An index in the shared folder: directory (entry, bucket), and entries (bucket, key, chain, digest, member)."""
+
+    def __init__(self, spark: SparkSession, path: str) -> None:
+        self.path = path
+        self.entries = spark.read.schema(ENTRIES).parquet(f"{path}/entries")
+        spans = spark.read.schema("first int, last int, bucket int").parquet(f"{path}/directory")
+        self.directory = spans.select(F.explode(F.sequence("first", "last")).alias("entry"), "bucket")
+
+    def probe(self, docs: DataFrame) -> DataFrame:
+        """doc_id, text_sha256, member (the smallest indexed id with an equal text, or null): documents looked up in the index.
+
+        The directory's entry of a key's leading bits leads to the bucket, the key to its chain, the digest to the text.
+        """
+        bits = (self.directory.count() - 1).bit_length()
+        digest = F.sha2(ascii_lower(F.col("text").cast("string")), 256)
+        asked = docs.select(F.col("doc_id").cast("long"), digest.alias("text_sha256"))
+        asked = asked.withColumn("_key", F.conv(F.substring("text_sha256", 1, KEY_BITS // 4), 16, 10).cast("long")).withColumn("_entry", F.shiftright("_key", KEY_BITS - bits).cast("int"))
+        placed = asked.join(F.broadcast(self.directory), F.col("_entry") == F.col("entry"))  # at most 2^MOST_DEPTH entries
+        held = self.entries.groupBy("bucket", "key", "digest").agg(F.min(F.array_min("member")).alias("member"))
+        found = placed.join(held, (placed["bucket"] == held["bucket"]) & (F.col("_key") == F.col("key")) & (F.col("text_sha256") == F.col("digest")), "left")
+        return found.select("doc_id", "text_sha256", "member")
+
+
+def build_index(docs: DataFrame, capacity: int | None = None) -> Index:
+    """Write directory and index files."""
     spark = docs.sparkSession
     total = docs.count()
     capacity = capacity or max(LEAST_CAPACITY, total >> 16)
     depth = min(MOST_DEPTH, max(1, math.ceil(math.log2(max(2, total / capacity))) + 3))
     directory = build_directory(prefix_histogram(docs, depth), depth, capacity)
     bits = int(math.log2(len(directory)))
+    buckets = int(directory.max()) + 1
+    path = shared_path(spark, "exact-index")
+    spans = np.flatnonzero(np.diff(directory, prepend=-1, append=-1))  # a bucket's entries follow each other
+    rows = [(int(a), int(b) - 1, int(directory[a])) for a, b in zip(spans[:-1], spans[1:], strict=True)]
+    literal_rows(spark, rows, "first int, last int, bucket int").coalesce(1).write.parquet(f"{path}/directory")
 
     def route(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in _collapse(batches):
-            buckets = directory[batch.column(0).to_numpy() >> (KEY_BITS - bits)]
-            yield pa.RecordBatch.from_arrays([pa.array(buckets, pa.int32()), *batch.columns], names=["bucket", *batch.schema.names])
+            own = directory[batch.column(0).to_numpy() >> (KEY_BITS - bits)]
+            yield pa.RecordBatch.from_arrays([pa.array(own, pa.int32()), *batch.columns], names=["bucket", *batch.schema.names])
 
     reps = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(route, "bucket int, " + REPS)
-    owned = reps.repartition(shuffle_width(spark), "bucket").sortWithinPartitions("bucket", "key").mapInArrow(_own, ENTRIES)
-    return written(owned, "exact-index")
+    width = shuffle_width(spark)
+    # Buckets are numbered in the order of keys and hold about as many keys each: the owners' ranges are even.
+    ranged = reps.repartitionById(width, F.floor(F.col("bucket") * width / buckets).cast("int"))
+    ranged.sortWithinPartitions("bucket", "key").mapInArrow(_own, ENTRIES).write.parquet(f"{path}/entries")
+    return Index(spark, path)
 
 
 def deduplicate(docs: DataFrame, capacity: int | None = None) -> DataFrame:
     """One row for every row of docs: doc_id, keep_id, group_size, kept, text_sha256."""
-    index = build_index(docs, capacity)
+    index = build_index(docs, capacity).entries
     groups = index.select("key", "chain", F.array_max("member").alias("most"), F.size("member").cast("long").alias("n")).groupBy("key", "chain").agg(
         F.max("most").alias("keep_id"), F.sum("n").alias("group_size"))
     groups = written(groups, "exact-groups")
@@ -155,16 +189,17 @@ def drop_duplicates(docs: DataFrame) -> DataFrame:
     repeated rows one stays. Ids that are null sort below all others.
     """
     found = deduplicate(docs)
-    pairs = found.groupBy(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha256")).agg(F.first("kept").alias("_kept"), F.count(F.lit(1)).alias("_n"))
-    pairs = written(pairs.where("NOT _kept OR _n > 1"), "exact-dropped")
+    ids = found.groupBy(F.col("doc_id").alias("_id")).agg(F.count(F.lit(1)).alias("_n"), F.min("kept").alias("_kept"))
+    ids = written(ids.where("NOT _kept OR _n > 1").select("_id", (F.col("_n") > 1).alias("_several")), "exact-dropped")
     rows, names = apart(docs)
-    sha = F.sha2(ascii_lower(F.col(names["text"]).cast("string")), 256)
-    same = F.col(names["doc_id"]).cast("long").eqNullSafe(F.col("_id")) & (sha == F.col("_sha256"))
-    kept = rows.join(pairs, same, "left_anti")
-    again = pairs.where("_kept")
-    if not again.isEmpty():
-        first = rows.join(again, same, "left_semi").withColumn("_sha", sha).dropDuplicates([names["doc_id"], "_sha"]).drop("_sha")
-        kept = kept.unionByName(first)
+    same = F.col(names["doc_id"]).cast("long").eqNullSafe(F.col("_id"))
+    kept = rows.join(ids, same, "left_anti")
+    several = ids.where("_several")
+    if not several.isEmpty():
+        of = found.where("kept").select(F.col("doc_id").alias("_of"), F.col("text_sha256").alias("_sha256")).distinct()
+        again = rows.join(several, same, "left_semi").withColumn("_sha", F.sha2(ascii_lower(F.col(names["text"]).cast("string")), 256))
+        again = again.join(of, F.col(names["doc_id"]).cast("long").eqNullSafe(F.col("_of")) & (F.col("_sha") == F.col("_sha256")), "left_semi")
+        kept = kept.unionByName(again.dropDuplicates([names["doc_id"], "_sha"]).drop("_sha"))
     return kept.toDF(*names)
 
 

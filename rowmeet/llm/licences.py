@@ -9,18 +9,23 @@ where the candidate has the parts of the licence's name, version included, that
 short and long names of common licences; an expression of several licences has no template of its own. Document
 frequencies are counted over all lines-bearing files of the corpus, not over a sample.
 
+Blocks of lines without an empty one between them count as a whole as well, against the templates that are whole notices.
+
 Licence files (LICENSE, LICENCE, COPYING, with any ending) give their directory a licence, and so
 do statements of files named as such by `speaks_for`; of several, the best cosine counts, then the smaller path.
 A file without a licence of its own inherits from the nearest directory above it that has one: directories
 are joined with their ancestors' licences by path, the deepest wins, and files join their directory.
 
+The query scans documents and web pages. A page's path is its address, host first; what a page states it states for its directory, so
+pages of that directory and of all below it inherit. Documents lie under their source and speak for themselves alone.
+
 Scale: two maps over the texts without a shuffle of them. The vocabulary is that of the templates, so counts and
 vectors are bounded. Inheritance is worked out for distinct directories first; files then join
 directories by an equi-join that AQE can split where a directory has a third of all files.
 
 Defined results: null and empty texts have no licence of their own and may inherit; a null path has
 no directory and inherits nothing; ties between templates go to the smaller name; repeated rows give
-repeated results; empty tables give empty results; other columns are not read.
+repeated results; very long texts are scanned whole; empty tables give empty results; other columns are not read.
 """
 
 from __future__ import annotations
@@ -46,6 +51,27 @@ STATEMENTS = {
     "MIT": ["Released under the MIT License", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software", "The MIT License (MIT)"],
     "MPL-2.0": ["This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0", "Mozilla Public License Version 2.0"],
 }
+#: Notices that stand at the head of files.
+NOTICES = {
+    "Apache-2.0": """Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. You may obtain a copy of the License at
+        http://www.apache.org/licenses/LICENSE-2.0 Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an "AS IS" BASIS,
+        WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License.""",
+    "GPL-3.0": """This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License,
+        or (at your option) any later version. This program is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A
+        PARTICULAR PURPOSE. See the GNU General Public License for more details.""",
+    "ISC": """Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.""",
+    "MIT": """Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including
+        without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to
+        the following conditions: The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software.""",
+    "MPL-2.0": """This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at https://mozilla.org/MPL/2.0/.""",
+    "BSD-2-Clause": """Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright
+        notice, this list of conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation
+        and/or other materials provided with the distribution.""",
+    "BSD-3-Clause": """Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright
+        notice, this list of conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation
+        and/or other materials provided with the distribution. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without
+        specific prior written permission.""",
+}
 #: Licences by their identifiers, with the long names that statements use.
 LONG_NAMES = {
     "0BSD": ["BSD Zero Clause License"], "AFL-3.0": ["Academic Free License, version 3.0"], "Apache-1.1": ["Apache License, Version 1.1"], "Apache-2.0": ["Apache License, Version 2.0"],
@@ -64,6 +90,8 @@ CREATIVE_COMMONS = {"BY": "Attribution", "BY-NC": "Attribution-NonCommercial", "
 def templates() -> dict[str, list[str]]:
     """Licence name -> lines: the fixed statements, and statements by identifier, short name and long name."""
     found = {name: list(lines) for name, lines in STATEMENTS.items()}
+    for name, notice in NOTICES.items():
+        found.setdefault(name, []).append(notice)
 
     def add(name: str, ids: list[str], short: list[str], long: list[str]) -> None:
         said = [f"SPDX-License-Identifier: {i}" for i in ids]
@@ -91,6 +119,8 @@ def templates() -> dict[str, list[str]]:
 THRESHOLD = 0.8
 SPAN = 3
 WHOLE = 3
+#: Words from which a block of lines is held against whole notices.
+LEAST_NOTICE = 20
 
 _WORD = re.compile(r"[^\W_]+(?:\.\d+)*")
 LICENCE_FILE = r"(?i)^(licen[sc]e|copying)(\..*)?$"
@@ -157,7 +187,7 @@ class Matcher:
         return math.log((1 + self.total) / (1 + self.frequencies.get(word, 0))) + 1
 
     def vector(self, said: list[str]) -> tuple[dict[str, float], float]:
-        found = {w: n * (self.idf(w) if w in self.frequencies else self.unseen) for w, n in Counter(said).items()}
+        found = {w: (1 + math.log(n)) * (self.idf(w) if w in self.frequencies else self.unseen) for w, n in Counter(said).items()}
         return found, math.sqrt(sum(x * x for x in found.values()))
 
     def nearest(self, said: list[str]) -> tuple[str | None, float]:
@@ -180,6 +210,16 @@ class Matcher:
         lines = text.split("\n")
         found = [words(line) for line in lines]
         name, most = None, 0.0
+        block: list[str] = []
+        for n, said in enumerate([*found, []]):
+            if said and n < len(found):
+                block += said
+            elif block:
+                if len(block) >= LEAST_NOTICE and not self.cues.isdisjoint(block):
+                    template, cosine = self.nearest(block)
+                    if cosine > most + 1e-12:
+                        name, most = template, cosine
+                block = []
         for part in [found, *([words(x) for x in _SENTENCE_END.split(line)] for line, said in zip(lines, found, strict=True) if not self.cues.isdisjoint(said))]:
             tried: set[tuple[int, int]] = set()
             for at, said in enumerate(part):
@@ -196,18 +236,19 @@ class Matcher:
         return (name, most) if most >= self.threshold else (None, most)
 
 
-def own_licences(files: DataFrame, matcher: Matcher) -> DataFrame:
-    """doc_id, path, own_licence, similarity: written to the shared folder."""
+def own_licences(files: DataFrame, matcher: Matcher, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """The keys, path, own_licence and similarity of every file: written to the shared folder."""
+    n = len(keys)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [matcher.best(t or "") for t in batch.column(2).to_pylist()]
+            found = [matcher.best(t or "") for t in batch.column(n + 1).to_pylist()]
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(1), pa.array([x[0] for x in found], pa.string()), pa.array([round(x[1], 6) for x in found], pa.float64())],
-                names=["doc_id", "path", "own_licence", "similarity"])
+                [*batch.columns[: n + 1], pa.array([x[0] for x in found], pa.string()), pa.array([round(x[1], 6) for x in found], pa.float64())],
+                names=[*keys, "path", "own_licence", "similarity"])
 
-    table = files.select(F.col("doc_id").cast("long"), F.col("path").cast("string"), F.col("text").cast("string"))
-    return written(table.mapInArrow(run, "doc_id long, path string, own_licence string, similarity double"), "own-licences")
+    table = files.select(*[F.col(k).cast("long") for k in keys], F.col("path").cast("string"), F.col("text").cast("string"))
+    return written(table.mapInArrow(run, "".join(f"{k} long, " for k in keys) + "path string, own_licence string, similarity double"), "own-licences")
 
 
 def directory(path: Column) -> Column:
@@ -221,10 +262,13 @@ def ancestors(path: Column) -> Column:
     return F.transform(F.sequence(F.lit(0), F.size(parts)), lambda n: F.struct(n.alias("depth"), F.array_join(F.slice(parts, F.lit(1), n), "/").alias("above")))
 
 
-def scan(files: DataFrame, speaks_for: Column | None = None, matcher: Matcher | None = None) -> DataFrame:
-    """One row a file: doc_id, path, own_licence, similarity, licence, inherited_from (a directory, or null)."""
+def scan(files: DataFrame, speaks_for: Column | None = None, matcher: Matcher | None = None, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """One row a file: its keys, path, own_licence, similarity, licence, inherited_from (a directory, or null).
+
+    speaks_for: of keys and path, which files speak for their directory beside licence files.
+    """
     matcher = matcher or Matcher(document_frequencies(files))
-    own = own_licences(files, matcher).withColumn("dir", directory(F.col("path")))
+    own = own_licences(files, matcher, keys).withColumn("dir", directory(F.col("path")))
     name = F.regexp_extract("path", r"[^/]*$", 0)
     speaks = name.rlike(LICENCE_FILE) if speaks_for is None else name.rlike(LICENCE_FILE) | speaks_for
     best = F.min(F.struct((-F.col("similarity")).alias("s"), F.col("path"), F.col("own_licence").alias("l")))
@@ -235,17 +279,32 @@ def scan(files: DataFrame, speaks_for: Column | None = None, matcher: Matcher |
     nearest = written(nearest.select(F.col("dir").alias("_dir"), F.col("_m.above").alias("_from"), F.col("_m.from_above").alias("_licence")), "directory-licences")
     found = own.join(nearest, own["dir"] == nearest["_dir"], "left")
     return found.select(
-        "doc_id", "path", "own_licence", "similarity", F.coalesce("own_licence", "_licence").alias("licence"),
+        *keys, "path", "own_licence", "similarity", F.coalesce("own_licence", "_licence").alias("licence"),
         F.when(F.col("own_licence").isNull(), F.col("_from")).alias("inherited_from"))
 
 
-def as_files(docs: DataFrame) -> DataFrame:
-    """Documents as a tree of files: the source, then directories of 4,096 and of 64 consecutive ids."""
-    path = F.concat_ws("/", F.coalesce("source", F.lit("unknown")), F.concat(F.lit("a"), F.floor(F.col("doc_id") / 4096)), F.concat(F.lit("b"), F.floor(F.col("doc_id") / 64)), F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
-    return docs.select("doc_id", F.when(F.col("doc_id").isNotNull(), path).alias("path"), "text")
+def document_files(docs: DataFrame) -> DataFrame:
+    """Documents as files below their source."""
+    path = F.concat_ws("/", F.coalesce("source", F.lit("unknown")), F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
+    return docs.select("doc_id", F.lit(None).cast("long").alias("page_id"), F.when(F.col("doc_id").isNotNull(), path).alias("path"), "text")
+
+
+def page_text(html: Column) -> Column:
+    """What a page says: without scripts, styles and comments; block elements start lines, other tags go."""
+    said = F.regexp_replace(html, r"(?is)<(script|style)\b[^>]*>.*?</\1\s*>|<!--.*?-->", "\n")
+    said = F.regexp_replace(said, r"(?i)</?(?:p|div|br|li|ul|ol|h[1-6]|tr|td|table|article|section|header|footer|nav|title|body|html|head|blockquote|pre)\b[^>]*>", "\n")
+    return F.regexp_replace(F.regexp_replace(said, r"<[^>]*>", " "), r"\n\s*\n", "\n")
+
+
+def page_files(pages: DataFrame) -> DataFrame:
+    """Web pages as files: the host in lower case, then the path of the address; scheme, query and fragment don't count."""
+    path = F.regexp_replace("url", r"^[A-Za-z][A-Za-z0-9+.-]*://|[?#].*$", "")
+    host = F.regexp_extract(path, r"^[^/]*", 0)
+    path = F.concat(F.lower(host), F.substring(path, F.length(host) + 1, F.length(path)))
+    return pages.select(F.lit(None).cast("long").alias("doc_id"), "page_id", path.alias("path"), page_text(F.col("html")).alias("text"))
 
 
 def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "source", "text")
-    # The tables name no licence files, so every statement found speaks for its own directory.
-    return scan(as_files(docs), speaks_for=F.lit(True))
+    docs = document_files(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "source", "text"))
+    pages = page_files(spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url", "html"))
+    return scan(docs.unionByName(pages), speaks_for=F.col("page_id").isNotNull(), keys=("doc_id", "page_id"))

@@ -15,7 +15,8 @@ aggregated by digest before the join.
 Defined results: null text or html counts as empty; an empty text is one line of spaces; an empty
 page has no item; a reference whose payload is missing keeps null features (the join is outer);
 the same payload stored twice counts once; repeated rows give repeated results; a media element
-without src or with any other than a sha256 reference keeps a null digest; other columns are not read.
+without src or with any other than a sha256 reference keeps a null digest; very long texts are one payload and as many
+items as they have lines; ties can't arise, as items keep the order of the page; other columns are not read.
 """
 
 from __future__ import annotations
@@ -178,13 +179,28 @@ def features(samples: bytes) -> str:
     return f"{n // WIDTH}x{WIDTH};m{total * 1000 // n};v{variance * 100 // (n * n)};" + ",".join(str(int(c) * 10 // n) for c in columns)
 
 
-STORE = "digest string, media binary, refs array<struct<doc_id: long, n_bytes: long, position: int, caption: string>>"
+STORE = "digest string, media binary, refs array<struct<doc_id: long, n_bytes: long, position: int, caption: string, n_items: int, n_texts: int, texts_crc32: long>>"
 FEATURES = "digest string, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
 
 
-def page_of(doc_id: int | None, digest: str) -> str:
-    """A document as a page with its payload as one figure."""
-    return f'<article><figure><img src="sha256:{digest}"><figcaption>{escape(f"document {doc_id}")}</figcaption></figure></article>'
+def page_of(doc_id: int | None, text: str, digest: str) -> str:
+    """A document as a page: its lines as paragraphs, and its payload as a figure in their midst, with a caption of its own."""
+    lines = text.split("\n")
+    shown = [f"<p>{escape(line, quote=False)}</p>" for line in lines]
+    caption = f"document {doc_id}: {len(lines)} lines, {len(text.split())} words"
+    shown.insert((len(lines) + 1) // 2, f'<figure><img src="sha256:{digest}"><figcaption>{caption}</figcaption></figure>')
+    return f"<article>{''.join(shown)}</article>"
+
+
+def reference(doc_id: int | None, raw: bytes, digest: str) -> tuple[str, dict] | None:
+    """What parsing a document's page says of its media: (digest, reference with the item's place among all items)."""
+    items = interleave(page_of(doc_id, raw.decode("utf-8", "replace"), digest))
+    texts = [item["text"] for item in items if item["kind"] == "text"]
+    for item in items:
+        if item["digest"]:
+            return item["digest"], {"doc_id": doc_id, "n_bytes": len(raw), "position": item["position"], "caption": item["caption"],
+                                    "n_items": len(items), "n_texts": len(texts), "texts_crc32": zlib.crc32("\n".join(texts).encode())}
+    return None
 
 
 def store_texts(docs: DataFrame) -> DataFrame:
@@ -201,10 +217,12 @@ def store_texts(docs: DataFrame) -> DataFrame:
                 digest = hashlib.sha256(payload := pad(raw)).hexdigest()
                 if digest not in media:
                     media[digest] = to_png(payload)
-                for item in interleave(page_of(doc_id, digest)):
-                    if item["digest"]:
-                        refs.setdefault(item["digest"], []).append({"doc_id": doc_id, "n_bytes": len(raw), "position": item["position"], "caption": item["caption"]})
-            kind = pa.list_(pa.struct([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("position", pa.int32()), ("caption", pa.string())]))
+                    refs[digest] = []
+                found = reference(doc_id, raw, digest)
+                if found is None:
+                    raise ValueError(f"the page of document {doc_id} lost its media")
+                refs[found[0]].append(found[1])
+            kind = pa.list_(pa.struct([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("position", pa.int32()), ("caption", pa.string()), ("n_items", pa.int32()), ("n_texts", pa.int32()), ("texts_crc32", pa.int64())]))
             yield pa.RecordBatch.from_arrays(
                 [pa.array(list(media), pa.string()), pa.array(list(media.values()), pa.binary()), pa.array([refs[d] for d in media], kind)],
                 names=["digest", "media", "refs"])
@@ -261,4 +279,4 @@ def op6_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = resolve(store.select("digest", "refs"), known).select(F.explode("refs").alias("ref"), *[c for c in known.columns if c != "digest"])
     return found.select(
         "ref.doc_id", "ref.n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature",
-        F.col("ref.position").alias("position"), F.col("ref.caption").alias("caption"))
+        *[F.col(f"ref.{c}").alias(c) for c in ("position", "caption", "n_items", "n_texts", "texts_crc32")])

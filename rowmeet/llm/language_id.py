@@ -9,8 +9,8 @@ the lengths of the longest matches from every place of the text are summed, and
 the content counts. Such a text is rejected only when this ties as well; its margin is that of the match lengths.
 
 Fitting uses a bounded sample of labelled rows: about `per_lang` rows a language, chosen by a hash
-of doc_id (twice per_lang rows a language are expected to reach the driver), of which the first
-`SLICE` folded bytes enter the dictionary until it holds `dict_bytes`. The number of labelled rows a language
+of doc_id (twice per_lang rows a language are expected to reach the driver), of which about
+`SLICE` folded bytes, from `SPREAD` places spread over the text, enter the dictionary until it holds `dict_bytes`. The number of labelled rows a language
 is counted over all rows. Prediction reads every whole text, and nothing but the text.
 
 Scale: one aggregation over (doc_id, lang), one filtered scan for the sample, then one map over
@@ -18,7 +18,7 @@ the texts with no shuffle. What goes to the executors is languages x dict_bytes.
 
 Defined results: null text, empty text and text without letters are `und` with score 0 and
 rejected; rows with a null doc_id or lang never teach; ties between languages go to the one with
-more labelled rows, then to the smaller name; with no labelled row every text is `und`; repeated rows are predicted alike; other columns
+more labelled rows, then to the smaller name; very long texts are compressed whole, chunk by chunk; with no labelled row every text is `und`; repeated rows are predicted alike; other columns
 are not read.
 """
 
@@ -36,6 +36,7 @@ from pyspark.sql import functions as F
 PER_LANG = 150
 DICT_BYTES = 128 * 1024
 SLICE = 2048
+SPREAD = 4
 CHUNK = 4096
 MARGIN = 0.003
 UNKNOWN = "und"
@@ -51,8 +52,9 @@ def held_out(doc_id: Column) -> Column:
 
 
 def fold(text: str | None) -> bytes:
-    """Lower case, letters only, runs of anything else as one space."""
-    return _NOT_LETTERS.sub(" ", (text or "").lower()).strip().encode("utf-8", "surrogatepass")
+    """Lower case, letters only, runs of anything else as one space; empty where there is no letter (number signs such as a half aren't letters)."""
+    folded = _NOT_LETTERS.sub(" ", (text or "").lower()).strip()
+    return folded.encode("utf-8", "surrogatepass") if any(map(str.isalpha, folded)) else b""
 
 
 def fit(docs: DataFrame, per_lang: int = PER_LANG, dict_bytes: int = DICT_BYTES) -> dict[str, bytes]:
@@ -62,12 +64,15 @@ def fit(docs: DataFrame, per_lang: int = PER_LANG, dict_bytes: int = DICT_BYTES)
     if not counts:
         return {}
     place = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("teach")), F.lit(1 << 40)) / F.lit(float(1 << 40))
+    each = SLICE // SPREAD
+    parts = F.array(*[F.substring(F.col("text"), F.floor(F.length("text") * F.lit(i / SPREAD)).cast("int") + 1, F.lit(2 * each)) for i in range(SPREAD)])
     below = F.create_map(*[x for lang, n in sorted(counts.items()) for x in (F.lit(lang), F.lit(min(1.0, 2.0 * per_lang / n)))])
-    sample = teach.where(place < F.element_at(below, F.col("lang"))).select("lang", place.alias("place"), "doc_id", F.substring("text", 1, 4 * SLICE).alias("text"))
+    sample = teach.where(place < F.element_at(below, F.col("lang"))).select("lang", place.alias("place"), "doc_id", parts.alias("parts"), F.length("text").alias("n"))
     taken: dict[str, list[bytes]] = defaultdict(list)
     size: dict[str, int] = defaultdict(int)
-    for r in sorted(sample.collect(), key=lambda r: (r["lang"], r["place"], r["doc_id"], r["text"] or "")):
-        folded = fold(r["text"])[:SLICE]
+    for r in sorted(sample.collect(), key=lambda r: (r["lang"], r["place"], r["doc_id"], r["parts"][0] or "")):
+        # The first part of a short text is the whole text.
+        folded = fold(r["parts"][0])[:SLICE] if (r["n"] or 0) <= 2 * each else b" ".join(fold(p)[:each] for p in r["parts"])
         if size[r["lang"]] < dict_bytes and folded:
             taken[r["lang"]].append(folded)
             size[r["lang"]] += len(folded) + 1

@@ -16,7 +16,8 @@ Defined results (column status): ok; unanswered (call without result); orphan (r
 duplicate_call and duplicate_result (an identifier's later ones; the first by turn is linked, equal turns alike);
 unknown_tool; invalid_json (not parsable, repeated keys, null); not_object; missing:f, type:f and extra:f
 for the fields of a schema, sorted and joined by commas. A null text is written as null; a null conv_id links with
-nothing. Repeated rows are kept. Empty tables give empty results.
+nothing. Repeated rows are kept. Empty tables give empty results. Very long texts and arguments are taken whole. Only the seven
+columns named above are read, so others may have any name. Rows of equal turn keep equal keys.
 
 Native: DataFrame and SQL functions only.
 """
@@ -83,7 +84,8 @@ def link_tool_calls(messages: DataFrame, schemas: Schemas) -> DataFrame:
     links = of.groupBy(F.col("conv_id").alias("_conv"), F.col("_key").alias("_id")).agg(
         F.count(F.when(F.col("_call"), 1)).alias("_calls"), F.count(F.when(~F.col("_call"), 1)).alias("_results"),
         F.min(F.when(F.col("_call"), F.col("turn"))).alias("_call_turn"), F.min(F.when(~F.col("_call"), F.col("turn"))).alias("_result_turn"))
-    found = rows.join(links, (rows["conv_id"] == links["_conv"]) & (rows["_key"] == links["_id"]), "left")
+    # One row an identifier on the right: a hash table of a partition's links, through which its messages stream unsorted.
+    found = rows.join(links.hint("shuffle_hash"), (rows["conv_id"] == links["_conv"]) & (rows["_key"] == links["_id"]), "left")
     status = (
         F.when(F.col("kind") == "message", "ok")
         .when((F.col("kind") == "call") & (F.col("turn") > F.col("_call_turn")), "duplicate_call")

@@ -6,7 +6,9 @@ a keyed permutation of itself within its format, and the text is joined again:
 
 * cards (13 to 19 digits, plain or in groups, Luhn-valid): all digits but the last are permuted, the
   last is the new check digit; separators stay, and the number is linked whatever its grouping;
-* phones (+c (aaa) nnn-nnnn) and social security numbers: digits after the country code are permuted;
+* phones (+c (aaa) nnn-nnnn): digits after the country code are permuted;
+* social security numbers (area 001 to 899 but 666, group 01 to 99, serial 0001 to 9999): permuted over just these numbers,
+  a 88,902 x 9,999 grid of area and group by serial, so a pseudonym is a valid number again;
 * dates (yyyy-mm-dd, yyyy/mm/dd, dd.mm.yyyy; real days only): permuted within their century, whose days are
   an a x b grid, so the result is a real day and no cycle-walking is needed;
 * IPv4 addresses (four numbers up to 255): permuted over 2^32;
@@ -18,7 +20,8 @@ validation stays as it is, as does all other text.
 
 Scale: one map over the texts, no shuffle, nothing on the driver. The key is a parameter.
 
-Defined results: a null text stays null and counts nothing; an empty text stays empty; other columns stay as they are;
+Defined results: a null text stays null and counts nothing; an empty text stays empty; very long texts are rewritten whole;
+other columns stay as they are, but for columns with a count's name (n_email, ...), which the counts replace;
 repeated rows give repeated results. Native: DataFrame and SQL functions only.
 """
 
@@ -27,6 +30,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from rowmeet.llm.common import apart
+
 #: Fixed patterns, the more specific first.
 EMAIL = r"[A-Za-z0-9][A-Za-z0-9._%+-]{0,63}@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+"
 PHONE = r"\+\d{1,3} ?\(\d{3}\) ?\d{3}-\d{4}(?!\d)"
@@ -167,10 +172,23 @@ def _email(value: Column, key: str) -> Column:
     return F.concat(permuted_string(F.substring(value, F.lit(1), at - 1), key, "email"), F.substring(value, at, F.length(value)))
 
 
+def _ssn(value: Column, key: str) -> Column:
+    area, group, serial = (F.substring(value, at, n).cast("bigint") for at, n in ((1, 3), (5, 2), (8, 4)))
+    place = area - F.when(area > 666, 2).otherwise(1)  # 898 areas
+    new = permuted_grid((place * 99 + group - 1) * 9999 + serial - 1, F.lit(898 * 99), F.lit(9999), key, "ssn")
+
+    def written(new: Column) -> Column:
+        high = F.floor(new / 9999).cast("bigint")
+        at = F.floor(high / 99).cast("bigint")
+        return F.concat_ws("-", *[F.lpad(x.cast("string"), n, "0") for x, n in ((at + F.when(at > 664, 2).otherwise(1), 3), (high % 99 + 1, 2), (new % 9999 + 1, 4))])
+
+    return F.aggregate(F.array(new), F.lit(""), lambda _, n: written(n))
+
+
 def pseudonym(value: Column, key: str) -> Column:
     """A finding's pseudonym; the finding itself where it fails its validation."""
     kind = kind_of(value)
-    ssn = in_format(permuted_string(F.regexp_replace(value, r"\D", ""), key, "ssn"), value)
+    ssn = _ssn(value, key)
     return (
         F.when(kind == "email", _email(value, key)).when(kind == "phone", _phone(value, key)).when(kind == "ip", _ip(value, key))
         .when(kind == "date", _date(value, key)).when(kind == "ssn", ssn).when(kind == "card", _card(value, key)).otherwise(value))
@@ -178,17 +196,20 @@ def pseudonym(value: Column, key: str) -> Column:
 
 def pseudonymise(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
     """docs with its text column rewritten, and n_email, n_phone, n_ip, n_date, n_ssn and n_card: what was replaced."""
-    found = F.regexp_extract_all(F.col(text), F.lit(ANY), 0)
-    seen = docs.withColumn("_found", found)
+    kinds = ("email", "phone", "ip", "date", "ssn", "card")
+    rows, names = apart(docs)
+    own = F.col(names[text])
+    seen = rows.withColumn("_found", F.regexp_extract_all(own, F.lit(ANY), 0))
     seen = seen.withColumn("_kinds", F.transform("_found", kind_of))
     new = F.transform("_found", lambda v: pseudonym(v, key))
-    parts = F.zip_with(F.split(F.col(text), ANY, -1), new, lambda p, n: F.concat(p, F.coalesce(n, F.lit(""))))
-    seen = seen.withColumn(text, F.when(F.size("_found") > 0, F.array_join(parts, "")).otherwise(F.col(text)))
+    parts = F.zip_with(F.split(own, ANY, -1), new, lambda p, n: F.concat(p, F.coalesce(n, F.lit(""))))
+    said = F.when(F.size("_found") > 0, F.array_join(parts, "")).otherwise(own)
 
     def counted(want: str) -> Column:
         return F.greatest(F.size(F.filter("_kinds", lambda k: k == want)), F.lit(0)).cast("long").alias(f"n_{want}")
 
-    return seen.select(*docs.columns, *[counted(k) for k in ("email", "phone", "ip", "date", "ssn", "card")])
+    kept = {c: at for c, at in names.items() if c not in {f"n_{k}" for k in kinds}}
+    return seen.select(*[(said if c == text else F.col(at)).alias(c) for c, at in kept.items()], *[counted(k) for k in kinds])
 
 
 KEY = "rowmeet-demonstration-key"

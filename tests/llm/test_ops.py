@@ -4,6 +4,8 @@ import hashlib
 import re
 import zlib
 from collections import Counter, defaultdict
+from fractions import Fraction
+from itertools import combinations
 
 import numpy as np
 import pytest
@@ -48,7 +50,7 @@ def test_tables_without_rows(spark, none, tmp_path):
     assert ngram_join.linked_components(none).count() == 0 == packing.pack(none).count() == mixing.mix_documents(none).count()
     assert language_id.predict(none, language_id.fit(none)).count() == 0 == pseudonyms.pseudonymise(none, "k").count()
     assert media.resolve(media.store_texts(none).select("digest", "refs"), media.read_back(media.store_texts(none))).count() == 0
-    assert training_order.materialise(none, f"file://{tmp_path}/none").count() == 0 == licences.scan(licences.as_files(none)).count()
+    assert training_order.materialise(none, f"file://{tmp_path}/none").count() == 0 == licences.scan(licences.document_files(none)).count()
     assert tool_calls.link_tool_calls(spark.createDataFrame([], MESSAGES), tool_calls.REPLY).count() == 0
 
 
@@ -115,10 +117,37 @@ def test_packing_is_optimal_on_small_problems(items, capacity):
     assert held == Counter(items) and packing.sequences(patterns) == optimum(items, capacity)
 
 
-def test_fillings_are_undominated():
+def fillings_by_force(room, counts):
+    """Multisets of pieces to which no further piece can be added and that no other one dominates."""
+    pieces = sorted((s for s, n in counts.items() for _ in range(n)), reverse=True)
+    every = {tuple(c) for n in range(len(pieces) + 1) for c in combinations(pieces, n) if sum(c) <= room}
+    whole = [c for c in every if not any(sum(c) + s <= room for s, n in (Counter(pieces) - Counter(c)).items())]
+
+    def inside(small, slots):
+        return not small or any(x >= small[0] and inside(small[1:], (*slots[:i], x - small[0], *slots[i + 1 :])) for i, x in enumerate(slots))
+
+    return whole, lambda large, small: large == small or inside(small, large)
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.lists(st.integers(1, 12), min_size=1, max_size=7), st.integers(1, 30))
+def test_fillings_are_the_undominated_ones(pieces, room):
+    counts = Counter(pieces)
+    found = packing.fillings(room, sorted(counts), counts, limit=None, tries=None)
+    whole, covers = fillings_by_force(room, counts)
+    assert found and set(found) <= set(whole) | {()}
+    assert not any(a != b and covers(a, b) for a in found for b in found)
+    assert all(any(covers(f, w) for f in found) for w in whole)  # every maximal filling is in the result or dominated by one that is
+
+
+def test_fillings_of_known_cases():
     found = packing.fillings(10, [2, 3, 4, 7], {2: 2, 3: 2, 4: 1, 7: 1})
     assert (7, 3) in found and not any(a != b and packing.dominates(a, b) for a in found for b in found)
     assert packing.fillings(7, [2, 3, 4, 7], {2: 2, 3: 2, 4: 1, 7: 1}) == [(7,)] and packing.fillings(1, [2], {2: 1}) == [()]
+    every = packing.fillings(100, [25, 33, 34, 45], {25: 4, 33: 2, 34: 1, 45: 2})
+    assert (34, 33, 33) in every and (25, 25, 25, 25) in every
+    many = {3: 698_368}  # more pieces than any bound of the search: the best-fit filling stands
+    assert packing.fillings(2045, [3], many) == [(3,) * 681] and packing.sequences(packing.complete(many, 2048)) == packing.sequences(packing.solve(many)) == 1024
 
 
 def check_packing(rows, texts, capacity):
@@ -189,6 +218,15 @@ def test_directory_doubles_only_where_needed():
     assert exact_dedup.build_directory({0: 3}, 4, 6).tolist() == [0]
 
 
+def test_index_is_stored_and_probed(spark, odd):
+    index = exact_dedup.build_index(odd, 1)
+    again = exact_dedup.Index(spark, index.path)
+    asked = spark.createDataFrame([(1, "the same TEXT"), (2, "not there"), (3, None), (4, "été"), (None, "ONE TWO")], "doc_id long, text string")
+    assert {r.doc_id: r.member for r in again.probe(asked).collect()} == {1: 1, 2: None, 3: 4, 4: 11, None: 12}
+    owners = again.entries.groupBy(F.input_file_name().alias("file")).agg(F.min("key").alias("low"), F.max("key").alias("high")).orderBy("low").collect()
+    assert all(a.high < b.low for a, b in zip(owners, owners[1:], strict=False))  # owner tasks hold ranges of keys
+
+
 # --- 4: training order
 
 @settings(max_examples=60, deadline=None)
@@ -212,6 +250,21 @@ def test_shards_round_trip(spark, odd, tmp_path):
     assert [x.tolist() for x in training_order.read_from(path, 777, 100, 64)] == [x.tolist() for x in records[777:]]
 
 
+def test_training_order_query_by_brute_force(spark, small):
+    """Every record of every document of the table, read back from the shards that the query wrote."""
+    texts = {r.doc_id: r.text for r in spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text").collect()}
+    df = training_order.op4_training_order(spark, small)
+    rows = df.collect()
+    encode = tokenizing.Encoder(*packing.default_files())
+    width = max(r.n_ids for r in rows)
+    ids = {i: [*encode.by_library(t or ""), 0] for i, t in texts.items()}
+    assert sorted(r.slot for r in rows) == list(range(len(rows)))
+    assert Counter(r.doc_id for r in rows) == Counter({i: -(-len(x) // width) for i, x in ids.items()})
+    for r in rows:
+        part = ids[r.doc_id][width * r.piece : width * (r.piece + 1)]
+        assert r.n_ids == len(part) and r.record_crc32 == zlib.crc32(np.array(part + [0] * (width - len(part)), "<u2").tobytes())
+
+
 # --- 5: pseudonyms
 
 PII = [
@@ -227,8 +280,10 @@ def luhn(digits):
 
 
 def test_pseudonyms(spark):
-    docs = spark.createDataFrame([(i, t, "x") for i, t in enumerate(PII)] + [(9, PII[1], "x")], "doc_id long, text string, n_card string").drop("n_card")
-    found = {r.doc_id: r for r in pseudonyms.pseudonymise(docs, "k").collect()}
+    docs = spark.createDataFrame([(i, t, "x", "y") for i, t in enumerate(PII)] + [(9, PII[1], "x", "y")], "doc_id long, text string, n_card string, _found string")
+    new = pseudonyms.pseudonymise(docs, "k")
+    assert new.columns == ["doc_id", "text", "_found", "n_email", "n_phone", "n_ip", "n_date", "n_ssn", "n_card"]
+    found = {r.doc_id: r for r in new.collect()}
     cards = re.findall(r"\d{4}[ -]?\d{4}[ -]?\d{4}[ -]?\d{4}", found[0].text)
     plain = [re.sub(r"\D", "", c) for c in cards]
     assert found[0].n_card == 3 and plain[0] == plain[1] == plain[2] != "4111111111111111" and luhn(plain[0]) and plain[3] == "4111111111111112"
@@ -246,6 +301,9 @@ def test_pseudonyms_are_permutations(spark):
     two = spark.range(100).select(F.lpad(F.col("id").cast("string"), 2, "0").alias("v"))
     assert two.select(pseudonyms.permuted_string(F.col("v"), "k", "x")).distinct().count() == 100
     days = spark.range(36525).select(F.date_format(F.date_add(F.lit("2000-01-01").cast("date"), F.col("id").cast("int")), "yyyy-MM-dd").alias("v"))
+    numbers = spark.range(899).select(F.concat(F.lpad((F.col("id") + 1).cast("string"), 3, "0"), F.lit("-01-0001")).alias("v")).where("v NOT LIKE '666%'")
+    new = numbers.select(pseudonyms.pseudonym(F.col("v"), "k").alias("n"))
+    assert new.distinct().count() == 898 and new.where(pseudonyms.kind_of(F.col("n")) == "ssn").count() == 898
     new = days.select(pseudonyms.pseudonym(F.col("v"), "k").alias("n"))
     assert new.distinct().count() == 36525 and new.where("n LIKE '20__-__-__'").count() == 36525
 
@@ -314,7 +372,11 @@ def pseudonym_by_force(value, key):
         days = (datetime.date(first.year + 100, 1, 1) - first).days
         return (first + datetime.timedelta(grid((day - first).days, *pseudonyms.GRID[days], "date"))).strftime(form)
     if re.fullmatch(r"\d{3}-\d{2}-\d{4}", value):
-        return value if re.search(r"^(000|666|9)|-00-|-0000$", value) else laid(text(digits, "ssn"), value)
+        if re.search(r"^(000|666|9)|-00-|-0000$", value):
+            return value
+        areas = [a for a in range(1, 900) if a != 666]
+        high, serial = divmod(grid((areas.index(int(digits[:3])) * 99 + int(digits[3:5]) - 1) * 9999 + int(digits[5:]) - 1, 898 * 99, 9999, "ssn"), 9999)
+        return f"{areas[high // 99]:03d}-{high % 99 + 1:02d}-{serial + 1:04d}"
     if 13 <= len(digits) <= 19 and luhn(digits):
         new = text(digits[:-1], "card")
         return laid(next(new + c for c in "0123456789" if luhn(new + c)), value)
@@ -360,13 +422,40 @@ def test_media_of_odd_documents(odd, spark):
     assert Counter(r.ref.doc_id for r in rows) == Counter(i for i, _ in ROWS)
     for r in rows:
         payloads = [media.pad((t or "").encode()) for i, t in ROWS if i == r.ref.doc_id]
-        assert any((r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-16:])) for p in payloads) and r.ref.caption == f"document {r.ref.doc_id}"
+        assert any((r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-16:])) for p in payloads) and r.ref.caption.startswith(f"document {r.ref.doc_id}: ")
     digest = known.first()["digest"]
     pages = spark.createDataFrame([(1, f"<p>a<img src='sha256:{digest}'>"), (2, f"<img src='sha256:{'0' * 64}'>"), (3, None)], "page_id long, html string")
     items = {(r.page_id, r.position): r.feature is not None for r in media.interleaved_pages(pages, store).collect()}
     assert items == {(1, 0): False, (1, 1): True, (2, 0): False}
 
 
+def test_media_query_by_brute_force(spark, small):
+    """Every row of the query, from the texts alone; the stored form by another PNG reading of its parts."""
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text").collect()}
+    rows = media.op6_media_columns(spark, small).collect()
+    assert Counter(r.doc_id for r in rows) == Counter(list(texts))
+    by_text, places = {}, Counter()
+    for r in rows:
+        text = texts[r.doc_id]
+        raw = text.encode()
+        payload = raw + b" " * (192 * max(1, -(-len(raw) // 192)) - len(raw))
+        lines = b"".join(b"\0" + payload[i : i + 192] for i in range(0, len(payload), 192))
+        parts = [(b"IHDR", len(payload) // 192), (b"IDAT", zlib.compress(lines, 1)), (b"IEND", b"")]
+        parts[0] = (b"IHDR", (192).to_bytes(4) + parts[0][1].to_bytes(4) + bytes([8, 0, 0, 0, 0]))
+        stored = b"\x89PNG\r\n\x1a\n" + b"".join(len(b).to_bytes(4) + k + b + zlib.crc32(k + b).to_bytes(4) for k, b in parts)
+        assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(raw), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-16:]))
+        assert (r.media_bytes, r.media_sha256) == (len(stored), hashlib.sha256(stored).hexdigest())
+        mean = sum(payload) * 1000 // len(payload)
+        assert f";m{mean};" in r.feature and by_text.setdefault(text, r.feature) == r.feature
+        shown = [" ".join(x.split()) for x in text.split("\n")]
+        before = [x for x in shown[: (len(shown) + 1) // 2] if x]
+        said = [x for x in shown if x]
+        assert (r.position, r.n_items, r.n_texts, r.texts_crc32) == (len(before), len(said) + 1, len(said), zlib.crc32("\n".join(said).encode()))
+        assert r.caption == f"document {r.doc_id}: {len(shown)} lines, {len(text.split())} words"
+        places[r.position] += 1
+    assert len(places) > 5
+
+
 # --- 7: language
 
 def test_language_on_held_out_rows(spark, small):
@@ -399,6 +488,8 @@ def test_language_of_odd_documents(spark, odd):
     other = spark.createDataFrame([(1, "Encore ÉTÉ, déjà vu encore!", "x")], "doc_id long, text string, lang string")
     assert language_id.predict(other, content).first().lang_pred == "b"
     assert language_id.predict(odd, {}).where("lang_pred <> 'und' OR NOT rejected").count() == 0
+    signs = spark.createDataFrame([(1, "½ ① 12"), (2, "½ a")], "doc_id long, text string")
+    assert {r.doc_id: r.lang_pred == "und" for r in language_id.predict(signs, content).collect()} == {1: True, 2: False}
 
 
 # --- 8: shingle join
@@ -495,21 +586,40 @@ def test_families_of_thousands_by_brute_force(spark, width, percent):
 
 # --- 9: mixing
 
-def test_schedule_deviates_by_less_than_a_block(spark):
-    given = mixing.shares({"a": 900, "b": 60, "c": 7, None: 3}, {"a": 5, "b": 3.3, "c": 1, None: 0.2}, 200)
-    plan = sorted((r.slot, r.source) for r in mixing.schedule(spark, given, 200).collect())
-    assert [s for s, _ in plan] == list(range(200)) and sum(given.values()) == 200 and min(given.values()) >= 1
+@pytest.mark.parametrize("weights", [{"a": 5, "b": 3.3, "c": 1, None: 0.2}, {"a": 1, "b": 1, "c": 1, None: 1}, {"a": 0.9998, "b": 0.0001, "c": 0.0001, None: 0.0001}, {"a": 1 / 3}, None])
+def test_schedule_deviates_by_less_than_a_block_from_the_targets(spark, weights):
+    """Against the weights as given, over several periods."""
+    sizes = {"a": 900, "b": 60, "c": 7, None: 3}
+    given = mixing.shares(sizes, weights)
+    period = sum(given.values())
+    plan = [s for _, s in sorted((r.slot, r.source) for r in mixing.schedule(spark, given).collect())]
+    assert len(plan) == period and Counter(plan) == Counter(given)
+    want = {s: Fraction(str((weights or {}).get(s, 1))) if weights else Fraction(given[s]) for s in sizes}
+    share = {s: w / sum(want.values()) for s, w in want.items()}
+    rounds = 3 if period <= mixing.MOST_PERIOD // 10 or period < 3 else 1
+    slack = Fraction(0) if all(Fraction(given[s], period) == share[s] for s in sizes) else Fraction(1)
+    assert slack == 0 or weights == {"a": 1 / 3}  # only such weights need rounding
     done = Counter()
-    for t, source in plan:
+    for t, source in enumerate(plan * rounds, 1):
         done[source] += 1
-        assert all(abs(done[s] - k * (t + 1) / 200) < 1 for s, k in given.items())
+        assert abs(done[source] - share[source] * t) < 1 + slack * -(-t // period)
+    assert all(done[s] == given[s] * rounds for s in sizes)
+
+
+def test_equal_weights_never_drift(spark):
+    given = mixing.shares({"a": 1, "b": 1, "c": 1}, {"a": 0.1, "b": 0.1, "c": 0.1})
+    assert given == {"a": 1, "b": 1, "c": 1}
+    with pytest.raises(ValueError):
+        mixing.shares({"a": 1}, {"a": 0})
 
 
 def test_mixing_of_odd_documents(spark, odd):
     found = mixing.mix_documents(odd).collect()
     assert Counter(r.doc_id for r in found) == Counter(i for i, _ in ROWS) and len({r.position for r in found}) == len(ROWS)
-    stage = mixing.in_mixed_order(odd)
-    assert stage.columns == odd.columns and Counter(r.doc_id for r in stage.collect()) == Counter(i for i, _ in ROWS)
+    for docs in (odd, odd.withColumnsRenamed({"key": "_id", "digest": "_position", "rep": "_gone"})):
+        stage = mixing.in_mixed_order(docs)
+        assert stage.columns == docs.columns and Counter(r.doc_id for r in stage.collect()) == Counter(i for i, _ in ROWS)
+        assert ngram_join.keep_one_of_each(docs).columns == exact_dedup.drop_duplicates(docs).columns == docs.columns
 
 
 # --- 10: licences
@@ -560,20 +670,52 @@ def test_texts_without_a_cue_stay_below_the_threshold(spark, small):
         assert matcher.nearest([w for w in vector if w not in matcher.cues])[1] < matcher.threshold
 
 
-def test_licences_by_brute_force(spark, small):
-    docs = spark.read.parquet(f"{small}/documents.parquet")
-    got = {r.doc_id: r for r in licences.op10_license_scan(spark, small).collect()}
-    matcher = licences.Matcher(licences.document_frequencies(docs))
-    own = {r.doc_id: (f"{r.source}/a{r.doc_id // 4096}/b{r.doc_id // 64}", matcher.best(r.text)) for r in docs.collect()}
-    best = {}
-    for i, (place, (name, cosine)) in own.items():
-        if name:
-            best[place] = min(best.get(place, (0, "", "")), (-round(cosine, 6), f"{place}/{i}.txt", name))
-    for i, (place, (name, _)) in own.items():
-        parts = place.split("/")
-        above = next((p for n in range(3, -1, -1) if (p := "/".join(parts[:n])) in best), None)
-        assert (got[i].own_licence, got[i].licence) == (name, name or (above and best[above][2])) and got[i].inherited_from == (None if name else above)
-    assert sum(name is not None for _, (name, _) in own.values()) >= 35
+def test_notices_and_lines_that_name_licences_loosely(spark, small):
+    matcher = licences.Matcher(licences.document_frequencies(spark.read.parquet(f"{small}/documents.parquet")))
+    for name, notice in licences.NOTICES.items():
+        lines = re.findall(r"\S+(?: \S+){0,11}", " ".join(notice.split()))
+        head = "\n".join(["/*", " * Copyright (c) 2020 Somebody", " *", *(f" * {x}" for x in lines), " */", "", "int main(void) { return 0; }"])
+        assert matcher.best(head)[0] == name, name
+    for line, name in {"GNU Lesser General Public License, version 3": "LGPL-3.0", "This work is under a Creative Commons Attribution 4.0 International License": "CC-BY-4.0"}.items():
+        assert matcher.best(f"x y\n{line}\n\nz")[0] == name, line
+
+
+def test_licence_query_by_brute_force(spark, small):
+    """Own licences from the fixed lines that the tables hold, directories from the addresses: nothing of the operator is used."""
+    docs = spark.read.parquet(f"{small}/documents.parquet").collect()
+    pages = spark.read.parquet(f"{small}/pages.parquet").collect()
+
+    def stated(text):
+        return {name for line, name in LICENCE_LINES.items() if line in (text or "")}
+
+    got = licences.op10_license_scan(spark, small).collect()
+    of_doc, of_page = ({r[k]: r for r in got if r[k] is not None} for k in ("doc_id", "page_id"))
+    assert len(got) == len(docs) + len(pages) == len(of_doc) + len(of_page)
+    for d in docs:
+        assert of_doc[d.doc_id].own_licence in (stated(d.text) or {None}) and of_doc[d.doc_id].licence == of_doc[d.doc_id].own_licence
+    where, given = {}, defaultdict(set)
+    for p in pages:
+        where[p.page_id] = re.sub(r"^[a-z]+://|[?#].*", "", p.url).split("/")[:-1]
+        assert of_page[p.page_id].own_licence in (stated(p.html) or {None})
+        given["/".join(where[p.page_id])] |= stated(p.html)
+    depths = Counter()
+    for i, parts in where.items():
+        above = next(("/".join(parts[:n]) for n in range(len(parts), 0, -1) if given.get("/".join(parts[:n]))), None)
+        r = of_page[i]
+        if r.own_licence is None:
+            assert r.inherited_from == above and (r.licence is None if above is None else r.licence in given[above])
+            depths[None if above is None else len(parts) - above.count("/") - 1] += 1
+    assert sum(n for d, n in depths.items() if d == 0) > 0
+
+
+def test_licences_come_from_the_nearest_ancestor(spark):
+    pages = spark.createDataFrame([
+        (1, "https://h.example/a/", "<p>Released under the MIT License.</p>"), (2, "http://H.example/a/b/c/d?x=1#y", "<p>text</p>"), (3, "h.example/a/b/", "<p>Licensed under the Apache License,\nVersion 2.0.</p>"),
+        (4, "https://h.example/a/b/c/e/f.html", None), (5, "https://h.example/z/q", "t"), (6, None, "t"), (7, "https://h.example/a/x", "<script>Released under the MIT License.</script>")], "page_id long, url string, html string")
+    files = licences.page_files(pages)
+    found = {r.page_id: (r.own_licence, r.licence, r.inherited_from) for r in licences.scan(files, speaks_for=F.lit(True), keys=("doc_id", "page_id")).collect()}
+    assert found == {1: ("MIT", "MIT", None), 2: (None, "Apache-2.0", "h.example/a/b"), 3: ("Apache-2.0", "Apache-2.0", None), 4: (None, "Apache-2.0", "h.example/a/b"),
+                     5: (None, None, None), 6: (None, None, None), 7: (None, "MIT", "h.example/a")}
 
 
 def test_shared_paths_differ(spark):

@@ -21,6 +21,11 @@ def key_of(column: str) -> Column:
     return F.to_json(column)
 
 
+def key_of_none() -> Column:
+    """The key of the empty set."""
+    return F.lit("[]")
+
+
 def keyed(sets: DataFrame) -> DataFrame:
     """(key, items): one row a set."""
     return sets.select(key_of("items").alias("key"), "items").dropDuplicates(["key"])
@@ -32,7 +37,8 @@ def cover(sets: DataFrame, db: TransactionDB) -> DataFrame:
     cells = wanted.where(F.size("items") > 0).select("key", "items", F.explode("items").alias("item"))
     held = cells.join(db.incidence, "item").groupBy("key", "items", "tid").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") == F.size("items"))
     rows = held.select("key", "items", "tid")
-    empty = wanted.where(F.size("items") == 0).join(db.cells.select("tid").distinct(), F.lit(True)).select("key", "items", "tid")
+    none = wanted.where(F.size("items") == 0)  # one row at most
+    empty = db.cells.select("tid").distinct().withColumn("key", key_of_none()).join(F.broadcast(none), "key").select("key", "items", "tid")
     return rows.unionByName(empty).groupBy("key", "items").agg(F.sort_array(F.collect_list("tid")).alias("tids"), F.count(F.lit(1)).alias("support")).drop("key")
 
 
@@ -89,8 +95,9 @@ def galois_g(row_sets: DataFrame, db: TransactionDB) -> DataFrame:
     met = rows.join(db.incidence, "tid").groupBy("key", "item").agg(F.count(F.lit(1)).alias("_n"))
     shared = wanted.join(met, "key").where(F.col("_n") == F.size("tids")).groupBy("key").agg(F.sort_array(F.collect_list("item")).alias("items"))
     found = wanted.join(shared, "key", "left").select("tids", F.coalesce("items", F.array().cast("array<string>")).alias("items"))
-    base = db.incidence.select("item").distinct().agg(F.sort_array(F.collect_list("item")).alias("base"))
-    none = wanted.where(F.size("tids") == 0).join(base, F.lit(True)).select("tids", F.col("base").alias("items"))
+    asked = F.broadcast(wanted.where(F.size("tids") == 0))  # one row at most: the item base is gathered only where it is asked for
+    base = db.incidence.select("item").distinct().withColumn("key", key_of_none()).join(asked, "key")
+    none = base.groupBy("tids").agg(F.sort_array(F.collect_list("item")).alias("items"))
     return found.where(F.size("tids") > 0).unionByName(none)
 
 

@@ -126,9 +126,9 @@ def _(spark: SparkSession, d: str) -> DataFrame:
 @query("approximate_shape_clicks", "SELECT true AS rows_close, true AS items_close")
 def _(spark: SparkSession, d: str) -> DataFrame:
     db = stored("clicks")(spark, d)
-    exact = db.cells.agg(F.count_distinct("tid").alias("n"), F.count_distinct("item").alias("m"))
-    about = prepare.approximate_shape(db).crossJoin(exact)  # one row each
-    return about.select((F.abs(F.col("rows") - F.col("n")) <= 0.1 * F.col("n")).alias("rows_close"), (F.abs(F.col("items") - F.col("m")) <= 0.1 * F.col("m")).alias("items_close"))
+    about = prepare.approximate_shape(db).first()
+    exact = db.cells.agg(F.count_distinct("tid").alias("rows"), F.count_distinct("item").alias("items"))
+    return exact.select(*[(F.abs(F.col(c) - about[c]) <= 0.1 * F.col(c)).alias(f"{c}_close") for c in ("rows", "items")])
 
 
 @query("frequency_map_orders", head("orders") + " SELECT item, count(*) AS freq FROM tx GROUP BY item HAVING count(*) >= 60")

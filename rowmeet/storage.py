@@ -30,9 +30,14 @@ def shared_dir(spark: SparkSession) -> str:
     return f"file://{folder}"
 
 
+def own_dir(spark: SparkSession) -> str:
+    """This application's folder below the shared one."""
+    return f"{shared_dir(spark).rstrip('/')}/rowmeet/{spark.sparkContext.applicationId}"
+
+
 def shared_path(spark: SparkSession, name: str) -> str:
-    """A new path below the shared folder."""
-    return f"{shared_dir(spark).rstrip('/')}/rowmeet/{name}-{uuid.uuid4().hex}"
+    """A new path in this application's folder."""
+    return f"{own_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
 def written(df: DataFrame, name: str, **options: str) -> DataFrame:
@@ -46,7 +51,8 @@ def written(df: DataFrame, name: str, **options: str) -> DataFrame:
 
 
 def clear(spark: SparkSession) -> None:
-    """Delete all that was written here. Results that are still to be read from it are lost, so call it when a job's output is stored."""
+    """Delete all that this application wrote here, and nothing of others. Results that are still to be read from it are lost, so call
+    it when a job's output is stored."""
     jvm = spark._jvm
-    folder = jvm.org.apache.hadoop.fs.Path(f"{shared_dir(spark).rstrip('/')}/rowmeet")
+    folder = jvm.org.apache.hadoop.fs.Path(own_dir(spark))
     folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)

@@ -8,9 +8,14 @@ item elimination here: on an unbounded stream nobody knows what is still to come
 
 from __future__ import annotations
 
+import json
+import zlib
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.streaming import StreamingQuery
+from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
 
 from rowmeet.model import TransactionDB
 from rowmeet.operators.miners import merge_repositories, mine_cumulative
@@ -78,6 +83,79 @@ class Repository:
         return writer.foreachBatch(lambda df, batch: self.take_in(df, batch)).trigger(**(trigger or {"availableNow": True})).start()
 
 
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that a finished query dropped because they were later than its watermark."""
+    return sum(op["numRowsDroppedByWatermark"] for progress in query.recentProgress for op in progress["stateOperators"])
+
+
+class ClassState(StatefulProcessor):
+    """The sets of one class of items, kept as state; emits those whose support a batch raised.
+
+    A class owns the items whose hash falls to it. It gets each row that has one of them, whole, and is the one to report the sets
+    whose first item, in the order of names, it owns: all rows that hold such a set come to it, so supports are complete.
+    """
+
+    def __init__(self, classes: int) -> None:
+        self.classes = classes
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.held = handle.getMapState("sets", "items string", "support long")
+
+    def handleInputRows(self, key: tuple, rows: Iterator[pd.DataFrame], timerValues: object) -> Iterator[pd.DataFrame]:
+        known = {frozenset(json.loads(k[0])): v[0] for k, v in self.held.iterator()}
+        raised: dict[frozenset[str], int] = {}
+        for batch in rows:
+            for items in batch["items"]:
+                row = frozenset(items)
+                met: dict[frozenset[str], int] = {row: known.get(row, 0)}
+                for other, support in known.items():
+                    if (both := other & row) and support > met.get(both, -1):
+                        met[both] = support
+                for both, support in met.items():
+                    if any(class_of(i, self.classes) == key[0] for i in both):  # no set without an own item leads to one with it
+                        known[both] = raised[both] = support + 1
+        told = []
+        for items, support in raised.items():
+            name = json.dumps(sorted(items))
+            self.held.updateValue((name,), (support,))
+            if class_of(min(items), self.classes) == key[0]:
+                told.append((sorted(items), support))
+        yield pd.DataFrame(told, columns=["items", "support"])
+
+    def close(self) -> None:
+        pass
+
+
+def class_of(item: str, classes: int) -> int:
+    return zlib.crc32(item.encode()) % classes
+
+
+def _write_stream(rows: DataFrame, path: str, checkpoint: str | None) -> StreamingQuery:
+    writer = rows.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint or shared_path(rows.sparkSession, "stream-checkpoint"))
+    return writer.outputMode("append").trigger(availableNow=True).start()
+
+
+def follow_keyed(rows: DataFrame, classes: int = 64, checkpoint: str | None = None) -> DataFrame:
+    """The repository as keyed state instead of merged versions: each class of items keeps its own sets. (items, support) after the stream's end.
+
+    Supports only grow, so the largest that was told of a set is the last.
+    """
+    spark = rows.sparkSession
+    path = shared_path(spark, "keyed-sets")
+    own = F.array_distinct(F.transform("items", lambda i: (F.crc32(i.cast("binary")) % classes).cast("int")))
+    dealt = rows.select(F.explode(own).alias("class"), "items")
+    told = dealt.groupBy("class").transformWithStateInPandas(ClassState(classes), "items array<string>, support long", "Append", "None")
+    # This kind of state needs the store that keeps it on disk; the setting holds for queries as they start.
+    store, before = "spark.sql.streaming.stateStore.providerClass", spark.conf.get("spark.sql.streaming.stateStore.providerClass")
+    spark.conf.set(store, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        query = _write_stream(told, path, checkpoint)
+    finally:
+        spark.conf.set(store, before)
+    query.awaitTermination()
+    return spark.read.schema("items array<string>, support long").parquet(path).groupBy("items").agg(F.max("support").alias("support"))
+
+
 def merged(panes: list[DataFrame]) -> DataFrame:
     """The repository of several panes' rows, for sliding windows: pairwise merges, in any order."""
     while len(panes) > 1:

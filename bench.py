@@ -29,6 +29,8 @@ METHODS = ["cumulative", "cumulative_twotree", "cumulative_noelim", "rowset_tabl
 #: Options one by one, at one support of each workload.
 ABLATIONS = {"expr": 3, "first64": 16, "nation": 12, "clicks": 5, "brand": 10}
 ABLATED = ["cumulative", "cumulative_desc_rows", "cumulative_desc_items", "cumulative_no_ties", "cumulative_noelim", "rowset_table", "rowset_table_noelim", "rowset_table_nopext", "rowset_repository", "rowset_linked"]
+#: Headline queries whose shuffled and spilled bytes and uneven tasks are printed too (run again for that).
+COUNTED = ("cumulative_expr_s3", "rowset_table_expr_s3", "flat_expr_s4")
 #: A method that took longer than this many milliseconds isn't tried at the next lower support.
 GIVES_UP = {"closure_ext": 800, "vertical": 800}
 
@@ -58,6 +60,7 @@ def main() -> None:
     timed("levelwise_orders_s600", lambda: baselines.mine_levelwise(orders, 600))
     timed("fpgrowth_orders_s600", lambda: baselines.mine_fpgrowth(orders, 600))
     timed("suffix_matrix_expr", lambda: prepare.suffix_matrix(db := workloads.expression(spark, SF_DIR).stored(), prepare.number_rows(db)))
+    counters = {name: measure.spark_counters(spark, lambda w=w, m=m, s=s: catalog.closed_query(w, m, s)(spark, SF_DIR)) for name, (w, m, s) in HEADLINE.items() if name in COUNTED}
     for workload, supports in SWEEPS.items():
         if time.perf_counter() - began > BUDGET:
             skipped.append(workload)
@@ -89,7 +92,7 @@ def main() -> None:
             "crossover_rowset_vs_vertical": measure.crossover(rows, "rowset_table", "vertical"),
             "list_over_table": {s: round(x, 2) for s, x in measure.ratio(rows, "rowset_table", "rowset_list").items()},
             "flat_over_tree": {s: round(x, 2) for s, x in measure.ratio(rows, "cumulative", "flat").items()}}
-    print(json.dumps({"metric": "total wall time of headline queries", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": SF_DIR.rsplit("/sf", 1)[-1], "n_sets": sets, "sweeps": sweeps, "ablations": ablations, "skipped": skipped}))
+    print(json.dumps({"metric": "total wall time of headline queries", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": SF_DIR.rsplit("/sf", 1)[-1], "n_sets": sets, "sweeps": sweeps, "ablations": ablations, "counters": counters, "skipped": skipped}))
 
 
 if __name__ == "__main__":

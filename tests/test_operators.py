@@ -10,7 +10,7 @@ from rowmeet.functions import sqlfuncs
 from rowmeet.kernels import enumerators as en
 from rowmeet.model import TransactionDB
 from rowmeet.operators import baselines, miners, notions, prepare, results
-from rowmeet.plans import planner, workloads
+from rowmeet.plans import measure, planner, workloads
 from rowmeet.sources import transactions
 from rowmeet.streaming import repository
 
@@ -164,6 +164,12 @@ def test_rules_of_very_large_sets(spark):
     assert Counter(len(r["antecedent"]) for r in rows) == {1099: 1100, 1: 2} and {r["consequent"] for r in rows} == set(items)
 
 
+def test_cluster_counters(spark):
+    cost = measure.spark_counters(spark, lambda: spark.range(100_000).groupBy((F.col("id") % 1000).alias("k")).count())
+    assert cost["rows"] == 1000 and cost["tasks"] > 1 and cost["shuffle_bytes"] > 1000 and cost["spill_bytes"] == 0 and cost["skew"] >= 1
+    assert measure.spark_counters(spark, lambda: spark.range(10))["shuffle_bytes"] < cost["shuffle_bytes"]
+
+
 def test_results_compared(eight):
     low, high = (miners.mine_cumulative(eight, s).cache() for s in (2, 4))
     assert found(results.in_both(low, high)) == found(high) == {k: n for k, n in WANT.items() if n >= 4}

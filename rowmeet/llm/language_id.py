@@ -28,6 +28,7 @@ import re
 from collections import defaultdict
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -80,6 +81,46 @@ def fit(docs: DataFrame, per_lang: int = PER_LANG, dict_bytes: int = DICT_BYTES)
     return {lang: b" ".join(taken[lang])[:dict_bytes] for lang in sorted(taken, key=lambda x: (-counts[x], x))}
 
 
+class Matches:
+    """Finds the longest matches of a text with a content, by the sorted eight bytes from every place of it."""
+
+    def __init__(self, content: bytes) -> None:
+        self.content = content
+        keys = self._keys(content)
+        self.order = np.argsort(keys, kind="stable")
+        self.keys = keys[self.order]
+
+    @staticmethod
+    def _keys(data: bytes) -> np.ndarray:
+        raw = np.frombuffer(data + bytes(8), np.uint8).astype(np.uint64)
+        keys = np.zeros(len(data), np.uint64)
+        for k in range(8):
+            keys = keys << np.uint64(8) | raw[k : k + len(data)]
+        return keys
+
+    def total(self, text: bytes) -> int:
+        """The sum of the longest matches from every place of the text; no byte of either may be 0."""
+        asked = self._keys(text)
+        low, high = np.searchsorted(self.keys, asked, "left"), np.searchsorted(self.keys, asked, "right")
+        total = longest = 0
+        for i, (key, a, b) in enumerate(zip(asked.tolist(), low.tolist(), high.tolist(), strict=True)):
+            longest = max(longest - 1, 0)  # what was matched from the place before
+            if a == b:
+                for n in (a - 1, a):
+                    if 0 <= n < len(self.keys):
+                        differ = key ^ int(self.keys[n])
+                        longest = max(longest, min((64 - differ.bit_length()) // 8, len(text) - i))
+            elif len(text) - i <= 8:
+                longest = len(text) - i
+            else:
+                longest = max(longest, 8)
+                for at in self.order[a:b].tolist():
+                    while i + longest < len(text) and self.content[at : at + longest + 1] == text[i : i + longest + 1]:
+                        longest += 1
+            total += longest
+        return total
+
+
 class Classifier:
     """Compresses with every language's dictionary; small chunks keep the dictionary, not the text itself, in charge."""
 
@@ -90,6 +131,7 @@ class Classifier:
             strategy=zstandard.STRATEGY_GREEDY, min_match=3, search_log=5, window_log=18, hash_log=16, chain_log=16, write_content_size=0)
         self.content = [b" " + content[lang] + b" " for lang in self.languages]
         self.coders = []
+        self.matches: list[Matches] | None = None  # made when a text needs them
         for lang in self.languages:
             known = zstandard.ZstdCompressionDict(content[lang], dict_type=zstandard.DICT_TYPE_RAWCONTENT)
             known.precompute_compress(compression_params=settings)
@@ -110,16 +152,11 @@ class Classifier:
 
     def closest(self, folded: bytes) -> tuple[str, float, float, bool]:
         """For texts that compress alike: matches with the content, then occurrences of the text's words in it."""
+        if self.matches is None:
+            self.matches = [Matches(known) for known in self.content]
         text = b" " + folded + b" "
-        found = []
-        for rank, known in enumerate(self.content):
-            total = reach = 0
-            for i in range(len(text)):
-                reach = max(reach, i)
-                while reach < len(text) and text[i : reach + 1] in known:
-                    reach += 1
-                total += reach - i
-            found.append((-total, -sum(known.count(b" " + w + b" ") for w in folded.split()) / len(known), rank))
+        found = [(-matches.total(text), -sum(matches.content.count(b" " + w + b" ") for w in folded.split()) / len(matches.content), rank)
+                 for rank, matches in enumerate(self.matches)]
         found.sort()
         (best, often, rank), (second, less, _) = found[:2]
         margin = (second - best) / -best if best else 0.0

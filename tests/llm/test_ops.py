@@ -476,6 +476,14 @@ def test_short_clean_rows_are_kept(spark, small):
     assert sum(x[0] == lang for x, lang in short) >= 0.9 * len(short)
 
 
+@settings(max_examples=200, deadline=None)
+@given(st.text("abc ", min_size=1, max_size=60), st.text("abc ", min_size=1, max_size=30))
+def test_longest_matches(content, text):
+    content, text = content.encode() * 2, text.encode()
+    want = sum(max(n for n in range(len(text) - i + 1) if text[i : i + n] in content) for i in range(len(text)))
+    assert language_id.Matches(content).total(text) == want
+
+
 def language_id_query(spark, small):
     return language_id.op7_language_id(spark, small).collect()
 

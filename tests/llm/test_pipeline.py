@@ -1,5 +1,6 @@
 """The corpus pipeline: each stage's decisions against brute force on the small tables."""
 
+import hashlib
 import random
 from collections import Counter
 
@@ -10,6 +11,30 @@ from rowmeet.llm import language_id, mixing, packing
 from rowmeet.llm.common import written
 
 
+def positions_by_force(docs):
+    """Earliest deadline first over one period, slot by slot, for (doc_id, source); blocks of 16 in the order of the ids' hashes."""
+    sizes = Counter(source for _, source in docs)
+    names = sorted(sizes, key=lambda s: (s is not None, s))
+    period = max(1000, 2 * len(names))
+    exact = {s: (period - len(names)) * sizes[s] ** 0.5 / sum(sizes[x] ** 0.5 for x in names) for s in names}
+    blocks = {s: 1 + int(exact[s]) for s in names}
+    for s in sorted(names, key=lambda s: int(exact[s]) - exact[s])[: period - sum(blocks.values())]:
+        blocks[s] += 1
+    taken, slots = Counter(), {s: [] for s in names}
+    for slot in range(period):
+        ready = [(-(-(taken[s] + 1) * period // blocks[s]), n) for n, s in enumerate(names) if taken[s] < blocks[s] and taken[s] * period // blocks[s] <= slot]
+        chosen = names[min(ready)[1]]
+        taken[chosen] += 1
+        slots[chosen].append(slot)
+    found = {}
+    for s in names:
+        ids = sorted((int(hashlib.md5(str(i).encode()).hexdigest()[:10], 16), i) for i, source in docs if source == s)
+        for rank, (_, i) in enumerate(ids):
+            rounds, place = divmod(rank // 16, blocks[s])
+            found[i] = (rounds * period + slots[s][place]) * 16 + rank % 16
+    return found
+
+
 def test_stages_in_turn(spark, small):
     docs = spark.read.parquet(f"{small}/documents.parquet")
     content = language_id.fit(docs)
@@ -35,7 +60,8 @@ def test_stages_in_turn(spark, small):
     assert {r.doc_id for r in kept.collect()} == want
 
     mixed = stage["mix_sources"](spark, kept, small)
-    place = {r.doc_id: r.position for r in mixing.mix_documents(kept).collect()}
+    place = positions_by_force([(i, rows[i].source) for i in want])
+    assert place == {r.doc_id: r.position for r in mixing.mix_documents(kept).collect()}
     order = [place[r.doc_id] for r in mixed.collect()]
     assert mixed.columns == docs.columns and order == sorted(order) and len(order) == len(want)
 

@@ -29,6 +29,8 @@ METHODS = ["cumulative", "cumulative_twotree", "cumulative_noelim", "rowset_tabl
 #: Options one by one, at one support of each workload.
 ABLATIONS = {"expr": 3, "first64": 16, "nation": 12, "clicks": 5, "brand": 10}
 ABLATED = ["cumulative", "cumulative_desc_rows", "cumulative_desc_items", "cumulative_no_ties", "cumulative_noelim", "rowset_table", "rowset_table_noelim", "rowset_table_nopext", "rowset_repository", "rowset_linked"]
+#: Options that don't end in reasonable time there: named as capped, an outcome in itself.
+HOPELESS = {("first64", "rowset_table_nopext")}
 #: Headline queries whose shuffled and spilled bytes and uneven tasks are printed too (run again for that).
 COUNTED = ("cumulative_expr_s3", "rowset_table_expr_s3", "flat_expr_s4")
 #: A method that took longer than this many milliseconds isn't tried at the next lower support.
@@ -78,9 +80,9 @@ def main() -> None:
             rows += [{"method": x, "min_support": s, "status": "cap"} for x in METHODS if x not in live]
         if time.perf_counter() - began < BUDGET:
             coded, n = measure.at_support(whole, m, ABLATIONS[workload])
-            found = measure.kernel_times(coded, n, [ABLATIONS[workload]], ABLATED)
+            found = measure.kernel_times(coded, n, [ABLATIONS[workload]], [x for x in ABLATED if (workload, x) not in HOPELESS])
             ablations[workload] = {
-                "support": ABLATIONS[workload], "ms": {r["method"]: round(r["wall_ms"], 1) for r in found}, "intersections": {r["method"]: r["intersections"] for r in found},
+                "support": ABLATIONS[workload], "ms": {r["method"]: round(r["wall_ms"], 1) for r in found} | {x: "cap" for w, x in HOPELESS if w == workload}, "intersections": {r["method"]: r["intersections"] for r in found},
                 "tree_after_quarters": {r["method"]: [r["nodes_after_row"][len(r["nodes_after_row"]) * k // 4 - 1] for k in (1, 2, 3, 4)] for r in found if r.get("nodes_after_row")},
                 "at_rest_bytes": measure.matrix_memory(coded, n),
                 "peak_bytes": {x: measure.peak_memory(coded, n, ABLATIONS[workload], x) for x in ("cumulative", "rowset_table", "rowset_list", "flat")}}

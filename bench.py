@@ -13,7 +13,7 @@ import time
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-BUDGET = float(os.environ.get("BENCH_SECONDS", "180"))
+BUDGET = float(os.environ.get("BENCH_SECONDS", "260"))
 
 HEADLINE = {
     "cumulative_expr_s3": ("expr", "cumulative", 3), "rowset_table_expr_s3": ("expr", "rowset_table", 3), "fpgrowth_closed_expr_s4": ("expr", "fpgrowth_closed", 4),

@@ -34,6 +34,7 @@ results; other columns are not read.
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -175,14 +176,11 @@ def signatures(docs: DataFrame, width: int, percent: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sign, known = PartEnum(percent), _WordHashes()
         for batch in batches:
-            reps, sigs = [], []
-            for elements, ids in _distinct_sets(batch, width, known).values():
-                rep = _least(ids)
-                if len(elements) and rep is not None:
-                    sigs.append(sign(elements).view(np.int64))
-                    reps.append(np.full(len(sigs[-1]), rep, np.int64))
-            for a in range(0, len(sigs), 256):
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(reps[a : a + 256])), pa.array(np.concatenate(sigs[a : a + 256]))], names=["rep", "sig"])
+            signed = ((rep, elements) for elements, ids in _distinct_sets(batch, width, known).values() if len(elements) and (rep := _least(ids)) is not None)
+            while some := list(islice(signed, 256)):  # a batch's signatures are many times its texts: they leave as they come
+                sigs = [sign(elements).view(np.int64) for _, elements in some]
+                reps = [np.full(len(sig), rep, np.int64) for (rep, _), sig in zip(some, sigs, strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(reps)), pa.array(np.concatenate(sigs))], names=["rep", "sig"])
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "rep long, sig long")
 

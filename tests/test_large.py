@@ -1,14 +1,27 @@
 """What only larger tables show: results at other sizes, and how much a task holds."""
 
+import random
 from itertools import combinations
 
+import pyarrow as pa
 import pytest
 from oracle import connect, same
 
 from rowmeet.kernels import enumerators as en
+from rowmeet.operators import miners
 from rowmeet.plans import catalog
 
 
+def coded(rows):
+    return pa.table({"items": pa.array([list(r) for r, _ in rows], pa.list_(pa.int32())), "weight": pa.array([w for _, w in rows], pa.int64())})
+
+
+def mined(rows, s, method, groups=3, **options):
+    kernel, whole = miners.kernel_of(method, options), method not in miners.FREQUENT
+    tables = [t for g in range(groups) for t in miners.mine_group(coded(rows), g, groups, "prefix_class", kernel, s, 1, whole)]
+    return sorted((tuple(r["items"]), r["support"]) for r in pa.concat_tables(tables).to_pylist())
+
+
 @pytest.mark.parametrize("name", ["levelwise_orders_brand", "fpgrowth_orders_brand", "vertical_orders_brand"])
 def test_sets_of_five_brands_are_not_asked_for(spark, tmp_path, name):
     spark.createDataFrame([(p, f"Brand#{p}") for p in range(5)], "p_partkey long, p_brand string").write.parquet(f"{tmp_path}/part.parquet")
@@ -16,6 +29,38 @@ def test_sets_of_five_brands_are_not_asked_for(spark, tmp_path, name):
     assert same(catalog.QUERIES[name](spark, str(tmp_path)), catalog.SQL[name], connect(str(tmp_path))) == 30
 
 
+@pytest.mark.parametrize(("method", "options"), [
+    ("cumulative", {}), ("cumulative", {"eliminate": False}), ("cumulative", {"merge": "two_tree"}), ("cumulative", {"order": "desc_size"}), ("rowset", {}), ("closure_ext", {}), ("vertical", {}), ("horizontal", {})])
+def test_owned_codes_one_at_a_time(method, options):
+    chance = random.Random(7)
+    for _ in range(40):
+        some = {tuple(sorted({chance.randrange(most) for _ in range(chance.randint(1, 8))})): chance.randint(1, 3) for most in [chance.choice([4, 9, 300])] for _ in range(6)}
+        rows, s = list(some.items()), chance.randint(1, 4)
+        want = en.mine_vertical(rows, s) if method in miners.FREQUENT else en.brute_force(rows, s)
+        assert mined(rows, s, method, **options) == sorted(want)
+
+
+def test_a_kernel_gets_the_rows_of_one_code():
+    rows = [((0, 10), 1), ((0, 10, 11), 1), ((1, 10), 1), ((1, 10, 12), 1), ((10, 11, 12), 1)]
+    seen = []
+
+    def kernel(part, n, s, own, seeds):
+        seen.append((len(part), n))
+        return []
+
+    list(miners.mine_group(coded(rows), 0, 1, "prefix_class", kernel, 2, 1))
+    assert max(n for _, n in seen[:2]) == 2  # of the rarest codes' two rows only what both have
+
+
+def test_weights_by_their_digits():
+    chance = random.Random(3)
+    weights = [chance.randint(1, 300) for _ in range(70)]
+    weigh = en.Weigher(weights)
+    for _ in range(50):
+        cover = chance.getrandbits(70)
+        assert weigh(cover) == sum(w for k, w in enumerate(weights) if cover >> k & 1)
+
+
 def test_vertical_sets_of_bounded_size():
     rows = [((0, 1, 2, 3, 4), 2), ((0, 1, 2), 1)]
     for perfect in (False, True):

@@ -8,7 +8,8 @@ import pytest
 from oracle import connect, same
 
 from rowmeet.kernels import enumerators as en
-from rowmeet.operators import miners
+from rowmeet.model import TransactionDB
+from rowmeet.operators import baselines, miners
 from rowmeet.plans import catalog
 
 
@@ -65,3 +66,35 @@ def test_vertical_sets_of_bounded_size():
     rows = [((0, 1, 2, 3, 4), 2), ((0, 1, 2), 1)]
     for perfect in (False, True):
         assert sorted(s for s, _ in en.mine_vertical(rows, 2, perfect_extensions=perfect, max_size=2)) == sorted(s for k in (1, 2) for s in combinations(range(5), k))
+
+
+def test_pairs_of_traits_are_read_from_customers(spark, tmp_path):
+    rows = [(1, 3, "AUTO", -5.0), (2, 3, "AUTO", -1.0), (3, 4, "AUTO", 2.0), (4, 3, "WOOD", 0.0), (5, 4, None, 1.0)]
+    spark.createDataFrame(rows, "c_custkey long, c_nationkey int, c_mktsegment string, c_acctbal double").write.parquet(f"{tmp_path}/customer.parquet")
+    found = {r["itemset"]: r["closed"] for r in catalog.QUERIES["closed_tests_eight"](spark, str(tmp_path)).collect()}
+    assert found == {"AUTO|nation:3": False, "AUTO|owes": False, "nation:3|owes": False, "AUTO|nation:4": True, "WOOD|nation:3": True}
+
+
+def test_sets_meet_by_numbers(spark):
+    repos = [(0, [1, 2, 3], 2), (0, [2], 3), (1, [2, 3, 4], 1), (1, [5], 1)]
+    merged = miners.merge_repositories(spark.createDataFrame(repos, "part int, items array<int>, support long"))
+    assert "array_intersect" not in merged._jdf.queryExecution().toString()  # no set is repeated beside another
+    assert {tuple(r["items"]): r["support"] for r in merged.collect()} == {(1, 2, 3): 2, (2,): 4, (2, 3, 4): 1, (5,): 1, (2, 3): 3}
+
+
+def test_turned_kernel():
+    chance = random.Random(5)
+    for _ in range(40):
+        some = {tuple(sorted({chance.randrange(9) for _ in range(chance.randint(1, 6))})): chance.randint(1, 3) for _ in range(7)}
+        rows, s = list(some.items()), chance.randint(1, 4)
+        assert mined(rows, s, "turned") == sorted(en.brute_force(rows, s))
+
+
+@pytest.mark.parametrize("method", ["dfs", "fpgrowth", "levelwise"])
+def test_long_rows_are_enumerated_from_the_other_side(spark, method):
+    """40 items in three rows: 2^40 subsets, and one closed set of them."""
+    cells = [(t, f"i{i:02d}{t if i > 39 else ''}") for t in range(4) for i in range(44) if t < 3 or i < 2 or i > 39]
+    cells += [(t, f"p{t}{u}") for t in range(4) for u in range(4) if t != u] + [(u, f"p{t}{u}") for t in range(4) for u in range(4) if t != u]
+    db = TransactionDB.from_long(spark.createDataFrame(cells, "tid long, item string")).stored()
+    run = {"dfs": baselines.mine_dfs_closed, "fpgrowth": baselines.mine_fpgrowth_closed, "levelwise": baselines.mine_levelwise_closed}[method]
+    assert sorted((r["size"], r["support"]) for r in run(db, 3).collect()) == [(2, 4), (40, 3)]

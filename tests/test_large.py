@@ -3,6 +3,7 @@
 import random
 from itertools import combinations
 
+import numpy as np
 import pyarrow as pa
 import pytest
 from oracle import connect, same
@@ -98,3 +99,33 @@ def test_long_rows_are_enumerated_from_the_other_side(spark, method):
     db = TransactionDB.from_long(spark.createDataFrame(cells, "tid long, item string")).stored()
     run = {"dfs": baselines.mine_dfs_closed, "fpgrowth": baselines.mine_fpgrowth_closed, "levelwise": baselines.mine_levelwise_closed}[method]
     assert sorted((r["size"], r["support"]) for r in run(db, 3).collect()) == [(2, 4), (40, 3)]
+
+
+def test_codes_counted_by_lines_of_bits():
+    chance = random.Random(11)
+    for _ in range(60):
+        n = chance.choice([5, 64, 200])
+        held = [sorted(chance.sample(range(n), chance.randint(1, n))) for _ in range(7)]
+        lines = miners.row_lines(np.concatenate([np.array(h) for h in held]), np.cumsum([len(h) for h in held]), n)
+        rows, least = np.array(sorted(chance.sample(range(7), 4))), chance.randint(1, 12)
+        weights = np.array([chance.randint(1, 5) for _ in rows])
+        if lines is not None:
+            want = [c for c in range(n) if sum(w for k, w in zip(rows, weights, strict=True) if c in held[k]) >= least]
+            assert miners.held_often(lines, rows, weights, int(weights.sum()), least).tolist() == want
+
+
+def test_kernels_see_classes_of_a_part(monkeypatch):
+    """300 items in the same three rows of a part are one for the kernel, whatever other rows they have."""
+    seen = []
+    plain = miners.plain_kernel
+
+    def watched(method, options):
+        kernel = plain(method, options)
+        return lambda rows, m, s, own, seeds: seen.append(m) or kernel(rows, m, s, own, seeds)
+
+    monkeypatch.setattr(miners, "plain_kernel", watched)
+    rows = [((0, *range(1, 300)), 1), ((0, *range(1, 300)), 2), ((0, *range(1, 300), 300), 1), (tuple(range(1, 300)), 1), ((299, 300), 1)]
+    found = mined(rows, 3, "cumulative")
+    assert found == [(tuple(range(300)), 4), (tuple(range(1, 300)), 5), ((299,), 6)]
+    assert max(seen) <= 4
+    assert mined(rows, 3, "cumulative", min_size=2) == found[:2]

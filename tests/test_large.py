@@ -10,7 +10,7 @@ from oracle import connect, same
 
 from rowmeet.kernels import enumerators as en
 from rowmeet.model import TransactionDB
-from rowmeet.operators import baselines, miners
+from rowmeet.operators import baselines, miners, notions, results
 from rowmeet.plans import catalog
 
 
@@ -129,3 +129,22 @@ def test_kernels_see_classes_of_a_part(monkeypatch):
     assert found == [(tuple(range(300)), 4), (tuple(range(1, 300)), 5), ((299,), 6)]
     assert max(seen) <= 4
     assert mined(rows, 3, "cumulative", min_size=2) == found[:2]
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().toString()
+
+
+def test_sets_meet_rows_and_sets_by_their_numbers(spark):
+    """What is long, a set or an antecedent, is no key of a shuffle and isn't repeated beside another."""
+    db = TransactionDB.from_long(spark.createDataFrame([(t, i) for t, items in enumerate(["abcd", "abc", "abd", "acd"]) for i in items], "tid long, item string")).stored()
+    closed = miners.mine_cumulative(db, 1)
+    covers, most, rules = notions.closed_row_sets(closed, db), notions.maximal(closed), results.rules(closed, 0.5, 4)
+    assert "hashpartitioning(key" not in plan_of(covers) and "array_except" not in plan_of(most)
+    assert "hashpartitioning(antecedent" not in plan_of(rules) and "hashpartitioning(items" not in plan_of(rules)
+    assert {tuple(r["tids"]): (r["support"], r["n_items"]) for r in covers.collect()}[(0, 1, 2)] == (3, 2)
+    assert ["".join(r["items"]) for r in most.collect()] == ["abcd"]
+    found = {("".join(r["antecedent"]), r["consequent"]): (r["support"], r["confidence"]) for r in rules.collect()}
+    assert found[("abc", "d")] == (1, 0.5) and found[("b", "a")] == (3, 1.0) and found[("a", "b")] == (3, 0.75) and found[("bc", "a")] == (2, 1.0)
+    sets = spark.createDataFrame([(["b"],), (["b", "d"],), (["x"],)], "items array<string>")
+    assert {tuple(r["items"]): r["support"] for r in notions.support_from_closed(sets, closed).collect()} == {("b",): 3, ("b", "d"): 2, ("x",): None}

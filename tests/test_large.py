@@ -148,3 +148,10 @@ def test_sets_meet_rows_and_sets_by_their_numbers(spark):
     assert found[("abc", "d")] == (1, 0.5) and found[("b", "a")] == (3, 1.0) and found[("a", "b")] == (3, 0.75) and found[("bc", "a")] == (2, 1.0)
     sets = spark.createDataFrame([(["b"],), (["b", "d"],), (["x"],)], "items array<string>")
     assert {tuple(r["items"]): r["support"] for r in notions.support_from_closed(sets, closed).collect()} == {("b",): 3, ("b", "d"): 2, ("x",): None}
+
+
+def test_what_a_kernel_finds_is_not_broadcast(spark):
+    """Its size isn't known before it is written: Spark would take it for that of the list of groups."""
+    db = TransactionDB.from_long(spark.createDataFrame([(t, f"{t * i % 7}") for t in range(9) for i in range(9)], "tid long, item string")).stored()
+    plan = plan_of(miners.mine_cumulative(db, 2))
+    assert "MapInArrow" not in plan and "hashpartitioning(_codes" not in plan

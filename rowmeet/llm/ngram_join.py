@@ -46,7 +46,8 @@ from pyspark.sql.window import Window
 
 from rowmeet.llm.common import apart, written
 
-WORDS_KEPT = 400_000
+#: Words whose hashes a task remembers: about 150 bytes each.
+WORDS_KEPT = 100_000
 #: A family with more sets or elements isn't gathered in one task.
 FAMILY_SETS = 64
 FAMILY_ELEMENTS = 4_000_000
@@ -176,7 +177,8 @@ def signatures(docs: DataFrame, width: int, percent: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sign, known = PartEnum(percent), _WordHashes()
         for batch in batches:
-            signed = ((rep, elements) for elements, ids in _distinct_sets(batch, width, known).values() if len(elements) and (rep := _least(ids)) is not None)
+            sets = _distinct_sets(batch, width, known)
+            signed = ((rep, elements) for elements, ids in (sets.pop(digest) for digest in list(sets)) if len(elements) and (rep := _least(ids)) is not None)  # a set goes when it is signed
             while some := list(islice(signed, 256)):  # a batch's signatures are many times its texts: they leave as they come
                 sigs = [sign(elements).view(np.int64) for _, elements in some]
                 reps = [np.full(len(sig), rep, np.int64) for (rep, _), sig in zip(some, sigs, strict=True)]

@@ -728,3 +728,13 @@ def test_licences_come_from_the_nearest_ancestor(spark):
 
 def test_shared_paths_differ(spark):
     assert shared_path(spark, "x") != shared_path(spark, "x")
+
+
+def test_words_a_task_remembers_are_few():
+    """About 150 bytes a word, in two workers of an executor."""
+    from rowmeet.llm import ngram_join
+
+    known = ngram_join._WordHashes()
+    for i in range(250_000):
+        assert known[b"%d" % i] is not None
+    assert len(known) <= 100_000

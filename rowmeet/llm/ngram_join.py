@@ -15,7 +15,7 @@ than slack less their number with any partner. No window or cap is involved.
 
 From signatures to components, without emitting the pairs of a group. Equal sets of a batch are one class
 from the start; those of several batches share all signatures. Each class points to the smallest id among those that share a signature with
-it, as many candidate pairs as rows at most, and what hangs together by these is a family: partners
+it, as many candidate pairs as rows at most, of which fewer_links leaves about one a class; what hangs together by these is a family: partners
 are in one family. A family of bounded size is compared set by set in one task; others go through
 large_family_links, which describes each set by its difference to the family's consensus. Both are exact: every
 link between different texts is verified or implied by a path of verified links.
@@ -306,6 +306,17 @@ def large_family_links(sets: DataFrame, percent: int) -> DataFrame:
     return written(direct.union(checked.select("a", "b")), "links")
 
 
+def fewer_links(links: DataFrame) -> DataFrame:
+    """Links (a, b), a < b, that connect the same: of what b points to, the smallest keeps b and takes over the others.
+
+    They are no more than before. The groups of a family have few smallest members, so that pairs of these repeat for most of
+    its sets, and about one link a set is left, however many groups a set is in.
+    """
+    least = F.min("a").over(Window.partitionBy("b"))
+    moved = links.select(least.alias("_least"), "a", "b")
+    return moved.select(F.col("_least").alias("a"), F.when(F.col("a") > F.col("_least"), F.col("a")).otherwise(F.col("b")).alias("b")).distinct()
+
+
 def components(links: DataFrame) -> DataFrame:
     """(node, component): the smallest node that links reach, for the nodes of links (a, b).
 
@@ -357,8 +368,8 @@ def linked_classes(docs: DataFrame, base: DataFrame, width: int, percent: int) -
     groups = written(signatures(docs, width, percent).withColumn("_size", size).where("_size > 1"), "signature-groups")
     groups = sharing_enough(groups, known.select(F.col("rep").alias("_r"), "need"))
     pivot = F.min("rep").over(Window.partitionBy("sig"))
-    star = groups.withColumn("pivot", pivot).where("pivot < rep").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
-    star = written(star, "candidates")
+    star = groups.select(pivot.alias("a"), F.col("rep").alias("b")).where("a < b")
+    star = written(fewer_links(fewer_links(star)), "candidates")
     if star.isEmpty():
         return None
     family = components(star)

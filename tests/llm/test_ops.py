@@ -592,6 +592,34 @@ def test_families_of_thousands_by_brute_force(spark, width, percent):
     assert got == components_by_force(texts, width, percent)
 
 
+def test_a_family_gives_about_one_candidate_link_a_set(spark, monkeypatch):
+    """Each set of a family is in many groups, of different smallest members; joins over links are to grow with the sets."""
+    rng = np.random.default_rng(4)
+    first = [f"w{i}" for i in range(150)]
+    texts = []
+    for n in range(300):
+        words = list(first)
+        for _ in range(4):
+            words[int(rng.integers(len(words)))] = f"x{rng.integers(5000)}"
+        texts.append((n, " ".join(words)))
+    links, joined = [], ngram_join.components
+    monkeypatch.setattr(ngram_join, "components", lambda rows: links.append([(r.a, r.b) for r in rows.collect()]) or joined(rows))
+    docs = spark.createDataFrame(texts, "doc_id long, text string")
+    got = Counter((r.doc_id, r.n_shingles, r.component_id) for r in ngram_join.linked_components(docs, 5, 80).collect())
+    assert got == components_by_force(texts, 5, 80)
+    assert all(a < b for a, b in links[0]) and 299 <= len(links[0]) <= 600
+
+
+def test_fewer_links_connect_the_same(spark):
+    chance = np.random.default_rng(8)
+    for n, k in ((12, 9), (40, 35), (40, 90)):
+        pairs = {tuple(sorted(map(int, chance.choice(n, 2, replace=False)))) for _ in range(k)}
+        links = spark.createDataFrame(sorted(pairs), "a long, b long")
+        fewer = ngram_join.fewer_links(links)
+        assert fewer.where("a >= b").isEmpty() and fewer.count() <= len(pairs)
+        assert sorted(map(tuple, ngram_join.components(fewer).collect())) == sorted(map(tuple, ngram_join.components(links).collect()))
+
+
 # --- 9: mixing
 
 @pytest.mark.parametrize("weights", [{"a": 5, "b": 3.3, "c": 1, None: 0.2}, {"a": 1, "b": 1, "c": 1, None: 1}, {"a": 0.9998, "b": 0.0001, "c": 0.0001, None: 0.0001}, {"a": 1 / 3}, None])

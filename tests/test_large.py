@@ -131,6 +131,42 @@ def test_kernels_see_classes_of_a_part(monkeypatch):
     assert mined(rows, 3, "cumulative", min_size=2) == found[:2]
 
 
+@pytest.mark.parametrize("kernel", ["table", "list", "sparse"])
+def test_row_sets_are_enumerated_of_few_rows(monkeypatch, kernel):
+    """However many rows have a code: parts are cut by further codes until their rows are few."""
+    seen = []
+    plain = miners.plain_kernel
+
+    def watched(method, options):
+        mine = plain(method, options)
+        return lambda rows, m, s, own, seeds: (method == "rowset" and seen.append(len(rows))) or mine(rows, m, s, own, seeds)
+
+    monkeypatch.setattr(miners, "plain_kernel", watched)
+    chance = random.Random(13)
+    some = {tuple(sorted({chance.randrange(14) for _ in range(chance.randint(1, 9))} | ({3} if chance.random() < 0.9 else set()))): chance.randint(1, 3) for _ in range(300)}
+    for s in (1, 3, 20, 90):
+        assert mined(list(some.items()), s, "rowset", kernel=kernel) == mined(list(some.items()), s, "closure_ext")
+    assert max(seen) <= 32
+
+
+def test_parts_of_any_size_by_brute_force(monkeypatch):
+    chance = random.Random(17)
+    for _ in range(60):
+        monkeypatch.setattr(miners, "PART_ROWS", chance.choice([1, 2, 4]))
+        some = {tuple(sorted({chance.randrange(7) for _ in range(chance.randint(1, 6))})): chance.randint(1, 3) for _ in range(8)}
+        rows, s = list(some.items()), chance.randint(1, 5)
+        assert mined(rows, s, "rowset") == sorted(en.brute_force(rows, s))
+
+
+def test_many_rows_are_dealt_by_codes(spark, monkeypatch):
+    db = TransactionDB.from_long(spark.createDataFrame([(t, f"{t * i % 7}") for t in range(9) for i in range(1 + t % 4)], "tid long, item string")).stored()
+    rows = lambda: sorted((r["items"], r["support"]) for r in miners.mine_rowset(db, 2).select("items", "support").collect())
+    few, splits, run = rows(), [], miners.run_split
+    monkeypatch.setattr(miners, "FEW_ROWS", 3)
+    monkeypatch.setattr(miners, "run_split", lambda coded, method, split, *more: splits.append(split) or run(coded, method, split, *more))
+    assert rows() == few and splits == ["prefix_class"]
+
+
 def plan_of(df):
     return df._jdf.queryExecution().toString()
 

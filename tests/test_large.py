@@ -31,6 +31,17 @@ def test_sets_of_five_brands_are_not_asked_for(spark, tmp_path, name):
     assert same(catalog.QUERIES[name](spark, str(tmp_path)), catalog.SQL[name], connect(str(tmp_path))) == 30
 
 
+def test_levelwise_sets_of_any_number_of_brands(spark, tmp_path):
+    """Six brands in 60 orders, and two of them with a seventh in 59."""
+    spark.createDataFrame([(p, f"Brand#{p}") for p in range(7)], "p_partkey long, p_brand string").write.parquet(f"{tmp_path}/part.parquet")
+    lines = [(o, p) for o in range(60) for p in range(6)] + [(o, p) for o in range(60, 119) for p in (0, 5, 6)]
+    spark.createDataFrame(lines, "l_orderkey long, l_partkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    found = catalog.QUERIES["levelwise_orders_brand"](spark, str(tmp_path))
+    assert same(found, catalog.SQL["levelwise_orders_brand"], connect(str(tmp_path))) == 63
+    want = {"|".join(f"Brand#{p}" for p in s): 119 if set(s) <= {0, 5} else 60 for k in range(1, 7) for s in combinations(range(6), k)}
+    assert {r["itemset"]: r["support"] for r in found.collect()} == want
+
+
 @pytest.mark.parametrize(("method", "options"), [
     ("cumulative", {}), ("cumulative", {"eliminate": False}), ("cumulative", {"merge": "two_tree"}), ("cumulative", {"order": "desc_size"}), ("rowset", {}), ("closure_ext", {}), ("vertical", {}), ("horizontal", {})])
 def test_owned_codes_one_at_a_time(method, options):
